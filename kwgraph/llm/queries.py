@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kwgraph.llm import bpe, exact_dedup, langid, packing, quality, url_filter, warc
+from kwgraph.llm import bpe, exact_dedup, langid, packing, quality, substring_dedup, suffix_dedup, url_filter, warc
 
 
 def tokenizer_path(name: str) -> str:
@@ -46,6 +46,14 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(_table(spark, sf_dir, "documents"))
 
 
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.window_dedup(_table(spark, sf_dir, "documents"))
+
+
+def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.suffix_dedup(_table(spark, sf_dir, "documents"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     book = quality.apply_policy(quality.ledger(_table(spark, sf_dir, "documents")))
     failed = F.col("failed").bitwiseAND(F.lit(quality.mask("v1"))) != 0
@@ -53,7 +61,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_url_filter, op2_packing, op3_language_id, op4_warc, op5_bpe, op6_exact_dedup, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_url_filter, op2_packing, op3_language_id, op4_warc, op5_bpe, op6_exact_dedup, op8_substring_dedup, op9_suffix_dedup, op10_quality_rules)}
 
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
@@ -75,6 +83,17 @@ SELECT doc_id, min(doc_id) OVER (PARTITION BY t) AS keep_id, count(*) OVER (PART
 FROM d
 """
 
+_SQL_OP8 = rf"""
+WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+g AS (SELECT doc_id, i, array_to_string(w[i:i+12], ' ') AS gram FROM (SELECT doc_id, w, unnest(range(1, len(w) - 11)) AS i FROM d WHERE len(w) >= 13)),
+r AS (SELECT doc_id, i FROM (SELECT doc_id, i, min(doc_id) OVER (PARTITION BY gram) AS least FROM g) WHERE least < doc_id),
+x AS (SELECT DISTINCT doc_id, i + j AS i FROM r, (SELECT unnest(range(0, 13)) AS j)),
+u AS (SELECT doc_id, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS i FROM d),
+k AS (SELECT u.doc_id, string_agg(word, ' ' ORDER BY u.i) AS kept, count(*) AS n FROM u ANTI JOIN x ON u.doc_id = x.doc_id AND u.i = x.i GROUP BY u.doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(k.n, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN k ON d.doc_id = k.doc_id
+"""
+
 _SQL_OP10 = rf"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
 g AS (SELECT doc_id, i, w[i:i+2] AS gram FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM d WHERE len(w) >= 3)),
@@ -95,4 +114,4 @@ FROM b
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_warc": _SQL_OP4, "op6_exact_dedup": _SQL_OP6, "op10_quality_rules": _SQL_OP10}
+    return {"op4_warc": _SQL_OP4, "op6_exact_dedup": _SQL_OP6, "op8_substring_dedup": _SQL_OP8, "op10_quality_rules": _SQL_OP10}
