@@ -59,8 +59,8 @@ def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = F.xxhash6
 
 
 def drop_exact(docs: DataFrame) -> DataFrame:
-    """The documents that stay, with their columns as they were. A repeated row whose id equals the winner's
-    stays once."""
-    kept = exact_groups(docs).filter("kept").select(F.col("doc_id").alias("_keep")).distinct()
-    once = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
-    return once.dropDuplicates(["doc_id"])
+    """Pipeline stage: the documents that stay, with their columns as they were. Identical repeats of a row stay once;
+    rows with a null id stay as they are."""
+    kept = exact_groups(docs.select("doc_id", "text")).filter("kept and doc_id is not null").select("doc_id").distinct()
+    named = docs.withColumn("__sha", F.sha2(normalised(text_or_empty()), 256)).join(kept, "doc_id", "left_semi")
+    return named.dropDuplicates(["doc_id", "__sha"]).select(*docs.columns).unionByName(docs.filter("doc_id is null"))

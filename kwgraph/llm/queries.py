@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kwgraph.llm import bpe, exact_dedup, langid, packing, quality, substring_dedup, suffix_dedup, url_filter, warc
+from kwgraph.llm import bpe, exact_dedup, langid, near_dedup, packing, quality, substring_dedup, suffix_dedup, url_filter, warc
 
 
 def tokenizer_path(name: str) -> str:
@@ -46,6 +46,10 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(_table(spark, sf_dir, "documents"))
 
 
+def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_groups(_table(spark, sf_dir, "documents"), shingle=4)
+
+
 def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.window_dedup(_table(spark, sf_dir, "documents"))
 
@@ -61,7 +65,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_url_filter, op2_packing, op3_language_id, op4_warc, op5_bpe, op6_exact_dedup, op8_substring_dedup, op9_suffix_dedup, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_url_filter, op2_packing, op3_language_id, op4_warc, op5_bpe, op6_exact_dedup, op7_near_dedup, op8_substring_dedup, op9_suffix_dedup, op10_quality_rules)}
 
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"

@@ -210,8 +210,8 @@ def kept_words(text: bytes, spans: list[dict] | None, k: int) -> tuple[list[byte
 
 
 def _with_spans(docs: DataFrame, k: int, m: int) -> DataFrame:
-    spans = repeated_spans(docs, k, m).withColumnRenamed("doc_id", "_doc")
-    return docs.join(spans, F.col("doc_id").cast("long") == F.col("_doc"), "left").drop("_doc")
+    spans = repeated_spans(docs, k, m).select(F.col("doc_id").alias("__doc"), F.col("spans").alias("__spans"))
+    return docs.join(spans, F.col("doc_id").cast("long") == F.col("__doc"), "left").drop("__doc")
 
 
 def window_dedup(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
@@ -220,7 +220,7 @@ def window_dedup(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             total, removed, digest = [], [], []
-            for text, spans in zip(byte_values(batch.column("text")), batch.column("spans").to_pylist(), strict=True):
+            for text, spans in zip(byte_values(batch.column("text")), batch.column("__spans").to_pylist(), strict=True):
                 words, n = kept_words(text, spans, k)
                 total.append(n)
                 removed.append(n - len(words))
@@ -239,7 +239,7 @@ def drop_repeated_windows(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keep, changed = [], [], []
-            for text, spans in zip(byte_values(batch.column("text")), batch.column("spans").to_pylist(), strict=True):
+            for text, spans in zip(byte_values(batch.column("text")), batch.column("__spans").to_pylist(), strict=True):
                 words = kept_words(text, spans, k)[0] if spans else None
                 texts.append(None if words is None else b" ".join(words).decode("utf-8", "replace"))
                 changed.append(words is not None)
