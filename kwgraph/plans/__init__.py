@@ -1,0 +1,6 @@
+"""Registered queries over the given tables, and the SQL they are held against."""
+
+from kwgraph.plans import search_queries  # noqa: F401
+from kwgraph.plans.registry import QUERIES, SQL
+
+__all__ = ["QUERIES", "SQL"]
