@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import byte_values
+from kwgraph.llm.common import byte_values, tidy, worker_cache
 from kwgraph.llm.vocab import WordCache
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -177,13 +177,11 @@ class ByteLevelCodec:
         return self.decode_bytes(ids).decode("utf-8", "replace")
 
 
-_CODECS: dict[str, ByteLevelCodec] = {}
-
-
 def codec(path: str) -> ByteLevelCodec:
-    if path not in _CODECS:
-        _CODECS[path] = ByteLevelCodec(path)
-    return _CODECS[path]
+    held = worker_cache("bpe")
+    if path not in held:
+        held[path] = ByteLevelCodec(path)
+    return held[path]
 
 
 def encode_documents(docs: DataFrame, vocabulary: str) -> DataFrame:
@@ -195,7 +193,7 @@ def encode_documents(docs: DataFrame, vocabulary: str) -> DataFrame:
             ids = [c.encode(t or "").astype(np.int32) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return _slim(docs).mapInArrow(run, "doc_id long, ids array<int>")
+    return _slim(docs).mapInArrow(tidy("bpe", run), "doc_id long, ids array<int>")
 
 
 def decode_documents(encoded: DataFrame, vocabulary: str) -> DataFrame:
@@ -207,7 +205,7 @@ def decode_documents(encoded: DataFrame, vocabulary: str) -> DataFrame:
             texts = [c.decode(np.array(x or [], np.int64)) for x in batch.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(tidy("bpe", run), "doc_id long, text string")
 
 
 def _slim(docs: DataFrame) -> DataFrame:
@@ -229,4 +227,4 @@ def round_trip(docs: DataFrame, vocabulary: str) -> DataFrame:
                 decoded.append(hashlib.sha256(c.decode(ids).encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(digest, pa.string()), pa.array(decoded, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return _slim(docs).mapInArrow(run, SCHEMA)
+    return _slim(docs).mapInArrow(tidy("bpe", run), SCHEMA)

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -42,13 +43,50 @@ def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name), F.lit(""))
 
 
+# ---------------------------------------------------------------- memory of Python workers
+_HELD: dict = {}
+_OWNER: list = [None]
+
+
+def worker_cache(owner: str) -> dict:
+    """What a reused Python worker keeps for one operator. Another operator's task drops it first, so that the
+    caches of a pipeline's stages don't add up."""
+    if _OWNER[0] != owner:
+        _HELD.clear()
+        _OWNER[0] = owner
+        release()
+    return _HELD
+
+
+def release() -> None:
+    """Gives freed memory back to the system."""
+    if len(_POWERS["up"]) > 1 << 21:
+        _POWERS.update(up=np.ones(1, np.uint64), down=np.ones(1, np.uint64))
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library keeps its own policy
+        pass
+
+
+def tidy(owner: str, run: Callable) -> Callable:
+    """``run`` for mapInArrow, with other operators' caches dropped before and freed memory returned after."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_cache(owner)
+        yield from run(batches)
+        release()
+
+    return wrapped
+
+
 # ---------------------------------------------------------------- text batches
 def byte_values(column: pa.Array) -> list[bytes]:
     """UTF-8 bytes of a string column; null counts as empty."""
     return [v or b"" for v in column.cast(pa.large_binary()).to_pylist()]
 
 
-def slices_by_bytes(values: list[bytes], limit: int = 2_000_000) -> Iterator[tuple[int, int]]:
+def slices_by_bytes(values: list[bytes], limit: int = 1_000_000) -> Iterator[tuple[int, int]]:
     """Ranges of rows of about ``limit`` bytes, so that numpy temporaries stay bounded. A longer
     document is a range of its own, whole."""
     start, total = 0, 0

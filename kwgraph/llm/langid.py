@@ -26,6 +26,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from kwgraph.llm.common import tidy, worker_cache
+
 SEGMENT = 2048
 SCHEMA = "doc_id long, lang_pred string, score double, bits double"
 
@@ -150,17 +152,15 @@ class Parser:
         return out
 
 
-_PARSERS: dict[int, Parser] = {}
-
-
-def _judger(samples: dict[str, str], chunk_chars: int = 4_000_000):
+def _judger(samples: dict[str, str], chunk_chars: int = 2_000_000):
     key = hash(tuple(sorted(samples.items())))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parser = _PARSERS.get(key)
-        if parser is None:
-            _PARSERS.clear()
-            parser = _PARSERS[key] = Parser(samples)
+        held = worker_cache("langid")
+        if key not in held:
+            held.clear()
+            held[key] = Parser(samples)
+        parser = held[key]
         for batch in batches:
             texts = batch.column("text").to_pylist()
             found, part, size = [], [], 0
@@ -202,7 +202,7 @@ def learns(doc_id: Column | None = None) -> Column:
 def identify(docs: DataFrame, samples: dict[str, str]) -> DataFrame:
     """doc_id, lang_pred, score (0 to 1: the runner-up's share of the two best costs), bits per character."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return slim.mapInArrow(_judger(samples), SCHEMA)
+    return slim.mapInArrow(tidy("langid", _judger(samples)), SCHEMA)
 
 
 def keep_identified(docs: DataFrame) -> DataFrame:
@@ -219,4 +219,4 @@ def keep_identified(docs: DataFrame) -> DataFrame:
 
     import pyarrow.compute  # noqa: F401
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy("langid", run), docs.schema)

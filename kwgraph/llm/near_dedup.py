@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import Words, byte_values, gram_hashes, materialize, mix, slices_by_bytes
+from kwgraph.llm.common import Words, byte_values, gram_hashes, materialize, mix, slices_by_bytes, tidy
 from kwgraph.llm.components import components
 
 _U = np.uint64
@@ -118,7 +118,7 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 28, rows: int = 4) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs(doc_id, text)``."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = materialize(slim.mapInArrow(_signer(shingle, bands, rows), SIGNED), "signed")
+    signed = materialize(slim.mapInArrow(tidy("near", _signer(shingle, bands, rows)), SIGNED), "signed")
     known = signed.filter("set_id is not null and doc_id is not null")
     classes = materialize(known.groupBy("set_id").agg(F.min("doc_id").alias("rep")), "classes")
     # Buckets of representatives: identical sets have identical bands, so the class's rows give the same keys.
@@ -129,7 +129,7 @@ def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int
     pairs = members.filter("doc_id <> centre").select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
     asked = materialize(pairs, "asked")
     wanted = members.select("doc_id").distinct()
-    sets = materialize(slim.join(wanted, "doc_id", "left_semi").mapInArrow(_set_maker(shingle), "doc_id long, shingles array<long>").dropDuplicates(["doc_id"]), "sets")
+    sets = materialize(slim.join(wanted, "doc_id", "left_semi").mapInArrow(tidy("near", _set_maker(shingle)), "doc_id long, shingles array<long>").dropDuplicates(["doc_id"]), "sets")
     links = materialize(_linked(asked, sets, percent), "linked")
     round_ = 0
     while True:

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import byte_values
+from kwgraph.llm.common import byte_values, tidy
 from kwgraph.llm.vocab import word_encoder
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, cost double"
@@ -114,4 +114,4 @@ def pack_documents(docs: DataFrame, tokenizer: str, room: int = 2048, end_id: in
 
     ``tokenizer`` is the path of a tokenizers JSON file that every executor can read."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return slim.mapInArrow(_packer(tokenizer, room, end_id, block_docs), SCHEMA)
+    return slim.mapInArrow(tidy("packing", _packer(tokenizer, room, end_id, block_docs)), SCHEMA)

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, slices_by_bytes
+from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, slices_by_bytes, tidy
 
 #: Rule names in bit order, with the test that a failing document meets.
 RULES = (
@@ -78,7 +78,7 @@ def measure_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 
 def ledger(docs: DataFrame) -> DataFrame:
     """doc_id, the measures, and ``failed``: bit i is set where rule i fails."""
-    measured = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(measure_batches, MEASURES)
+    measured = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(tidy("quality", measure_batches), MEASURES)
     bits = [F.when(F.expr(test), F.lit(1 << i)).otherwise(F.lit(0)) for i, (_, test) in enumerate(RULES)]
     failed: Column = bits[0]
     for b in bits[1:]:

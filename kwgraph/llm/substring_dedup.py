@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min
+from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
 
 LONGEST = 256
 PACKED = "bucket long, packed binary, doc_id long, start int, covered int"
@@ -154,7 +154,7 @@ def spans_of(row: np.ndarray, window: np.ndarray, docs: np.ndarray, starts: np.n
     return docs[row[first]], starts[row[first]] + window[first], count
 
 
-def _bucket_reader(k: int, chunk: int = 6_000_000):
+def _bucket_reader(k: int, chunk: int = 3_000_000):
     """Rows sorted by bucket to spans; whole buckets are taken together until they make up ``chunk`` bytes."""
 
     def settle(packed: list[bytes], docs: list[int], starts: list[int]) -> pa.RecordBatch:
@@ -191,8 +191,8 @@ def _spans(doc, start, count) -> pa.RecordBatch:
 def repeated_spans(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
     """doc_id and an array of (start, covered): windows that also start in a document with a smaller id."""
     slim = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    sent = slim.mapInArrow(_sender(k, m), PACKED)
-    spans = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_bucket_reader(k), SPANS)
+    sent = slim.mapInArrow(tidy("windows", _sender(k, m)), PACKED)
+    spans = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
     return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
 
 
@@ -228,7 +228,7 @@ def window_dedup(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(digest, pa.string())], ["doc_id", "n_words", "n_removed", "kept_sha256"])
 
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return _with_spans(slim, k, m).mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return _with_spans(slim, k, m).mapInArrow(tidy("windows", run), "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def drop_repeated_windows(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
@@ -255,4 +255,4 @@ def drop_repeated_windows(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame
 
     import pyarrow.compute  # noqa: F401
 
-    return _with_spans(docs, k, m).mapInArrow(run, docs.schema)
+    return _with_spans(docs, k, m).mapInArrow(tidy("windows", run), docs.schema)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import byte_values, materialize, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min
+from kwgraph.llm.common import byte_values, materialize, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
 
 LONGEST = 2048  # strings in one stretch
 SEPARATOR = 0xFF  # no UTF-8 text has this byte
@@ -325,13 +325,13 @@ def _shard_reader(width: int, shard_bytes: int):
     return run
 
 
-def repeated_spans(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 4_000_000) -> DataFrame:
+def repeated_spans(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 2_000_000) -> DataFrame:
     """doc_id and an array of (start, strings) over ``docs(doc_id, text)``, ids not null."""
-    anchors = materialize(docs.mapInArrow(_anchor_writer(width, gram), ANCHORS), "anchors")
+    anchors = materialize(docs.mapInArrow(tidy("suffixes", _anchor_writer(width, gram)), ANCHORS), "anchors")
     often = anchors.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("own")).filter("n > 1 or own").select("anchor")
     wanted = anchors.join(often, "anchor").groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings", "anchor", "twice")).alias("wanted"))
-    cut = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(_stretch_sender(width), STRETCHES)
-    spans = cut.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_shard_reader(width, shard_bytes), SPANS)
+    cut = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(tidy("suffixes", _stretch_sender(width)), STRETCHES)
+    spans = cut.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(tidy("suffixes", _shard_reader(width, shard_bytes)), SPANS)
     return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings")).alias("spans"))
 
 
@@ -348,7 +348,7 @@ def kept_bytes(text: bytes, spans: list[dict] | None, width: int) -> tuple[bytes
     return np.frombuffer(text, np.uint8)[~out].tobytes(), n
 
 
-def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 4_000_000) -> DataFrame:
+def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 2_000_000) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -365,4 +365,4 @@ def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes:
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     spans = repeated_spans(slim.filter("doc_id is not null"), width, gram, shard_bytes)
     joined = slim.join(spans, "doc_id", "left").select("doc_id", "text", "spans")
-    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return joined.mapInArrow(tidy("suffixes", run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

@@ -7,6 +7,8 @@ from collections.abc import Callable
 
 import numpy as np
 
+from kwgraph.llm.common import worker_cache
+
 
 class WordCache:
     """word -> bytes in two generations: when the young one is full it becomes the old one, and words still in use
@@ -39,15 +41,13 @@ class WordCache:
         return found
 
 
-_ENCODERS: dict[str, Callable[[bytes], bytes]] = {}
-
-
 def word_encoder(path: str) -> Callable[[bytes], bytes]:
     """bytes of a text -> its ids as little-endian unsigned 32-bit integers, equal to
     ``encode(text, add_special_tokens=False)`` of a tokenizer that drops white space. Words repeat, so each
     distinct word is encoded once."""
-    if path in _ENCODERS:
-        return _ENCODERS[path]
+    held = worker_cache("packing")
+    if path in held:
+        return held[path]
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
@@ -94,5 +94,5 @@ def word_encoder(path: str) -> Callable[[bytes], bytes]:
         # Lower-casing ASCII first changes no id, but could make a special token of other text.
         return b"".join(cache.values((text if b"<|" in text else text.lower()).split()))
 
-    _ENCODERS[path] = encode
+    held[path] = encode
     return encode

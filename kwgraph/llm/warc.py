@@ -22,7 +22,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import materialize, shared_dir
+from kwgraph.llm.common import materialize, shared_dir, tidy
 
 #: Fixed values of the archive format.
 FRAME_MAGIC = b"\x28\xb5\x2f\xfd"
@@ -134,8 +134,10 @@ def with_targets(pages: DataFrame, least: int = 1000) -> DataFrame:
 
 def train_dictionary(pages: DataFrame, samples: int = 200, size: int = 32_768) -> bytes:
     """A dictionary from at most ``samples`` payloads of the lowest id hash, 4,096 characters each (bounded)."""
-    rows = pages.filter("html is not null").select("page_id", F.substring("html", 1, 4096).alias("part")).orderBy(F.xxhash64("page_id"), "page_id").limit(samples).collect()
-    parts = [r["part"].encode() for r in rows if r["part"]]
+    ids = pages.filter("html is not null and page_id is not null").select("page_id").orderBy(F.xxhash64("page_id"), "page_id").limit(samples)
+    chosen = [r["page_id"] for r in ids.collect()]
+    rows = pages.filter(F.col("page_id").isin(chosen)).select("page_id", F.substring("html", 1, 4096).alias("part"))
+    parts = [r["part"].encode() for r in rows.orderBy("page_id", "part").limit(samples).collect() if r["part"]]
     try:
         return zstandard.train_dictionary(size, parts).as_bytes()
     except (zstandard.ZstdError, ValueError):
@@ -162,7 +164,7 @@ def _compressor(dictionary: bytes, level: int):
 
 def write_archives(targets: DataFrame, path: str, dictionary: bytes, level: int = 3) -> None:
     """Archive files under ``path``, one per partition of ``targets``; each begins with the dictionary."""
-    rows = targets.mapInArrow(_compressor(dictionary, level), "value binary")
+    rows = targets.mapInArrow(tidy("warc", _compressor(dictionary, level)), "value binary")
     rows.select(F.col("value").cast("string").alias("value")).write.option("lineSep", EMPTY_SKIP).text(path)
 
 
@@ -195,7 +197,7 @@ def _rows(out: list[dict], names: list[str], types: list) -> pa.RecordBatch:
 
 def read_archives(spark: SparkSession, path: str) -> DataFrame:
     """Every record of the archives under ``path``, validated, with its payload."""
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(_reader, RECORD_SCHEMA)
+    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(tidy("warc", _reader), RECORD_SCHEMA)
 
 
 def archive_round_trip(spark: SparkSession, pages: DataFrame, path: str | None = None) -> DataFrame:
