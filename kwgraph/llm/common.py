@@ -86,7 +86,7 @@ def byte_values(column: pa.Array) -> list[bytes]:
     return [v or b"" for v in column.cast(pa.large_binary()).to_pylist()]
 
 
-def slices_by_bytes(values: list[bytes], limit: int = 1_000_000) -> Iterator[tuple[int, int]]:
+def slices_by_bytes(values: list[bytes], limit: int = 150_000) -> Iterator[tuple[int, int]]:
     """Ranges of rows of about ``limit`` bytes, so that numpy temporaries stay bounded. A longer
     document is a range of its own, whole."""
     start, total = 0, 0

@@ -7,7 +7,7 @@ document with a smaller id are reported; nothing but those reports travels on.
 
 Skew: before the shuffle each task keeps one row per distinct packed string - that of its smallest document - and reports
 the others at once, since all their windows start in that document too. A passage that a third of all
-documents share reaches its bucket once per task. Runs of short (and so probably frequent) words are ranked last as
+documents share reaches its bucket once per task. Buckets travel in compressed blocks, some of them to a block. Runs of short (and so probably frequent) words are ranked last as
 minimisers. Packed strings are cut after ``LONGEST`` windows, which bounds a row.
 
 Null text has no words. Rows with a null id are neither compared nor changed; rows that repeat an id count as one document.
@@ -24,10 +24,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kwgraph.llm import blobs
 from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
 
 LONGEST = 256
-PACKED = "bucket long, packed binary, doc_id long, start int, covered int"
+PACKED = pa.schema([("packed", pa.binary()), ("doc_id", pa.int64()), ("start", pa.int32()), ("covered", pa.int32())])
 SPANS = "doc_id long, start int, covered int"
 
 
@@ -57,22 +58,21 @@ def super_kmers(docs: list[bytes], k: int, m: int) -> Iterator[tuple[int, int, i
         yield d, i, c, mark, text[a:b]
 
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    columns = zip(*rows, strict=True) if rows else ((),) * 5
-    types = (pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.int32())
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], [x.split()[0] for x in PACKED.split(", ")])
-
-
-def _spread(doc: int) -> int:
-    return (doc * 0x9E3779B97F4A7C15 & (1 << 64) - 1) - (1 << 63)
-
-
-def _sender(k: int, m: int, held: int = 48_000_000):
-    """Documents to packed strings; copies within the task are resolved here (``covered`` > 0)."""
+def _sender(k: int, m: int, parts: int, held: int = 32_000_000):
+    """Documents to blocks of packed strings; copies within the task are resolved here (``covered`` > 0)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         best: dict[tuple[int, bytes], tuple[int, list[int]]] = {}
-        size, done = 0, []
+        done: list[tuple] = []
+        size = 0
+
+        def flush():
+            rows = done + [(packed, doc, s, 0) for (_, packed), (doc, starts) in best.items() for s in starts]
+            part = [r[1] % parts for r in done] + [mark % parts for (mark, _), (_, starts) in best.items() for _ in starts]
+            best.clear()
+            done.clear()
+            return blobs.blocks(rows, part, PACKED)
+
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
             texts = [b" ".join(t.split()) for t in byte_values(batch.column("text"))]
@@ -84,33 +84,20 @@ def _sender(k: int, m: int, held: int = 48_000_000):
                         best[key] = (doc, [start])
                         size += len(packed)
                     elif doc > known[0]:
-                        done.append((_spread(doc), None, doc, start, count))
+                        done.append((b"", doc, start, count))
                     elif doc == known[0]:
                         known[1].append(start)
                     else:
-                        done += [(_spread(known[0]), None, known[0], s, count) for s in known[1]]
+                        done += [(b"", known[0], s, count) for s in known[1]]
                         best[key] = (doc, [start])
-                if size > held:
-                    yield from _emit(best, done)
-                    best, done, size = {}, [], 0
-                elif len(done) > 50_000:
-                    yield _batch(done)
-                    done = []
-        yield from _emit(best, done)
+                if size > held or len(done) > 400_000:
+                    yield from flush()
+                    size = 0
+        yield from flush()
 
     return run
 
 
-def _emit(best: dict, done: list) -> Iterator[pa.RecordBatch]:
-    rows = done
-    for (mark, packed), (doc, starts) in best.items():
-        rows += [(mark, packed, doc, s, 0) for s in starts]
-        if len(rows) > 50_000:
-            yield _batch(rows)
-            rows = []
-    yield _batch(rows)
-
-
 def repeated_windows(packed: list[bytes], docs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     """(row, window) of every window of the packed strings that also occurs in a row of a smaller document."""
     w = Words(packed)
@@ -154,32 +141,29 @@ def spans_of(row: np.ndarray, window: np.ndarray, docs: np.ndarray, starts: np.n
     return docs[row[first]], starts[row[first]] + window[first], count
 
 
-def _bucket_reader(k: int, chunk: int = 3_000_000):
-    """Rows sorted by bucket to spans; whole buckets are taken together until they make up ``chunk`` bytes."""
+def _bucket_reader(k: int, chunk: int = 1_000_000):
+    """Blocks to spans. Parts are taken together until they make up ``chunk`` bytes; a part holds whole buckets."""
 
-    def settle(packed: list[bytes], docs: list[int], starts: list[int]) -> pa.RecordBatch:
-        ids, at = np.array(docs, np.int64), np.array(starts, np.int64)
-        row, window = repeated_windows(packed, ids, k)
-        return _spans(*spans_of(row, window, ids, at))
+    def settle(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        table = pa.Table.from_batches(held, PACKED).combine_chunks()
+        ids, at = table.column("doc_id").to_numpy(), table.column("start").to_numpy()
+        covered = table.column("covered").to_numpy()
+        open_ = np.flatnonzero(covered == 0)
+        packed = table.column("packed").take(pa.array(open_)).to_pylist()
+        row, window = repeated_windows(packed, ids[open_], k)
+        doc, start, count = spans_of(row, window, ids[open_], at[open_])
+        ready = np.flatnonzero(covered)
+        return _spans(np.concatenate([doc, ids[ready]]), np.concatenate([start, at[ready]]), np.concatenate([count, covered[ready]]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        packed, docs, starts, size, last = [], [], [], 0, None
-        for batch in batches:
-            ready = np.flatnonzero(batch.column("covered").to_numpy())
-            if len(ready):
-                yield batch.select(["doc_id", "start", "covered"]).take(pa.array(ready))
-            for bucket, text, doc, start, covered in zip(*[batch.column(i).to_pylist() for i in range(5)], strict=True):
-                if covered:
-                    continue
-                if bucket != last and size >= chunk:
-                    yield settle(packed, docs, starts)
-                    packed, docs, starts, size = [], [], [], 0
-                last = bucket
-                packed.append(text)
-                docs.append(doc)
-                starts.append(start)
-                size += len(text)
-        yield settle(packed, docs, starts)
+        held, size = [], 0
+        for part in blobs.parts(batches, PACKED):
+            held += part
+            size += sum(b.nbytes for b in part)
+            if size >= chunk:
+                yield settle(held)
+                held, size = [], 0
+        yield settle(held)
 
     return run
 
@@ -191,8 +175,8 @@ def _spans(doc, start, count) -> pa.RecordBatch:
 def repeated_spans(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
     """doc_id and an array of (start, covered): windows that also start in a document with a smaller id."""
     slim = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    sent = slim.mapInArrow(tidy("windows", _sender(k, m)), PACKED)
-    spans = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
+    sent = slim.mapInArrow(tidy("windows", _sender(k, m, blobs.parts_of(docs.sparkSession))), blobs.BLOCK)
+    spans = blobs.deal(sent).mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
     return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
 
 
