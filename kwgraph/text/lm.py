@@ -53,12 +53,16 @@ def structure_score(nodes: DataFrame, words: list[str]) -> DataFrame:
     return hit.join(F.broadcast(counts), "type").select("node_id", F.round(F.log2(F.lit(float(total)) / F.col("n")), 6).alias("score"))
 
 
+def _equals(word: str):
+    return lambda x: x == word
+
+
 def rank_documents(docs: DataFrame, words: list[str], mu: float = 100.0) -> DataFrame:
     """Whole-document retrieval: doc_id, score."""
     from kwgraph.text.index import terms
 
     split = docs.select("doc_id", terms(F.col("text")).alias("t"))
-    split = split.select("doc_id", F.size("t").alias("len"), *[F.size(F.filter("t", lambda x, w=w: x == w)).alias(f"tf_{i}") for i, w in enumerate(words)])
+    split = split.select("doc_id", F.size("t").alias("len"), *[F.size(F.filter("t", _equals(w))).alias(f"tf_{i}") for i, w in enumerate(words)])
     sums = split.agg(F.sum("len").alias("n"), *[F.sum(f"tf_{i}").alias(f"c_{i}") for i in range(len(words))]).first()
     value = F.lit(0.0)
     for i in range(len(words)):
