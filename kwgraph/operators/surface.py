@@ -64,7 +64,7 @@ _sql_query("x_agg_filter", "SELECT o_custkey, count(*) FILTER (WHERE o_orderstat
 _sql_query("x_having", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey HAVING count(*) > 10")
 _sql_query("x_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping(o_orderstatus) AS BIGINT) AS g FROM orders GROUP BY GROUPING SETS ((o_orderstatus, o_orderpriority), (o_orderpriority), ())")
 _sql_query("x_recursive", "WITH RECURSIVE chain(conv_id, turn, depth) AS (SELECT conv_id, turn, CAST(0 AS BIGINT) FROM conversations WHERE turn = 0 UNION ALL SELECT c.conv_id, c.turn, depth + 1 FROM chain JOIN conversations c ON c.conv_id = chain.conv_id AND c.turn = chain.turn + 1) SELECT conv_id, max(depth) AS deepest FROM chain GROUP BY conv_id")
-_sql_query("x_listagg", "SELECT n_regionkey, listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
+_sql_query("x_listagg", "SELECT n_regionkey, listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
 
 
 @query("x_join_broadcast", "SELECT c_custkey, n_name FROM customer JOIN nation ON c_nationkey = n_nationkey")

@@ -106,15 +106,19 @@ _same("w14_exclude_type", "m124_exclude_type")
 
 
 def _ranked_for(spark, sf_dir, queries: DataFrame, bound: int, weights: DataFrame | None = None) -> DataFrame:
-    """qid, root, canon, rank of all queries' answers, by height (and root weight where given)."""
-    out = None
-    for q in queries.orderBy("qid").collect():
-        kw = words(spark, q["a"], q["b"])
-        rows = assemble.as_rows(A.by_all_paths(lanes(spark, sf_dir), kw, 2, bound)).select(F.lit(q["qid"]).alias("qid"), "root", "height", "canon")
-        out = rows if out is None else out.unionByName(rows)
+    """qid, root, canon, rank of all queries' answers, by height (and root weight where given).
+
+    All queries share one growth of paths: word i of query q is word 2q + i there, and the query's number is a join key."""
+    numbered = queries.withColumn("q", F.row_number().over(Window.orderBy("qid")) - 1)  # a few dozen queries
+    two = F.array(F.struct((2 * F.col("q")).alias("k"), F.col("a").alias("node_id")), F.struct((2 * F.col("q") + 1).alias("k"), F.col("b").alias("node_id")))
+    kw = materialize(numbered.select(F.explode(two).alias("x")).select("x.k", "x.node_id", F.lit(0).cast("long").alias("w")), "kw")
+    paths = materialize(all_paths(lanes(spark, sf_dir), seed_lanes(kw), bound), "query_paths")
+    keyed = paths.select(F.floor(F.col("k") / 2).alias("q"), (F.col("k") % 2).alias("k"), "head", "lane", "path", "len")
+    found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
+    out = found.select("q", "root", "height", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
     if weights is not None:
         out = out.join(weights.select(F.col("node_id").alias("root"), "w"), "root", "left").withColumn("height", F.col("height") * UNIT + F.coalesce("w", F.lit(0).cast("long")))
-    return out.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("height", "canon", "root")))
+    return out.select("qid", "root", "canon", F.row_number().over(Window.partitionBy("qid").orderBy("height", "canon", "root")).alias("rank"))
 
 
 @query("w15_map")

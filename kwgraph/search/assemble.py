@@ -17,26 +17,27 @@ def is_answer(nodes: Column, edges: Column, first_steps: Column) -> Column:
     return (F.size(edges) == F.size(nodes) - 1) & (F.size(first_steps) >= 2)
 
 
-def meet(paths: DataFrame, k: int, two_children: bool = True) -> DataFrame:
+def meet(paths: DataFrame, k: int, two_children: bool = True, by: tuple[str, ...] = ()) -> DataFrame:
     """root, lane, nodes, edges, height, weight of all answers made of one path per word.
 
     One equi-join on (head, lane) per further word; a union that is no tree is dropped at once, as adding paths never makes it
-    one. ``height`` is the longest path, ``weight`` the sum over distinct edges, taken from path lengths by edge counting
-    when all edges weigh the same, else by weigh()."""
+    one. ``height`` is the longest path, ``weight`` the sum over distinct edges, added by weigh(). ``by`` names further columns of ``paths`` that must agree (query ids)."""
+    at = ["root", "lane", *by]
+
     def one(i: int) -> DataFrame:
         steps = path_edges(F.col("path"))
-        return paths.filter(F.col("k") == i).select(F.col("head").alias("root"), "lane", F.col("path").alias(f"path{i}"), steps.alias(f"steps{i}"), F.col("len").alias(f"len{i}"))
+        return paths.filter(F.col("k") == i).select(F.col("head").alias("root"), "lane", *by, F.col("path").alias(f"path{i}"), steps.alias(f"steps{i}"), F.col("len").alias(f"len{i}"))
 
-    acc = one(0).select("root", "lane", F.col("path0").alias("nodes"), F.col("steps0").alias("edges"), F.array(F.element_at("path0", 2)).alias("firsts"), F.col("len0").alias("height"))
+    acc = one(0).select(*at, F.col("path0").alias("nodes"), F.col("steps0").alias("edges"), F.array(F.element_at("path0", 2)).alias("firsts"), F.col("len0").alias("height"))
     for i in range(1, k):
-        both = acc.join(one(i), ["root", "lane"])
+        both = acc.join(one(i), at)
         both = both.select(
-            "root", "lane", F.array_union("nodes", f"path{i}").alias("nodes"), F.array_union("edges", f"steps{i}").alias("edges"),
+            *at, F.array_union("nodes", f"path{i}").alias("nodes"), F.array_union("edges", f"steps{i}").alias("edges"),
             F.array_union("firsts", F.array(F.element_at(f"path{i}", 2))).alias("firsts"), F.greatest("height", f"len{i}").alias("height"),
         )
         acc = both.filter(F.size("edges") == F.size("nodes") - 1)
     found = acc.filter(is_answer(F.col("nodes"), F.col("edges"), F.col("firsts"))) if two_children else acc
-    return found.select("root", "lane", "nodes", "edges", "height")
+    return found.select(*at, "nodes", "edges", "height")
 
 
 def weigh(answers: DataFrame, edges: DataFrame, kw: DataFrame) -> DataFrame:
