@@ -9,10 +9,11 @@ from kwgraph.storage import materialize
 
 
 def min_tree(edges: DataFrame, seeds: DataFrame, k: int, bound: int, counters: list | None = None) -> DataFrame:
-    """node, lane, cost of the cheapest trees that hold all k words and whose root joins two parts there.
+    """node, lane, cost of the roots of the cheapest tree that holds all k words (several on ties).
 
     best(node, lane, mask) is the least weight of a tree rooted at the state that holds the mask's words. Each round grows all
-    improved states by one edge and merges states of disjoint masks at one node; rounds end when nothing improves."""
+    improved states by one edge and merges states of disjoint masks at one node; rounds end when nothing improves. Two parts merged
+    through one edge pay for it twice, and so lose to the merge at that edge's end: the least cost is that of a tree with two children."""
     if k > 8:
         raise ValueError("a table of 2^k subsets is kept per node; k is limited to 8")
     full = (1 << k) - 1
@@ -33,5 +34,6 @@ def min_tree(edges: DataFrame, seeds: DataFrame, k: int, bound: int, counters: l
         if counters is not None:
             counters.append(fresh.count())
         if fresh.isEmpty():
-            return merged_full.groupBy("node", "lane").agg(F.min("cost").alias("cost"))
+            costs = materialize(merged_full.groupBy("node", "lane").agg(F.min("cost").alias("cost")), "costs")
+            return costs.join(costs.agg(F.min("cost").alias("cost")), "cost").select("node", "lane", "cost")
         best = materialize(best.unionByName(fresh).groupBy(*key).agg(F.min("cost").alias("cost")), "subset")
