@@ -39,6 +39,14 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def id_and_text(docs: DataFrame) -> DataFrame:
+    """doc_id (long) and text (string) of ``docs``; columns of these types are taken as they are, so that equal scans stay equal
+    and Spark can reuse their exchanges."""
+    kinds = dict(docs.select("doc_id", "text").dtypes)
+    pick = lambda name, kind: F.col(name) if kinds[name] == kind else F.col(name).cast(kind).alias(name)
+    return docs.select(pick("doc_id", "bigint"), pick("text", "string"))
+
+
 def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -24,12 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import byte_values, materialize, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
+from kwgraph.llm import blobs
+from kwgraph.llm.common import byte_values, id_and_text, materialize, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
 
 LONGEST = 2048  # strings in one stretch
 SEPARATOR = 0xFF  # no UTF-8 text has this byte
 ANCHORS = "anchor long, doc_id long, start long, strings int, twice boolean"
-STRETCHES = "anchor long, packed binary, doc_id long, start long, strings int, seen int, twice boolean"
+STRETCHES = pa.schema([("anchor", pa.int64()), ("packed", pa.binary()), ("doc_id", pa.int64()), ("start", pa.int64()), ("strings", pa.int32()), ("seen", pa.int32()), ("twice", pa.bool_())])
 SPANS = "doc_id long, start long, strings int"
 
 
@@ -43,7 +44,7 @@ def suffix_order(text: np.ndarray) -> np.ndarray:
     key = np.zeros(n, np.uint64)
     for j in range(7):  # nine bits hold a byte or the end, so seven fit
         key = (key << np.uint64(9)) | padded[j : j + n]
-    sa = np.argsort(key, kind="stable")
+    sa = np.argsort(key)
     ranked = key[sa]
     rank = np.empty(n, np.int64)
     head = np.concatenate([[True], ranked[1:] != ranked[:-1]])
@@ -57,7 +58,7 @@ def suffix_order(text: np.ndarray) -> np.ndarray:
             break
         at = sa[slots]
         ahead = np.where(at + reach < n, rank[np.minimum(at + reach, n - 1)], -1)
-        order = np.lexsort((ahead, rank[at]))
+        order = np.argsort(rank[at] * (n + 1) + ahead + 1)
         at, ahead, group = at[order], ahead[order], rank[at][order]
         sa[slots] = at
         new = np.concatenate([[True], (group[1:] != group[:-1]) | (ahead[1:] != ahead[:-1])])
@@ -219,25 +220,21 @@ def _anchor_writer(width: int, gram: int):
     return run
 
 
-def _stretch_sender(width: int, held: int = 32_000_000):
-    """Cuts the asked stretches from each text; identical ones of a task go out once, marked as seen."""
-    names = [x.split()[0] for x in STRETCHES.split(", ")]
-    types = (pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_())
-
-    def emit(rows):
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else ((),) * 7, types, strict=True)], names)
+def _stretch_sender(width: int, parts: int, held: int = 24_000_000):
+    """Cuts the asked stretches from each text; identical ones of a task go out once, marked as seen (1), and the spans they
+    settle go with them (2)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[tuple[int, bytes], list] = {}
-        size, ready = 0, []
+        ready: list[tuple] = []
+        size = 0
 
-        def flush(rows):
-            for (anchor, packed), x in seen.items():
-                rows.append((anchor, packed, *x))
-                if len(rows) > 20_000:
-                    yield emit(rows)
-                    rows = []
-            yield emit(rows)
+        def flush():
+            rows = ready + [(anchor, packed, *x) for (anchor, packed), x in seen.items()]
+            seen.clear()
+            out = blobs.blocks(rows, [r[0] % parts for r in rows], STRETCHES)
+            ready.clear()
+            return out
 
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
@@ -255,20 +252,16 @@ def _stretch_sender(width: int, held: int = 32_000_000):
                             ready.append((known[0], None, known[0], known[1], known[2], 2, False))
                             known[3] = 1
                         ready.append((doc, None, doc, start, strings, 2, False))
-                if size > held:
-                    yield from flush(ready)
-                    ready, size = [], 0
-                    seen.clear()
-                elif len(ready) > 20_000:
-                    yield emit(ready)
-                    ready = []
-        yield from flush(ready)
+                if size > held or len(ready) > 400_000:
+                    yield from flush()
+                    size = 0
+        yield from flush()
 
     return run
 
 
 def _shard_reader(width: int, shard_bytes: int):
-    """Rows sorted by anchor to spans; anchors are taken together until they fill a shard."""
+    """Blocks to spans: a part is sorted by anchor, and anchors are taken together until they fill a shard."""
 
     def spans(rows: list[tuple]) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else ((),) * 3, (pa.int64(), pa.int64(), pa.int32()), strict=True)], [x.split()[0] for x in SPANS.split(", ")])
@@ -297,8 +290,10 @@ def _shard_reader(width: int, shard_bytes: int):
                     size += len(packed)
             group.clear()
 
-        for batch in batches:
-            for anchor, packed, row, start, strings, seen, twice in zip(*[batch.column(i).to_pylist() for i in range(7)], strict=True):
+        for part in blobs.parts(batches, STRETCHES):
+            table = pa.Table.from_batches(part, STRETCHES)
+            table = table.take(pa.array(np.argsort(table.column("anchor").to_numpy(), kind="stable")))
+            for anchor, packed, row, start, strings, seen, twice in zip(*[c.to_pylist() for c in table.columns], strict=True):
                 if seen == 2:
                     whole.append((row, start, strings))
                     continue
@@ -325,13 +320,13 @@ def _shard_reader(width: int, shard_bytes: int):
     return run
 
 
-def repeated_spans(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 2_000_000) -> DataFrame:
+def repeated_spans(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 400_000) -> DataFrame:
     """doc_id and an array of (start, strings) over ``docs(doc_id, text)``, ids not null."""
     anchors = materialize(docs.mapInArrow(tidy("suffixes", _anchor_writer(width, gram)), ANCHORS), "anchors")
     often = anchors.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("own")).filter("n > 1 or own").select("anchor")
     wanted = anchors.join(often, "anchor").groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings", "anchor", "twice")).alias("wanted"))
-    cut = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(tidy("suffixes", _stretch_sender(width)), STRETCHES)
-    spans = cut.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(tidy("suffixes", _shard_reader(width, shard_bytes)), SPANS)
+    cut = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(tidy("suffixes", _stretch_sender(width, blobs.parts_of(docs.sparkSession))), blobs.BLOCK)
+    spans = blobs.deal(cut).mapInArrow(tidy("suffixes", _shard_reader(width, shard_bytes)), SPANS)
     return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings")).alias("spans"))
 
 
@@ -348,7 +343,7 @@ def kept_bytes(text: bytes, spans: list[dict] | None, width: int) -> tuple[bytes
     return np.frombuffer(text, np.uint8)[~out].tobytes(), n
 
 
-def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 2_000_000) -> DataFrame:
+def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 400_000) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -362,7 +357,9 @@ def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes:
                 digest.append(hashlib.sha256(kept).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *[pa.array(x, pa.int64()) for x in (size, removed, runs_)], pa.array(digest, pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    spans = repeated_spans(slim.filter("doc_id is not null"), width, gram, shard_bytes)
-    joined = slim.join(spans, "doc_id", "left").select("doc_id", "text", "spans")
-    return joined.mapInArrow(tidy("suffixes", run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    slim = id_and_text(docs)
+    # Named texts are shuffled once: the joins inside repeated_spans and here have the same exchange, which Spark reuses.
+    named = slim.filter("doc_id is not null")
+    joined = named.join(repeated_spans(named, width, gram, shard_bytes), "doc_id", "left").select("doc_id", "text", "spans")
+    nameless = slim.filter("doc_id is null").withColumn("spans", F.lit(None).cast("array<struct<start:long,strings:int>>"))
+    return joined.unionByName(nameless).mapInArrow(tidy("suffixes", run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
