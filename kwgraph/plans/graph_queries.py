@@ -269,4 +269,40 @@ def m137(spark, sf_dir):
     return edges.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"), "link")
 
 
+def _xml_slice(spark, sf_dir):
+    """Regions with nested nations, and customers that refer to nations, as one document each."""
+    quote = lambda c: F.concat(F.lit('"'), c, F.lit('"'))
+    text = lambda *parts: F.concat(*[F.lit(p) if isinstance(p, str) else p for p in parts])
+    n = table(spark, sf_dir, "nation")
+    inner = n.groupBy("n_regionkey").agg(F.concat_ws("", F.array_sort(F.collect_list(text("<nation key=", quote(text("n", F.col("n_nationkey").cast("string"))), " name=", quote(F.col("n_name")), "/>")))).alias("nations"))
+    r = table(spark, sf_dir, "region").join(inner, F.col("r_regionkey") == F.col("n_regionkey"))
+    regions = r.select(F.col("r_regionkey").cast("long").alias("doc"), text("<region key=", quote(text("r", F.col("r_regionkey").cast("string"))), " name=", quote(F.col("r_name")), ">", F.col("nations"), "</region>").alias("xml"))
+    c = table(spark, sf_dir, "customer")
+    key = F.col("c_custkey").cast("string")
+    customers = c.select((F.col("c_custkey") + 1000).alias("doc"), text("<customer key=", quote(text("c", key)), " name=", quote(F.col("c_name")), " nation=", quote(text("n", F.col("c_nationkey").cast("string"))), "/>").alias("xml"))
+    return regions.unionByName(customers)
+
+
+_XML_EDGES = "SELECT 'r' || n_regionkey AS src, 'n' || n_nationkey AS dst, 'nest' AS link FROM nation UNION ALL SELECT 'c' || c_custkey, 'n' || c_nationkey, 'ref' FROM customer"
+
+
+@query("m02_plain_xml", "SELECT 'region' AS type, count(*) AS n FROM region UNION ALL SELECT 'nation', count(*) FROM nation UNION ALL SELECT 'customer', count(*) FROM customer UNION ALL SELECT 'key', (SELECT count(*) FROM region) + (SELECT count(*) FROM nation) + (SELECT count(*) FROM customer) UNION ALL SELECT 'name', (SELECT count(*) FROM region) + (SELECT count(*) FROM nation) + (SELECT count(*) FROM customer)")
+def m02(spark, sf_dir):
+    from kwgraph.build.xml import build_plain
+
+    nodes, _ = build_plain(_xml_slice(spark, sf_dir), attributes_as_nodes=True)
+    return nodes.filter("type <> 'nation' or key not like '%@%'").groupBy("type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("m57_xml_graph", _XML_EDGES)
+def m57(spark, sf_dir):
+    """The same edges from XML documents as from the tables."""
+    from kwgraph.build.xml import build_graph
+
+    nodes, edges, _ = build_graph(_xml_slice(spark, sf_dir), parse(COMMERCE_DTD), per_document=False)
+    ids = materialize(nodes.select("key", "id"), "xml_ids")
+    named = edges.join(ids.select(F.col("key").alias("src"), F.col("id").alias("src_id")), "src").join(ids.select(F.col("key").alias("dst"), F.col("id").alias("dst_id")), "dst")
+    return named.select(F.col("src_id").alias("src"), F.col("dst_id").alias("dst"), "link")
+
+
 __all__ = ["PAIR_SQL", "materialize", "pair", "solid_edges", "type_of"]
