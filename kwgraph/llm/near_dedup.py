@@ -8,10 +8,11 @@ the first few. Equal coordinates estimate the Jaccard similarity as well as inde
 Links: documents with one shingle set form a class with one representative; everything below is about representatives.
 Those that share a band (``rows`` equal coordinates) are candidates. Within a bucket candidates are first compared with a
 centre only, which is linear in the bucket; classes already connected need no more comparing. Centres change from round
-to round while rounds go on finding links; then the pairs left between different components of a bucket are compared one by
-one. Every comparison is made on full sets of 64-bit shingle hashes. No bucket is capped and no pair is dropped.
+to round while rounds go on finding links. Documents with too many shingles of their own to be similar to any other are then out of
+the question. What is left are pairs of different components that share a rare shingle, found through it, and pairs of a bucket that
+share none, most of which their numbers of rare shingles rule out; these are compared one by one. Every comparison is made on full sets of 64-bit shingle hashes. No bucket is capped and no pair is dropped.
 
-With 28 bands of 4 a pair of similarity 0.8 shares no band with probability below 5e-7.
+With 40 bands of 5 a pair of similarity 0.8 shares no band with probability below 2e-7.
 
 Null text and text without words have an empty set and are linked with nothing. Null ids take no part and
 form no component. Repeated ids: one of their rows' sets speaks for all. Extra columns are ignored.
@@ -31,6 +32,8 @@ from kwgraph.llm.common import Words, byte_values, gram_hashes, materialize, mix
 from kwgraph.llm.components import components
 
 _U = np.uint64
+#: Shingles found in so few documents are looked up directly; any value gives the same links.
+RARE = 8
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 SIGNED = "doc_id long, n_shingles long, set_id string, bands array<long>"
 
@@ -115,7 +118,7 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.filter(100 * common >= percent * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
-def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 28, rows: int = 4) -> DataFrame:
+def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 40, rows: int = 5) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs(doc_id, text)``."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     signed = materialize(slim.mapInArrow(tidy("near", _signer(shingle, bands, rows)), SIGNED), "signed")
@@ -131,47 +134,83 @@ def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int
     wanted = members.select("doc_id").distinct()
     sets = materialize(slim.join(wanted, "doc_id", "left_semi").mapInArrow(tidy("near", _set_maker(shingle)), "doc_id long, shingles array<long>").dropDuplicates(["doc_id"]), "sets")
     links = materialize(_linked(asked, sets, percent), "linked")
+    bands_of = known.join(classes, (known["doc_id"] == classes["rep"]) & (known["set_id"] == classes["set_id"]), "left_semi").select("doc_id", "bands", F.col("n_shingles").alias("size")).dropDuplicates(["doc_id"])
     round_ = 0
     while True:
         label = components(links)
         named = members.join(label, members["doc_id"] == label["node"], "left").select("bucket", "doc_id", F.coalesce("root", "doc_id").alias("root"))
-        split = named.groupBy("bucket").agg(F.min("root").alias("low"), F.max("root").alias("high")).filter("low <> high").select("bucket")
-        still = materialize(named.join(split, "bucket", "left_semi"), "split_buckets")
-        pairs, last = _next_pairs(still, asked, round_)
+        still = materialize(_split(named), "split_buckets")
+        own = materialize(_own_shingles(still, sets), "own")
+        still = materialize(_split(_linkable(still, own, percent)), "linkable")
+        pairs = _star_pairs(still, asked, round_) if round_ >= 0 else _new(_rare_pairs(still, own).unionByName(_bucket_pairs(still, bands_of, percent)), asked)
         pairs = materialize(pairs, "pairs")
-        if pairs.isEmpty():
-            if last:
-                break
-            round_ = -1
-            continue
         found = materialize(_linked(pairs, sets, percent), "linked")
         asked, links = asked.unionByName(pairs), links.unionByName(found)
-        if last:
+        if round_ < 0:
             label = components(links)
             break
         tried, hits = pairs.count(), found.count()
-        round_ = round_ + 1 if 4 * hits >= tried else -1
+        round_ = round_ + 1 if tried and 4 * hits >= tried else -1
     root = classes.join(label, classes["rep"] == label["node"], "left").select("set_id", F.coalesce("root", "rep").alias("component"))
     out = signed.join(root, "set_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
-def _next_pairs(still: DataFrame, asked: DataFrame, round_: int) -> tuple[DataFrame, bool]:
-    """Pairs to compare next in buckets of several components, and whether they are all that is left.
-
-    While rounds pay (``round_`` >= 0) each member outside its bucket's largest component meets one member of it, another
-    one each round. Then all pairs between different components are made, smaller ids first."""
-    if round_ >= 0:
-        size = still.groupBy("bucket", "root").agg(F.count(F.lit(1)).alias("n"), F.min_by("doc_id", F.xxhash64("doc_id", F.lit(round_))).alias("centre"))
-        top = size.groupBy("bucket").agg(F.max(F.struct("n", "root", "centre")).alias("top")).select("bucket", "top.root", "top.centre")
-        pairs = still.join(top.withColumnRenamed("root", "main"), "bucket").filter("root <> main").select("centre", "doc_id")
-        last = False
-    else:
-        other = still.select("bucket", F.col("doc_id").alias("centre"), F.col("root").alias("main"))
-        pairs = still.join(other, "bucket").filter("root < main").select("centre", "doc_id")
-        last = True
+def _split(named: DataFrame) -> DataFrame:
+    """Rows (bucket, doc_id, root, ...) of buckets with more than one component."""
+    split = named.groupBy("bucket").agg(F.min("root").alias("low"), F.max("root").alias("high")).filter("low <> high").select("bucket")
+    return named.join(split, "bucket", "left_semi")
+
+
+def _own_shingles(still: DataFrame, sets: DataFrame) -> DataFrame:
+    """doc_id, s, n, df of the shingles of documents in split buckets; df counts those documents, and only rows with df up to RARE are kept."""
+    own = sets.join(still.select("doc_id").distinct(), "doc_id", "left_semi")
+    each = own.select("doc_id", F.size("shingles").cast("long").alias("n"), F.explode("shingles").alias("s"))
+    rare = each.groupBy("s").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") <= RARE)
+    return each.join(rare, "s")
+
+
+def _linkable(still: DataFrame, own: DataFrame, percent: int) -> DataFrame:
+    """Adds n (set size) and u (shingles that at most RARE documents of split buckets have), and leaves out documents with so many
+    shingles that no other has that they can't be similar enough to any: their similarity is at most (n - alone) / n."""
+    counts = own.groupBy("doc_id").agg(F.first("n").alias("n"), F.count(F.lit(1)).alias("u"), F.sum((F.col("df") == 1).cast("long")).alias("alone"))
+    apart = counts.filter(100 * (F.col("n") - F.col("alone")) < percent * F.col("n")).select("doc_id")
+    rest = still.join(apart, "doc_id", "left_anti")
+    return rest.join(counts.select("doc_id", "n", "u"), "doc_id", "left").withColumn("u", F.coalesce("u", F.lit(0).cast("long")))
+
+
+def _new(pairs: DataFrame, asked: DataFrame) -> DataFrame:
+    """Distinct pairs (centre, doc_id) not asked before, as (a, b)."""
     pairs = pairs.select(F.least("centre", "doc_id").alias("a"), F.greatest("centre", "doc_id").alias("b")).distinct()
-    return pairs.join(asked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), last
+    return pairs.join(asked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+
+
+def _star_pairs(still: DataFrame, asked: DataFrame, round_: int) -> DataFrame:
+    """Each member outside its bucket's largest component meets one member of it, another one each round."""
+    size = still.groupBy("bucket", "root").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(F.xxhash64("doc_id", F.lit(round_)), "doc_id")).alias("c"))
+    top = size.groupBy("bucket").agg(F.max(F.struct("n", "root", "c.doc_id")).alias("top")).select("bucket", F.col("top.root").alias("main"), F.col("top.doc_id").alias("centre"))
+    return _new(still.join(top, "bucket").filter("root <> main").select("centre", "doc_id"), asked)
+
+
+def _rare_pairs(still: DataFrame, own: DataFrame) -> DataFrame:
+    """Pairs of different components that share a rare shingle: at most RARE rows meet in one."""
+    root = still.select("doc_id", "root").distinct()
+    rows = own.filter("df > 1").join(root, "doc_id").select("s", "doc_id", "root")
+    other = rows.select("s", F.col("doc_id").alias("centre"), F.col("root").alias("main"))
+    return rows.join(other, "s").filter("root < main").select("centre", "doc_id")
+
+
+def _bucket_pairs(still: DataFrame, bands_of: DataFrame, percent: int) -> DataFrame:
+    """Pairs of different components of a bucket that may be similar though they share no rare shingle: what is rare in one set then
+    lies outside the intersection and inside the union. A pair comes from the first bucket it shares only."""
+    sized = still.join(bands_of, "doc_id")
+    sized = sized.withColumn("n", F.coalesce("n", "size"))
+    other = sized.select(F.col("bucket").alias("bucket2"), F.col("doc_id").alias("centre"), F.col("root").alias("main"), F.col("n").alias("n2"), F.col("u").alias("u2"), F.col("bands").alias("bands2"))
+    common = F.least(F.col("n") - F.col("u"), F.col("n2") - F.col("u2"))
+    union = F.greatest(F.col("n") + F.col("u2"), F.col("n2") + F.col("u"))
+    first = F.array_min(F.array_intersect("bands", "bands2")) == F.col("bucket")
+    allowed = (F.col("bucket") == F.col("bucket2")) & (F.col("root") < F.col("main")) & (100 * common >= percent * union) & first
+    return sized.join(other, allowed).select("centre", "doc_id")
 
 
 def drop_near(docs: DataFrame) -> DataFrame:
