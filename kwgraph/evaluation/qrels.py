@@ -39,3 +39,35 @@ def commerce(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     queries = queries.unionByName(two.select(qid.alias("qid"), F.lit("peers").alias("template"), node_id("customer", F.col("x")).alias("a"), node_id("customer", F.col("y")).alias("b")))
     rel = rel.unionByName(two.select(qid.alias("qid"), node_id("nation", F.col("c_nationkey")).alias("root"), F.lit(1).alias("rel")))
     return queries, rel
+
+
+def clickstream(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """event_nation: an event and the nation of its customer, relevant is the tree from the event; one_user: two events of one customer,
+    relevant is the tree from that customer."""
+    e, cu = table(spark, sf_dir, "events"), table(spark, sf_dir, "customer")
+    own = _pick(e.join(cu, F.expr("user_id = c_custkey")).select("event_id", "c_nationkey"), "event_id")
+    qid = F.concat_ws(":", F.lit("event_nation"), "event_id")
+    queries = own.select(qid.alias("qid"), F.lit("event_nation").alias("template"), node_id("events", F.col("event_id")).alias("a"), node_id("nation", F.col("c_nationkey")).alias("b"))
+    rel = own.select(qid.alias("qid"), node_id("events", F.col("event_id")).alias("root"), F.lit(1).alias("rel"))
+    two = _pick(e.groupBy("user_id").agg(F.min("event_id").alias("x"), F.max("event_id").alias("y")).filter("x <> y"), "user_id")
+    qid = F.concat_ws(":", F.lit("one_user"), "user_id")
+    queries = queries.unionByName(two.select(qid.alias("qid"), F.lit("one_user").alias("template"), node_id("events", F.col("x")).alias("a"), node_id("events", F.col("y")).alias("b")))
+    return queries, rel.unionByName(two.select(qid.alias("qid"), node_id("customer", F.col("user_id")).alias("root"), F.lit(1).alias("rel")))
+
+
+def discourse(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """one_source: two documents of one source, relevant is the tree from the source; reply: a turn and the one it replies to, relevant is the
+    tree from the reply."""
+    d, t = table(spark, sf_dir, "documents"), table(spark, sf_dir, "conversations")
+    two = _pick(d.groupBy("source").agg(F.min("doc_id").alias("x"), F.max("doc_id").alias("y")).filter("x <> y"), "source")
+    qid = F.concat_ws(":", F.lit("one_source"), "source")
+    queries = two.select(qid.alias("qid"), F.lit("one_source").alias("template"), node_id("documents", F.col("x")).alias("a"), node_id("documents", F.col("y")).alias("b"))
+    rel = two.select(qid.alias("qid"), node_id("source", F.crc32(F.col("source").cast("binary"))).alias("root"), F.lit(1).alias("rel"))
+    reply = _pick(t.filter("turn > 0").select((F.col("conv_id") * 256 + F.col("turn")).alias("key")), "key")
+    qid = F.concat_ws(":", F.lit("reply"), "key")
+    queries = queries.unionByName(reply.select(qid.alias("qid"), F.lit("reply").alias("template"), node_id("turn", F.col("key")).alias("a"), node_id("turn", F.col("key") - 1).alias("b")))
+    return queries, rel.unionByName(reply.select(qid.alias("qid"), node_id("turn", F.col("key")).alias("root"), F.lit(1).alias("rel")))
+
+
+#: Datasets with their judgements and height bounds in edges.
+DATASETS = {"commerce": (commerce, 2), "clickstream": (clickstream, 3), "discourse": (discourse, 2)}

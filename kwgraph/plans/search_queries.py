@@ -29,10 +29,10 @@ H = 3
 _LANES: dict = {}
 
 
-def lanes(spark: SparkSession, sf_dir: str, policy: str = "judicious") -> DataFrame:
-    key = (spark.sparkContext.applicationId, sf_dir, policy)
+def lanes(spark: SparkSession, sf_dir: str, policy: str = "judicious", name: str = "commerce") -> DataFrame:
+    key = (spark.sparkContext.applicationId, sf_dir, policy, name)
     if key not in _LANES:
-        edges = stored(spark, sf_dir).edges if policy == "judicious" else commerce(spark, sf_dir, policy).edges
+        edges = stored(spark, sf_dir, name).edges if policy == "judicious" else commerce(spark, sf_dir, policy).edges
         _LANES[key] = materialize(split_connectors(edges), "lane_edges")
     return _LANES[key]
 

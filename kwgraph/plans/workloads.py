@@ -105,38 +105,40 @@ _same("w14_pattern_flood", "m128_summary")
 _same("w14_exclude_type", "m124_exclude_type")
 
 
-def _ranked_for(spark, sf_dir, queries: DataFrame, bound: int, weights: DataFrame | None = None) -> DataFrame:
-    """qid, root, canon, rank of all queries' answers, by height (and root weight where given).
+def _paths_of(spark, sf_dir, queries: DataFrame, bound: int, name: str = "commerce") -> DataFrame:
+    """qid, root, height, canon of all queries' answers.
 
     All queries share one growth of paths: word i of query q is word 2q + i there, and the query's number is a join key."""
     numbered = queries.withColumn("q", F.row_number().over(Window.orderBy("qid")) - 1)  # a few dozen queries
     two = F.array(F.struct((2 * F.col("q")).alias("k"), F.col("a").alias("node_id")), F.struct((2 * F.col("q") + 1).alias("k"), F.col("b").alias("node_id")))
     kw = materialize(numbered.select(F.explode(two).alias("x")).select("x.k", "x.node_id", F.lit(0).cast("long").alias("w")), "kw")
-    paths = materialize(all_paths(lanes(spark, sf_dir), seed_lanes(kw), bound), "query_paths")
+    paths = materialize(all_paths(lanes(spark, sf_dir, name=name), seed_lanes(kw), bound), "query_paths")
     keyed = paths.select(F.floor(F.col("k") / 2).alias("q"), (F.col("k") % 2).alias("k"), "head", "lane", "path", "len")
     found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
-    out = found.select("q", "root", "height", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
-    if weights is not None:
-        out = out.join(weights.select(F.col("node_id").alias("root"), "w"), "root", "left").withColumn("height", F.col("height") * UNIT + F.coalesce("w", F.lit(0).cast("long")))
-    return out.select("qid", "root", "canon", F.row_number().over(Window.partitionBy("qid").orderBy("height", "canon", "root")).alias("rank"))
+    rows = found.select("q", "root", "height", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
+    return materialize(rows.drop("q"), "query_answers")
 
 
 @query("w15_map")
 def w15(spark, sf_dir):
-    """Mean average precision of height order and of two prestige orders on templated queries (roots are judged)."""
+    """Mean average precision of height order and of two prestige orders, on templated queries of three datasets (roots are judged)."""
     from kwgraph.weights.static import nodes
 
-    queries, rel = qrels.commerce(spark, sf_dir)
-    queries, rel = materialize(queries, "queries"), materialize(rel.withColumnRenamed("root", "canon"), "qrels")
-    e = stored(spark, sf_dir).edges
     out = None
-    for name, w in (("height", None), ("prestige", nodes(e)), ("exclusive", nodes(e, "exclusive"))):
-        ranked = _ranked_for(spark, sf_dir, queries, 2 * UNIT, w)
-        judged = ranked.select("qid", F.col("root").alias("canon"), "rank")
-        first = judged.groupBy("qid", "canon").agg(F.min("rank").alias("rank"))
-        dense = first.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("rank")))
-        one = metrics.mean_average_precision(dense, rel).select(F.lit(name).alias("system"), "map", "queries")
-        out = one if out is None else out.unionByName(one)
+    for dataset, (make, edges) in qrels.DATASETS.items():
+        queries, rel = make(spark, sf_dir)
+        queries, rel = materialize(queries, "queries"), materialize(rel.withColumnRenamed("root", "canon"), "qrels")
+        answers = _paths_of(spark, sf_dir, queries, edges * UNIT, dataset)
+        e = stored(spark, sf_dir, dataset).edges
+        for system, w in (("height", None), ("prestige", nodes(e)), ("exclusive", nodes(e, "exclusive"))):
+            if w is None:
+                ordered = answers.withColumn("cost", F.col("height"))
+            else:
+                ordered = answers.join(w.select(F.col("node_id").alias("root"), "w"), "root", "left").withColumn("cost", F.col("height") + F.coalesce("w", F.lit(0).cast("long")))
+            first = ordered.groupBy("qid", F.col("root").alias("canon")).agg(F.min(F.struct("cost", "canon")).alias("o"))
+            ranked = first.select("qid", "canon", F.row_number().over(Window.partitionBy("qid").orderBy("o", "canon")).alias("rank"))
+            one = metrics.mean_average_precision(ranked, rel).select(F.lit(dataset).alias("dataset"), F.lit(system).alias("system"), "map", "queries")
+            out = one if out is None else out.unionByName(one)
     return out
 
 
