@@ -182,6 +182,21 @@ def m18(spark, sf_dir):
     return order_ratio(out.withColumn("pos", F.struct("batch", "canon", "root")), "height", "pos")
 
 
+@query("m19_two_child_repair", f"""{_WALKS},
+step AS (SELECT k, node, lane, first, min(cost) AS cost FROM (SELECT d.k, l.src AS node, l.sl AS lane, l.dst AS first, d.d + 1 AS cost FROM lane l JOIN dist d ON d.node = l.dst AND d.lane = l.dl WHERE d.d < {H}
+  UNION ALL SELECT k, node, lane, CAST(-1 - k AS BIGINT), 0 FROM seed) GROUP BY ALL),
+best AS (SELECT k, node, lane, min(cost) AS c, arg_min(first, (cost, first)) AS f FROM step GROUP BY ALL),
+word AS (SELECT b.k, b.node, b.lane, b.c, b.f, (SELECT min(cost) FROM step s WHERE s.k = b.k AND s.node = b.node AND s.lane = b.lane AND s.first <> b.f) AS o FROM best b)
+SELECT node, CAST(lane AS BIGINT) AS lane, CAST(height * {UNIT} AS BIGINT) AS height, repaired FROM (SELECT x.node, x.lane, x.f = y.f AS repaired,
+  CASE WHEN x.f <> y.f THEN greatest(x.c, y.c) ELSE least(CASE WHEN x.o IS NOT NULL THEN greatest(x.o, y.c) END, CASE WHEN y.o IS NOT NULL THEN greatest(x.c, y.o) END) END AS height
+  FROM word x JOIN word y ON x.k = 0 AND y.k = 1 AND x.node = y.node AND x.lane = y.lane) WHERE height IS NOT NULL""")
+def m19(spark, sf_dir):
+    from kwgraph.search.repair import two_child
+
+    out = two_child(lanes(spark, sf_dir), seed_lanes(pair(spark)), 2, H * UNIT)
+    return out.select("node", F.col("lane").cast("long").alias("lane"), "height", "repaired")
+
+
 @query("m20_steiner_weight", f"{sql.search(PAIR_SQL, 4)} SELECT CAST(min(len(plain)) * {UNIT} AS BIGINT) AS cost FROM rows")
 def m20(spark, sf_dir):
     best = steiner.min_tree(lanes(spark, sf_dir), seed_lanes(pair(spark)), 2, 6 * UNIT)

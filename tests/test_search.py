@@ -97,3 +97,14 @@ def test_no_hit_gives_no_answer(spark):
     e = materialize(lanes_of(spark, [(1, 2, True, 1)], []), "e")
     kw = materialize(spark.createDataFrame([(0, 1, 0)], "k int, node_id long, w long"), "kw")
     assert A.by_parked_paths(e, kw, 2, 3).count() == 0
+
+
+def test_one_child_roots_are_repaired(spark):
+    from kwgraph.search.repair import two_child
+
+    # All shortest paths from 1 leave by 1 -> 2; the way round by 5 is dearer.
+    edges = [(1, 2, True, 1), (2, 3, True, 1), (2, 4, True, 1), (1, 5, True, 2), (5, 4, True, 2)]
+    e = materialize(lanes_of(spark, edges, []), "e")
+    s = materialize(seeds(spark, [(0, 3, 0), (1, 4, 0)], []), "s")
+    got = {r["node"]: (r["height"], r["repaired"]) for r in two_child(e, s, 2, 4).collect()}
+    assert got == {1: (4, True), 2: (1, False)}
