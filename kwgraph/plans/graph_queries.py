@@ -51,6 +51,36 @@ def m40(spark, sf_dir):
     return roles_frame(spark, parse(COMMERCE_DTD))
 
 
+def _roles(name: str, element: bool, role: str) -> None:
+    """One rule of the catalog: elements or attributes of one role."""
+    test = f"role = '{role}' and owner {'=' if element else '<>'} ''"
+
+    def run(spark, sf_dir):
+        return roles_frame(spark, parse(COMMERCE_DTD)).filter(test)
+
+    query(name, f"SELECT * FROM ({_ROLES_SQL}) WHERE {test}")(run)
+
+
+_roles("m41_object_elements", True, "object")
+_roles("m42_connector_elements", True, "connector")
+_roles("m43_connector_attributes", False, "connector")
+_roles("m44_properties", False, "property")
+
+
+@query("m45_types", f"WITH {sql.LINES}, {sql.NODES} SELECT type, count(*) AS n FROM nodes GROUP BY type")
+def m45(spark, sf_dir):
+    return stored(spark, sf_dir).nodes.groupBy("type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("m47_nesting", "SELECT * FROM (VALUES ('nation', 'region', 'object in object'), ('lineitem', 'orders', 'connector in object'), ('@nation', 'customer', 'connector in object'), ('@nation', 'supplier', 'connector in object'), ('@customer', 'orders', 'connector in object'), ('@part', 'lineitem', 'connector in connector'), ('@supplier', 'lineitem', 'connector in connector')) t(inner_name, outer_name, what)")
+def m47(spark, sf_dir):
+    """What nests in what, properties left out."""
+    from kwgraph.ocp.classify import nesting
+
+    rows = [(i, o, what) for what, pairs in nesting(parse(COMMERCE_DTD)).items() for i, o in pairs if not what.startswith("property")]
+    return spark.createDataFrame(rows, "inner_name string, outer_name string, what string")
+
+
 @query("m46_titles", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, props[1].value AS title FROM nodes WHERE type IN ('region', 'nation', 'customer', 'supplier', 'part')")
 def m46(spark, sf_dir):
     from kwgraph.ocp.title import pick_title
@@ -121,6 +151,15 @@ def m60(spark, sf_dir):
     return back.explicit(connections.of(stored(spark, sf_dir).edges.filter("solid")))
 
 
+@query("m61_symmetric_same_type", "SELECT 0::BIGINT AS back_edges")
+def m61(spark, sf_dir):
+    """A symmetric relation stored in both directions needs no back edge."""
+    both = _same_text(spark, sf_dir)
+    one = F.concat_ws("-", F.least("a", "b"), F.greatest("a", "b"))
+    conn = both.select(F.col("a").alias("o1"), F.col("b").alias("o2"), F.lit("via").alias("kind"), F.xxhash64(one, "a").alias("via"))
+    return back.explicit(conn).agg(F.count(F.lit(1)).alias("back_edges"))
+
+
 @query("m62_asymmetric_replies", f"SELECT {nid('turn', 'conv_id * 256 + turn - 1')} AS src, {nid('turn', 'conv_id * 256 + turn')} AS dst, 'replied_by' AS shown FROM conversations WHERE turn > 0")
 def m62(spark, sf_dir):
     t = table(spark, sf_dir, "conversations").filter("turn > 0").withColumn("turn_id", node_id("turn", F.col("conv_id") * 256 + F.col("turn")))
@@ -237,11 +276,38 @@ def m80(spark, sf_dir):
     return post.with_canon(post.augment_leaves(_stripped(spark, sf_dir, kw, 2), g.edges)).select("root", "canon", F.size("nodes").cast("long").alias("n_nodes"))
 
 
+@query("m81_augment_leaf_back")
+def m81(spark, sf_dir):
+    """A part and a line of it, the line entered by a back edge: the line's order is attached."""
+    from kwgraph.ids import node
+    from kwgraph.plans.search_queries import words
+
+    line = lines(spark, sf_dir).orderBy("line_id").select("line_id", "l_partkey").first()
+    kw = words(spark, node("part", line["l_partkey"]), line["line_id"])
+    g = stored(spark, sf_dir)
+    return post.with_canon(post.augment_leaves(_stripped(spark, sf_dir, kw, 1), g.edges)).select("root", "canon", F.size("nodes").cast("long").alias("n_nodes"))
+
+
+@query("m82_augment_again", "SELECT 0::BIGINT AS changed")
+def m82(spark, sf_dir):
+    """Augmenting augmented answers changes nothing: nodes already there are not attached again."""
+    g = stored(spark, sf_dir)
+    once = materialize(post.augment(_stripped(spark, sf_dir), g.nodes, g.edges), "augmented")
+    twice = post.augment_leaves(once, g.edges)
+    rows = lambda df: df.select("root", F.concat_ws("|", F.array_sort(F.transform("edges", lambda e: F.concat_ws(">", e["src"], e["dst"])))).alias("tree"))
+    return rows(twice).exceptAll(rows(once)).agg(F.count(F.lit(1)).alias("changed"))
+
+
 @query("m83_render")
 def m83(spark, sf_dir):
     return post.render(_stripped(spark, sf_dir, None, 2), stored(spark, sf_dir).nodes, ["customer#000000007"])
 
 
+@query("m84_inverse_names", f"SELECT {nid('turn', 'conv_id * 256 + turn - 1')} AS src, 'replied_by' AS shown FROM conversations WHERE turn > 0")
+def m84(spark, sf_dir):
+    return m62(spark, sf_dir).select("src", "shown")
+
+
 @query("m85_skeleton", f"WITH {sql.edges()} SELECT src, dst, solid FROM edges WHERE src >> 54 = 3")
 def m85(spark, sf_dir):
     return stored(spark, sf_dir).skeleton().filter(F.shiftright("src", 54) == 3).select("src", "dst", "solid")

@@ -211,6 +211,14 @@ def _ranked_orders(spark, sf_dir):
     return ranked, o.filter("o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("qid"), F.col("o_orderkey").alias("canon"), F.lit(1).alias("rel"))
 
 
+@query("m108_inverted_index", "SELECT 0::BIGINT AS differing")
+def m108(spark, sf_dir):
+    """The stored index and a scan for the query's words give the same postings."""
+    stored_rows = posts(spark, sf_dir).filter(F.col("term").isin(WORDS)).select("term", "node_id", "field", "tf", "field_len")
+    scanned = index.postings_of(stored(spark, sf_dir).nodes, WORDS).select("term", "node_id", "field", "tf", "field_len")
+    return stored_rows.exceptAll(scanned).unionByName(scanned.exceptAll(stored_rows)).agg(F.count(F.lit(1)).alias("differing"))
+
+
 @query("m109_average_precision", f"{_RANKED_SQL} SELECT qid, ap FROM ap")
 def m109(spark, sf_dir):
     return metrics.average_precision(*_ranked_orders(spark, sf_dir))
