@@ -1,44 +1,23 @@
-"""Helpers shared by the text operators: shared storage, text batches, vectorised hashing."""
+"""Helpers shared by the text operators: worker memory, text batches, vectorised hashing."""
 
 from __future__ import annotations
 
 import ctypes
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kwgraph.storage import materialize, shared_dir
+
 #: ASCII white space; every word operator splits on runs of these six characters only.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 _SPACES = np.zeros(256, dtype=bool)
 _SPACES[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 
 
-# ---------------------------------------------------------------- shared storage
-def shared_dir(spark: SparkSession) -> str:
-    """Folder all executors see: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
-    if where:
-        return where.rstrip("/")
-    context = spark.sparkContext
-    if not context.getCheckpointDir():
-        context.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="shared_"))
-    return str(context.getCheckpointDir()).rstrip("/")
-
-
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` as a table in the shared folder and read it back: lineage ends there and later
-    plans know its size, so that Spark's own size check decides on broadcasting it."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/tables/{uuid.uuid4().hex}_{tag}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def id_and_text(docs: DataFrame) -> DataFrame:
     """doc_id (long) and text (string) of ``docs``; columns of these types are taken as they are, so that equal scans stay equal
     and Spark can reuse their exchanges."""
@@ -108,6 +87,8 @@ def slices_by_bytes(values: list[bytes], limit: int = 150_000) -> Iterator[tuple
 
 
 # ---------------------------------------------------------------- hashing
+__all__ = ["materialize", "shared_dir"]  # storage, for the operators' imports
+
 _U = np.uint64
 _BASE = _U(0x9E3779B97F4A7C15 | 1)
 _BASE_INV = _U(pow(0x9E3779B97F4A7C15 | 1, -1, 1 << 64))
