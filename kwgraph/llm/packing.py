@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import byte_values, tidy
+from kwgraph.llm.common import byte_values, slices_by_bytes, tidy
 from kwgraph.llm.vocab import word_encoder
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, cost double"
@@ -87,21 +87,22 @@ def _packer(tokenizer: str, room: int, end_id: int, block_docs: int):
             return pa.RecordBatch.from_arrays(arrays, [x.split()[0] for x in SCHEMA.split(", ")])
 
         for batch in batches:
-            docs = batch.column("doc_id").to_pylist()
-            for doc, text in zip(docs, byte_values(batch.column("text")), strict=True):
-                ids = encode(text) + end
-                total = len(ids) // 4
-                whole = total // room
-                for i in range(whole):
-                    part = ids[4 * room * i : 4 * room * (i + 1)]
-                    rows.append((doc, room * i, room, zlib.crc32(part), total, base + serial, 0, piece_cost(room)))
-                    serial += 1
-                if total % room:
-                    rest.append((doc, whole * room, ids[4 * room * whole :], total))
-                if len(rest) >= block_docs:
-                    close_block()
-                if len(rows) >= 20_000:
-                    yield flush()
+            docs, texts = batch.column("doc_id").to_pylist(), byte_values(batch.column("text"))
+            for lo, hi in slices_by_bytes(texts, 1_000_000):
+                for doc, ids in zip(docs[lo:hi], encode(texts[lo:hi]), strict=True):
+                    ids += end
+                    total = len(ids) // 4
+                    whole = total // room
+                    for i in range(whole):
+                        part = ids[4 * room * i : 4 * room * (i + 1)]
+                        rows.append((doc, room * i, room, zlib.crc32(part), total, base + serial, 0, piece_cost(room)))
+                        serial += 1
+                    if total % room:
+                        rest.append((doc, whole * room, ids[4 * room * whole :], total))
+                    if len(rest) >= block_docs:
+                        close_block()
+                    if len(rows) >= 20_000:
+                        yield flush()
         close_block()
         if rows:
             yield flush()
