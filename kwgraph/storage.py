@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -19,10 +21,33 @@ def shared_dir(spark: SparkSession) -> str:
     return str(context.getCheckpointDir()).rstrip("/")
 
 
+_TRACKED: list[list[str]] = []
+
+
+@contextmanager
+def tracking() -> Iterator[list[str]]:
+    """Collects the paths of tables written within."""
+    _TRACKED.append([])
+    try:
+        yield _TRACKED[-1]
+    finally:
+        _TRACKED.pop()
+
+
+def remove(spark: SparkSession, paths: list[str]) -> None:
+    """Deletes tables whose readers are done."""
+    for path in paths:
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+    paths.clear()
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Writes ``df`` and reads it back: later plans start at a table of known size, so Spark broadcasts it only
     if it is under the threshold, and a lost executor costs no more than re-reading."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/tables/{uuid.uuid4().hex}_{tag}"
     df.write.parquet(path)
+    for made in _TRACKED:
+        made.append(path)
     return spark.read.schema(df.schema).parquet(path)
