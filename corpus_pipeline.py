@@ -1,38 +1,63 @@
 """The corpus pipeline: documents to packed training sequences.
 
 STAGES are (name, function) pairs; each function takes (spark, docs, sf_dir) and returns a DataFrame, which run() writes as
-Parquet in the shared folder and reads again as the next stage's docs. All but the last return the columns of documents.
+Parquet in the shared folder and reads again as the next stage's docs. A stage's result must be written before the next stage begins: that one
+removes its working tables. All but the last return the columns of documents.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 
 from kwgraph.llm import exact_dedup, langid, near_dedup, packing, substring_dedup
-from kwgraph.llm.common import materialize
 from kwgraph.llm.queries import tokenizer_path
+from kwgraph.storage import materialize, remove, tracking
+
+
+_FINISHED: list[str] = []
+
+
+def stage(work: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """``work`` as a stage. Its input has been written, so working tables of the stage before go first; its own are remembered."""
+
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        remove(spark, _FINISHED)
+        with tracking() as made:
+            out = work(spark, docs, sf_dir)
+        _FINISHED.extend(made)
+        return out
+
+    run_stage.__name__, run_stage.__doc__ = work.__name__, work.__doc__
+    return run_stage
 
 
+@stage
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without any letter (language ``und``) go; every document in a known language stays."""
     return langid.keep_identified(docs)
 
 
+@stage
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of texts equal up to white space the smallest id stays."""
     return exact_dedup.drop_exact(docs)
 
 
+@stage
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates (five-word shingles, similarity 0.8) the smallest id stays."""
     return near_dedup.drop_near(docs)
 
 
+@stage
 def substrings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Passages of 40 words or more that also start in a document with a smaller id are cut out."""
-    return substring_dedup.drop_repeated_windows(docs, k=40, m=10)
+    return substring_dedup.drop_repeated_windows(docs, k=40, m=3)
 
 
+@stage
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sequences of at most 2,048 tokens; one row per piece."""
     return packing.pack_documents(docs, tokenizer_path("word_bpe_49k.json"))
