@@ -378,14 +378,15 @@ def test_empty_tables_of_others(spark, empty):
     assert url_filter.filter_urls(spark, spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
-def test_pipeline_stages(spark, sf):
+def test_pipeline_stages(spark, sf, tmp_path):
     pipeline = pytest.importorskip("corpus_pipeline")
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     start = {r["doc_id"]: r["text"] for r in docs.collect()}
     for name, stage in pipeline.STAGES[:-1]:
         out = stage(spark, docs, sf)
         assert out.columns == docs.columns, name
-        docs = out.cache()
+        out.write.parquet(str(tmp_path / name))
+        docs = spark.read.parquet(str(tmp_path / name))
     kept = {r["doc_id"]: r["text"] for r in docs.collect()}
     assert set(kept) <= set(start) and len(kept) > 0.8 * len(start)
     pieces = pipeline.STAGES[-1][1](spark, docs, sf).collect()
