@@ -154,8 +154,8 @@ def _scored(spark, sf_dir) -> DataFrame:
     found = assemble.weigh(A.by_all_paths(lanes(spark, sf_dir), kw, 2, H * UNIT), g.edges, kw)
     stripped = post.first_of_each(post.with_canon(assemble.strip_keywords(found)))
     words = ["customer#000000007", "automobile"]
-    values = score.answer_lm(stripped, posts(spark, sf_dir), index.field_lengths(g.nodes), words)
-    return materialize(stripped.join(values, "canon", "left").withColumn("lm_value", F.coalesce("lm_value", F.lit(-60.0))), "scored")
+    values = score.answer_lm(stripped, posts(spark, sf_dir), index.node_lengths(g.nodes), index.field_lengths(g.nodes), words)
+    return materialize(stripped.join(values, "canon"), "scored")
 
 
 @query("m102_answer_lm")

@@ -9,20 +9,26 @@ from pyspark.sql import functions as F
 from kwgraph.text import lm
 
 
-def answer_lm(stripped: DataFrame, posts: DataFrame, totals: DataFrame, words: list[str], field: str = "content", mu: float = 10.0) -> DataFrame:
-    """canon, lm_value: the texts of an answer's nodes scored as one text, by summing their counts and lengths.
+def answer_lm(stripped: DataFrame, posts: DataFrame, lengths: DataFrame, totals: DataFrame, words: list[str], alpha: float = 0.6, mu: float = 10.0) -> DataFrame:
+    """canon, lm_value: the texts of all nodes of an answer, concatenated field by field and scored as one text.
 
-    ``posts`` has the query's words only; lengths of nodes without any of the words are taken from ``posts`` too, as 0, so pass
-    field lengths through ``posts`` rows where exact pooling is wanted."""
+    ``lengths``: node_id, field, field_len of every node, with or without words of the query. The value is alpha of the title's model
+    and the rest of the content's; each node counts once in an answer."""
+    used = ("title", "content")
     each = stripped.select("canon", F.explode("nodes").alias("node_id")).distinct()
-    own = posts.filter((F.col("field") == field) & F.col("term").isin(words))
-    pooled = each.join(own, "node_id").groupBy("canon").agg(F.sum("field_len").alias("len"), *[F.sum(F.when(F.col("term") == w, F.col("tf")).otherwise(0)).alias(f"tf_{i}") for i, w in enumerate(words)])
-    p = {r["term"]: r["p"] for r in lm.shares(posts, totals).filter(F.col("field") == field).collect()}
-    total = totals.filter(F.col("field") == field).first()
-    floor = 0.5 / max(1, total["total"] if total else 1)
+    own = posts.filter(F.col("field").isin(*used) & F.col("term").isin(words))
+    sizes = each.join(lengths.filter(F.col("field").isin(*used)), "node_id", "left").groupBy("canon").agg(*[F.coalesce(F.sum(F.when(F.col("field") == f, F.col("field_len"))), F.lit(0)).alias(f"len_{f}") for f in used])
+    cells = [(f, i, w) for f in used for i, w in enumerate(words)]
+    counts = each.join(own, "node_id").groupBy("canon").agg(*[F.sum(F.when((F.col("field") == f) & (F.col("term") == w), F.col("tf")).otherwise(0)).alias(f"tf_{f}_{i}") for f, i, w in cells])
+    pooled = sizes.join(counts, "canon", "left").fillna(0, [f"tf_{f}_{i}" for f, i, _ in cells])
+    p = {(r["term"], r["field"]): r["p"] for r in lm.shares(own, totals).collect()}  # a row per word and field
+    total = {r["field"]: r["total"] for r in totals.collect()}
     value = F.lit(0.0)
-    for i, w in enumerate(words):
-        value = value + F.round(lm.smoothed(F.col(f"tf_{i}"), F.col("len"), F.lit(float(p.get(w, floor))), mu=mu), 6)
+    for f, share in (("title", alpha), ("content", 1 - alpha)):
+        floor, one = 0.5 / max(1, total.get(f) or 1), F.lit(0.0)
+        for i, w in enumerate(words):
+            one = one + F.round(lm.smoothed(F.col(f"tf_{f}_{i}"), F.col(f"len_{f}"), F.lit(float(p.get((w, f), floor))), mu=mu), 6)
+        value = value + share * one
     return pooled.select("canon", F.round(value, 6).alias("lm_value"))
 
 

@@ -47,6 +47,11 @@ def stats(posts: DataFrame) -> DataFrame:
     return posts.groupBy("term", "field").agg(F.sum("tf").alias("cf"), F.count(F.lit(1)).alias("df"))
 
 
+def node_lengths(nodes: DataFrame) -> DataFrame:
+    """node_id, field, field_len of every node, empty fields too."""
+    return fields(nodes).select("node_id", "field", F.size(terms(F.col("text"))).cast("long").alias("field_len"))
+
+
 def field_lengths(nodes: DataFrame) -> DataFrame:
     """Per field: total tokens and nodes with any."""
     sized = fields(nodes).select("field", F.size(terms(F.col("text"))).cast("long").alias("n"))
