@@ -373,3 +373,15 @@ def m135(spark, sf_dir):
 def m136(spark, sf_dir):
     asked = table(spark, sf_dir, "customer").filter("c_custkey < 3").select(F.col("c_custkey").alias("o_custkey")).crossJoin(table(spark, sf_dir, "part").filter("p_partkey < 50").select(F.col("p_partkey").alias("l_partkey")))
     return paradigms.absent(_template(spark, sf_dir), asked)
+
+
+_ASKED = "SELECT o_custkey, l_partkey FROM (SELECT o_custkey, min(l_suppkey) AS s FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_custkey) JOIN (SELECT DISTINCT l_suppkey, l_partkey FROM lineitem) ON l_suppkey = s"
+
+
+@query("m136_proved_absent_all", f"SELECT o_custkey, l_partkey FROM ({_ASKED}) EXCEPT SELECT o_custkey, l_partkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
+def m136_all(spark, sf_dir):
+    """Asked of every customer with orders: all parts that the first of their suppliers has delivered to anyone."""
+    li = table(spark, sf_dir, "lineitem")
+    first = table(spark, sf_dir, "orders").join(li, F.expr("l_orderkey = o_orderkey")).groupBy("o_custkey").agg(F.min("l_suppkey").alias("l_suppkey"))
+    asked = first.join(li.select("l_suppkey", "l_partkey").distinct(), "l_suppkey").select("o_custkey", "l_partkey")
+    return paradigms.absent(_template(spark, sf_dir), asked)
