@@ -37,6 +37,13 @@ def m03(spark, sf_dir):
     return node_content(stored(spark, sf_dir).nodes.filter("type = 'customer'"))
 
 
+@query("m03_node_content_all", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || ' ' || p.value), ' ') AS content FROM nodes")
+def m03_all(spark, sf_dir):
+    from kwgraph.text.index import node_content
+
+    return node_content(stored(spark, sf_dir).nodes)
+
+
 #: Expected roles of the declared commerce catalog (component, owner, role).
 _ROLES_SQL = """SELECT * FROM (VALUES ('nation', '', 'object'), ('customer', '', 'object'), ('orders', '', 'object'), ('lineitem', '', 'connector'), ('part', '', 'object'), ('supplier', '', 'object'),
  ('region', '', 'object'), ('key', 'region', 'property'), ('name', 'region', 'property'), ('key', 'nation', 'property'), ('name', 'nation', 'property'), ('key', 'customer', 'property'), ('name', 'customer', 'property'),
@@ -124,12 +131,23 @@ def m54(spark, sf_dir):
     return stored(spark, sf_dir).nodes.filter("type <> 'lineitem'").select("node_id", F.concat_ws(";", F.transform("props", lambda p: F.concat_ws("=", p["path"], p["value"]))).alias("props"))
 
 
+@query("m54_fat_nodes_all", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || '=' || p.value), ';') AS props FROM nodes")
+def m54_all(spark, sf_dir):
+    return stored(spark, sf_dir).nodes.select("node_id", F.concat_ws(";", F.transform("props", lambda p: F.concat_ws("=", p["path"], p["value"]))).alias("props"))
+
+
 @query("m55_fragments")
 def m55(spark, sf_dir):
     n = stored(spark, sf_dir).nodes.filter("type = 'nation'")
     return n.select("node_id", F.to_xml(F.struct("type", "title", F.col("props").alias("property"))).alias("fragment"))
 
 
+@query("m55_fragments_all")
+def m55_all(spark, sf_dir):
+    n = stored(spark, sf_dir).nodes
+    return n.select("node_id", F.to_xml(F.struct("type", "title", F.col("props").alias("property"))).alias("fragment"))
+
+
 @query("m56_dangling_links", r"SELECT page_id, CAST(count(*) AS BIGINT) AS n_dangling FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) WHERE href NOT IN (SELECT url FROM pages) GROUP BY page_id")
 def m56(spark, sf_dir):
     return page_links(table(spark, sf_dir, "pages")).filter("not resolved").groupBy("page_id").agg(F.count(F.lit(1)).alias("n_dangling"))
@@ -313,6 +331,11 @@ def m85(spark, sf_dir):
     return stored(spark, sf_dir).skeleton().filter(F.shiftright("src", 54) == 3).select("src", "dst", "solid")
 
 
+@query("m85_skeleton_all", f"WITH {sql.edges()} SELECT src, dst, solid FROM edges")
+def m85_all(spark, sf_dir):
+    return stored(spark, sf_dir).skeleton().select("src", "dst", "solid")
+
+
 @query("m86_fat_vs_thin", f"WITH {sql.LINES}, {sql.NODES} SELECT CAST(count(*) AS BIGINT) AS fat_nodes, CAST(count(*) + sum(len(props)) AS BIGINT) AS thin_nodes FROM nodes")
 def m86(spark, sf_dir):
     return stored(spark, sf_dir).nodes.agg(F.count(F.lit(1)).alias("fat_nodes"), (F.count(F.lit(1)) + F.sum(F.size("props"))).cast("long").alias("thin_nodes"))

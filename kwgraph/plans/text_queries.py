@@ -47,6 +47,11 @@ def m91(spark, sf_dir):
     return posts(spark, sf_dir).filter(F.col("term").isin(WORDS) | (F.col("field") == "title"))
 
 
+@query("m91_postings_all", f"{_TEXT} SELECT term, node_id, field, tf, CAST(field_len AS BIGINT) AS field_len FROM posts")
+def m91_all(spark, sf_dir):
+    return posts(spark, sf_dir)
+
+
 @query("m92_statistics", f"{_TEXT} SELECT term, field, CAST(sum(tf) AS BIGINT) AS cf, count(*) AS df FROM posts GROUP BY term, field")
 def m92(spark, sf_dir):
     return index.stats(posts(spark, sf_dir))

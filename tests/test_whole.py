@@ -5,8 +5,12 @@ import os
 import pytest
 
 import verify
+from kwgraph.graph import stored
+from kwgraph.ids import type_of
 from kwgraph.plans import QUERIES, SQL
 
+TYPES = {"region", "nation", "customer", "supplier", "part", "orders", "lineitem"}
+
 
 @pytest.fixture(scope="module")
 def duck(sf):
@@ -35,3 +39,25 @@ def test_absent_pairs_of_every_customer(spark, sf, duck):
 
 def test_lateral_of_every_order(spark, sf, duck):
     assert equal_rows(spark, sf, duck, "x_lateral_all").count() == duck.execute("SELECT count(*) FROM orders").fetchone()[0]
+
+
+@pytest.mark.parametrize("name", ["m91_postings_all", "m54_fat_nodes_all", "m03_node_content_all", "m85_skeleton_all"])
+def test_nodes_of_every_type(spark, sf, duck, name):
+    df = equal_rows(spark, sf, duck, name)
+    ids = df.select(type_of(df["src" if "src" in df.columns else "node_id"]).alias("type")).distinct()
+    assert {r["type"] for r in ids.collect()} >= (TYPES - {"region"} if "src" in df.columns else TYPES)
+
+
+def test_postings_of_every_field(spark, sf):
+    assert {r["field"] for r in QUERIES["m91_postings_all"](spark, sf).select("field").distinct().collect()} == {"title", "content", "structure"}
+
+
+def test_fragments_of_every_node(spark, sf):
+    from xml.etree import ElementTree
+
+    nodes = {r["node_id"]: r for r in stored(spark, sf).nodes.collect()}
+    rows = QUERIES["m55_fragments_all"](spark, sf).collect()
+    assert {r["node_id"] for r in rows} == set(nodes) and len(rows) == len(nodes)
+    for r in rows:
+        n, e = nodes[r["node_id"]], ElementTree.fromstring(r["fragment"])
+        assert e.findtext("type") == n["type"] and [(p.findtext("path"), p.findtext("value")) for p in e.findall("property")] == [tuple(p) for p in n["props"]]
