@@ -10,6 +10,7 @@ their (zero) features. Repeated rows are judged alike, one output row each. Extr
 
 from __future__ import annotations
 
+import json
 import math
 from dataclasses import dataclass, field
 from functools import reduce
@@ -59,10 +60,11 @@ def with_features(parts: DataFrame, suffix_rates: dict[str, float]) -> DataFrame
     url = F.coalesce(F.col("url"), F.lit(""))
     query = F.regexp_extract(url, r"\?([^#]*)", 1)
     labels = F.split("host", r"\.")
-    suffix = F.element_at(labels, -1)
-    rate = F.lit(suffix_rates.get("", 0.5))
-    for key, value in suffix_rates.items():
-        rate = F.when(suffix == key, F.lit(value)).otherwise(rate) if key else rate
+    # At most as many suffixes as labelled rows: a small table, sent to all.
+    entries = F.from_json(F.lit(json.dumps({k: v for k, v in suffix_rates.items() if k})), "map<string,double>")
+    rates = parts.sparkSession.range(1).select(F.explode(entries).alias("_suffix", "_rate"))
+    parts = parts.withColumn("_suffix", F.element_at(labels, -1)).join(F.broadcast(rates), "_suffix", "left")
+    rate = F.coalesce("_rate", F.lit(suffix_rates.get("", 0.5)))
     length = lambda c: F.length(c).cast("double")
     return parts.withColumns({
         "url_len": length(url),
@@ -76,7 +78,7 @@ def with_features(parts: DataFrame, suffix_rates: dict[str, float]) -> DataFrame
         "labels": F.size(labels).cast("double"),
         "longest_label": F.aggregate(labels, F.lit(0), lambda a, x: F.greatest(a, F.length(x))).cast("double"),
         "suffix_rate": rate,
-    })
+    }).drop("_suffix", "_rate")
 
 
 @dataclass
@@ -106,20 +108,24 @@ def seed_labels(pages: DataFrame, words=SEED_WORDS) -> DataFrame:
 
 def fit(labelled: DataFrame, max_rows: int = 20_000, rounds: int = 8, depth: int = 2, bins: int = 16, rate: float = 0.5, smooth: float = 20.0) -> Trees:
     """Trees from ``labelled(url, label)``. Documented bound: at most ``max_rows`` labelled rows, half from
-    each class, chosen by URL hash. The driver sees histograms of features x bins x nodes only."""
+    each class, chosen by URL hash. A sampled row stands for (labelled rows of its class / sampled rows of its class), so prior,
+    suffix rates and leaves are those of all labelled rows. The driver sees histograms of features x bins x nodes only."""
     known = labelled.filter("label is not null and url is not null")
     half = [known.filter(f"label = {k}").orderBy(F.xxhash64("url"), "url").limit(max_rows // 2) for k in (0, 1)]
     sample = materialize(with_parts(half[0].unionByName(half[1])).coalesce(4), "labelled")
     model = Trees()
-    suffixes = sample.groupBy(F.element_at(F.split("host", r"\."), -1).alias("s")).agg(F.count("*").alias("n"), F.sum("label").alias("p"))
-    top = suffixes.orderBy(F.desc("n"), "s").limit(200).collect()
-    n, p = (sum(r[k] for r in top) for k in ("n", "p"))
+    everything = {r["label"]: r["count"] for r in known.groupBy("label").count().collect()}
+    taken = {r["label"]: r["count"] for r in sample.groupBy("label").count().collect()}
+    stands_for = [everything.get(k, 0) / taken[k] if taken.get(k) else 0.0 for k in (0, 1)]
+    suffixes = sample.groupBy(F.element_at(F.split("host", r"\."), -1).alias("s")).agg(F.count_if(F.col("label") == 0).alias("n0"), F.count_if(F.col("label") == 1).alias("n1")).collect()
+    n, p = everything.get(0, 0) + everything.get(1, 0), everything.get(1, 0)
     if not n or p in (0, n):
         model.base = -2.0 if not p else 2.0
         model.suffix_rates = {"": 0.5}
         return model
     prior = p / n
-    model.suffix_rates = {"": prior} | {r["s"]: round((r["p"] + smooth * prior) / (r["n"] + smooth), 6) for r in top if r["s"]}
+    each = sorted((r["s"], r["n0"] * stands_for[0], r["n1"] * stands_for[1]) for r in suffixes if r["s"])
+    model.suffix_rates = {"": prior} | {s: round((n1 + smooth * prior) / (n0 + n1 + smooth), 6) for s, n0, n1 in each}
     model.base = math.log(prior / (1 - prior))
     data = materialize(with_features(sample, model.suffix_rates).select("label", *FEATURES), "features")
     quantiles = data.select(*[F.percentile_approx(f, [i / bins for i in range(1, bins)], 1000).alias(f) for f in FEATURES]).first()
@@ -130,7 +136,8 @@ def fit(labelled: DataFrame, max_rows: int = 20_000, rounds: int = 8, depth: int
     ])
     for _ in range(rounds):
         prob = 1 / (1 + F.exp(-model.margin()))
-        grads = data.select("*", (F.col("label") - prob).alias("g"), (prob * (1 - prob)).alias("h"))
+        weight = F.when(F.col("label") == 1, F.lit(stands_for[1])).otherwise(F.lit(stands_for[0]))
+        grads = data.select("*", (weight * (F.col("label") - prob)).alias("g"), (weight * prob * (1 - prob)).alias("h"))
         model.trees.append(_tree(grads, binned, cuts, depth, rate))
     return model
 
