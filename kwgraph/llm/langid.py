@@ -126,11 +126,15 @@ class Parser:
             state[:, :m] = nxt
         return count.T + 1  # the last phrase
 
+    @staticmethod
+    def has_letters(text: str | None) -> bool:
+        return bool(text) and any(map(str.isalpha, text))
+
     def judge(self, texts: list[str | None]) -> list[tuple[str, float, float | None]]:
         out: list = [("und", 0.0, None)] * len(texts)
         jobs, owner, sizes = [], [], {}
         for i, text in enumerate(texts):
-            if not self.langs or not text or not any(map(str.isalpha, text)):
+            if not self.langs or not self.has_letters(text):
                 continue
             codes = self.code[letters_only(text)]
             sizes[i] = len(codes)
@@ -206,13 +210,17 @@ def identify(docs: DataFrame, samples: dict[str, str]) -> DataFrame:
 
 
 def keep_identified(docs: DataFrame) -> DataFrame:
-    """Pipeline stage: documents in no known language (``und``) go; all others stay with their columns."""
+    """Pipeline stage: documents in no known language (``und``) go; all others stay with their columns. Where no labelled text
+    can be learnt from, only documents without letters go."""
     samples = sample_texts(docs, learns())
     names = docs.columns
     judge = _judger(samples)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            if not samples:
+                yield batch.filter(pa.array([Parser.has_letters(t) for t in batch.column("text").to_pylist()], pa.bool_())).select(names)
+                continue
             found = next(judge(iter([batch])))
             keep = pa.compute.not_equal(found.column("lang_pred"), "und")
             yield batch.filter(keep).select(names)
