@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from kwgraph.storage import materialize
 from kwgraph.text import lm
 
 
@@ -46,25 +46,20 @@ def top(answers: DataFrame, by: str, n: int) -> DataFrame:
     return answers.orderBy(by, "canon").limit(n)
 
 
-def diversify(ranked: DataFrame, penalty: float = 0.3, n: int = 10, pool: int = 1000) -> DataFrame:
+def diversify(ranked: DataFrame, penalty: float = 0.3, n: int = 10) -> DataFrame:
     """qid, canon, pick: greedy picks, each answer penalised by its largest Jaccard similarity (of node sets) to those picked.
 
-    Only the ``pool`` best of a query take part, which bounds a group."""
-    best = ranked.withColumn("_nth", F.row_number().over(Window.partitionBy("qid").orderBy("score", "canon"))).filter(F.col("_nth") <= pool)
-
-    def pick(table: pa.Table) -> pa.Table:
-        rows = sorted(table.to_pylist(), key=lambda r: (r["score"], r["canon"]))
-        chosen: list[dict] = []
-        while rows and len(chosen) < n:
-            def cost(r):
-                near = max((len(r["set"] & c["set"]) / len(r["set"] | c["set"]) for c in chosen), default=0.0)
-                return (round(r["score"] + penalty * near, 9), r["canon"])
-
-            for r in rows:
-                r.setdefault("set", frozenset(r["nodes"]))
-            best_row = min(rows, key=cost)
-            rows.remove(best_row)
-            chosen.append(best_row)
-        return pa.table({"qid": pa.array([c["qid"] for c in chosen], pa.string()), "canon": pa.array([c["canon"] for c in chosen], pa.string()), "pick": pa.array(range(1, len(chosen) + 1), pa.int64())})
-
-    return best.select("qid", "canon", "nodes", "score").groupBy("qid").applyInArrow(pick, "qid string, canon string, pick long")
+    All answers of a query take part in every round (one aggregation, which keeps a row per query); a canon occurs once in a query."""
+    left = materialize(ranked.select("qid", "canon", F.array_distinct("nodes").alias("nodes"), "score", F.lit(0.0).alias("near")), "left")
+    out = None
+    for i in range(1, n + 1):
+        cost = F.struct(F.round(F.col("score") + penalty * F.col("near"), 9), F.col("canon"))
+        best = left.groupBy("qid").agg(F.min_by(F.struct("canon", "nodes"), cost).alias("b"))
+        best = materialize(best.select("qid", F.col("b.canon").alias("picked"), F.col("b.nodes").alias("with")), "pick")
+        if out is not None and best.isEmpty():
+            break
+        one = best.select("qid", F.col("picked").alias("canon"), F.lit(i).cast("long").alias("pick"))
+        out = one if out is None else out.unionByName(one)
+        shared, either = F.size(F.array_intersect("nodes", "with")), F.size(F.array_union("nodes", "with"))
+        left = left.join(best, "qid").filter("canon <> picked").select("qid", "canon", "nodes", "score", F.greatest("near", shared / either).alias("near"))
+    return out
