@@ -55,10 +55,10 @@ def build_plain(docs: DataFrame, attributes_as_nodes: bool = False) -> tuple[Dat
     return nodes, edges
 
 
-def build_graph(docs: DataFrame, catalog: TypeCatalog, per_document: bool = True, depth: int = 8) -> tuple[DataFrame, DataFrame, DataFrame]:
+def build_graph(docs: DataFrame, catalog: TypeCatalog, per_document: bool = True) -> tuple[DataFrame, DataFrame, DataFrame]:
     """nodes(key, type, kind, id, props), solid edges(src, dst, link, src_kind, dst_kind) and dangling(owner, role, ref).
 
-    ``per_document``: identifiers are unique in a document, else in the whole collection. Property elements up to ``depth`` levels deep are
+    ``per_document``: identifiers are unique in a document, else in the whole collection. Property elements, however deep, are
     folded into their owner under dotted paths. A connector inside a connector is chained to it."""
     roles = classify(catalog)
     role_of = {c: r for c, owner, r in roles if not owner}
@@ -71,7 +71,7 @@ def build_graph(docs: DataFrame, catalog: TypeCatalog, per_document: bool = True
     # Nearest ancestor that is a node: property elements pass their parent on, level by level.
     node = e.filter("kind <> 'property'").select(F.col("key").alias("parent"), F.col("key").alias("owner"), F.lit("").alias("prefix"), F.col("kind").alias("owner_kind"))
     owner, level = node, node
-    for _ in range(depth):
+    while True:  # ends at the deepest element
         level = e.filter("kind = 'property'").join(level, "parent").select(F.col("key").alias("parent"), "owner", F.concat("prefix", "tag", F.lit(".")).alias("prefix"), "owner_kind")
         level = materialize(level, "owners")
         if level.isEmpty():

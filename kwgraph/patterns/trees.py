@@ -8,10 +8,11 @@ from pyspark.sql import functions as F
 from kwgraph.ids import type_of
 
 
-def of(stripped: DataFrame, depth: int = 6) -> DataFrame:
+def of(stripped: DataFrame) -> DataFrame:
     """Adds ``pattern``: type(child, child, ...) from the root, children sorted, so that isomorphic trees share a string.
 
-    Strings are built from the leaves up inside each row: ``depth`` passes over the answer's few nodes, no shuffle."""
+    Strings are built from the leaves up inside each row: a pass over the answer's few nodes for each of its edges, which no height
+    exceeds; no shuffle."""
     def grown(names: Column) -> Column:
         """names: map node -> string of its subtree as known so far."""
         def one(n: Column) -> Column:
@@ -20,9 +21,8 @@ def of(stripped: DataFrame, depth: int = 6) -> DataFrame:
 
         return F.map_from_arrays("nodes", F.transform("nodes", one))
 
-    out = stripped.withColumn("_names", F.map_from_arrays("nodes", F.transform("nodes", lambda n: type_of(n))))
-    for _ in range(depth):
-        out = out.withColumn("_names", grown(F.col("_names")))
+    leaves = F.map_from_arrays("nodes", F.transform("nodes", lambda n: type_of(n)))
+    out = stripped.withColumn("_names", F.aggregate("edges", leaves, lambda names, _: grown(names)))
     return out.withColumn("pattern", F.col("_names")[F.col("root")]).drop("_names")
 
 

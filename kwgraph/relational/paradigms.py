@@ -7,6 +7,8 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kwgraph.storage import materialize
+
 
 def universal(tables: dict[str, DataFrame], joins: list[tuple[str, str, str]], attributes: list[str]) -> DataFrame:
     """The attributes asked for, from one join over the tables that hold them and those between (``joins``: left table, right table, condition)."""
@@ -48,20 +50,17 @@ def absent(template: DataFrame, asked: DataFrame) -> DataFrame:
     return asked.join(template.select(*asked.columns).distinct(), asked.columns, "left_anti")
 
 
-def lowest_common_ancestors(nesting: DataFrame, hits: DataFrame, k: int, depth: int = 8) -> DataFrame:
+def lowest_common_ancestors(nesting: DataFrame, hits: DataFrame, k: int) -> DataFrame:
     """node of each lowest nesting ancestor that covers all ``k`` words: ``nesting(child, parent)``, ``hits(k, node)``."""
-    reach, level = hits.select("k", "node"), hits.select("k", "node")
-    for _ in range(depth):
-        level = level.join(nesting, level["node"] == nesting["child"]).select("k", F.col("parent").alias("node"))
+    level = materialize(hits.select("k", "node").distinct(), "level")
+    reach = level
+    while True:  # ends at the topmost ancestor; nodes reached before aren't climbed again
+        up = level.join(nesting, level["node"] == nesting["child"]).select("k", F.col("parent").alias("node")).distinct()
+        level = materialize(up.join(reach, ["k", "node"], "left_anti"), "level")
         if level.isEmpty():
             break
         reach = reach.unionByName(level)
-    cover = reach.distinct().groupBy("node").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") == k).select("node")
-    lower = cover.join(nesting, cover["node"] == nesting["child"]).select(F.col("parent").alias("node"))
-    above = lower
-    for _ in range(depth):
-        up = above.join(nesting, above["node"] == nesting["child"]).select(F.col("parent").alias("node"))
-        if up.isEmpty():
-            break
-        lower, above = lower.unionByName(up), up
-    return cover.join(lower, "node", "left_anti")
+    cover = reach.groupBy("node").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") == k).select("node")
+    # All ancestors of a covering node cover too, so whatever is not lowest is the parent of a covering node.
+    above = cover.join(nesting, cover["node"] == nesting["child"]).select(F.col("parent").alias("node"))
+    return cover.join(above, "node", "left_anti")
