@@ -11,12 +11,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir where it is set; a temporary folder otherwise (tests on one machine)."""
+    """spark.checkpoint.dir where it is set. Without it, a temporary folder if driver and executors are one machine (local masters, as in
+    tests); elsewhere an error, since executors could not see that folder."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if where:
         return where.rstrip("/")
     context = spark.sparkContext
     if not context.getCheckpointDir():
+        if not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         context.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="shared_"))
     return str(context.getCheckpointDir()).rstrip("/")
 
@@ -42,12 +45,22 @@ def remove(spark: SparkSession, paths: list[str]) -> None:
     paths.clear()
 
 
+def working_path(spark: SparkSession, kind: str, tag: str) -> str:
+    """A new path in the shared folder. What is written there goes when the application ends, or before with remove()."""
+    path = f"{shared_dir(spark)}/{kind}/{uuid.uuid4().hex}_{tag}"
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = target.getFileSystem(spark._jsc.hadoopConfiguration())
+    files.mkdirs(target.getParent())
+    files.deleteOnExit(target)
+    for made in _TRACKED:
+        made.append(path)
+    return path
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Writes ``df`` and reads it back: later plans start at a table of known size, so Spark broadcasts it only
     if it is under the threshold, and a lost executor costs no more than re-reading."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/tables/{uuid.uuid4().hex}_{tag}"
+    path = working_path(spark, "tables", tag)
     df.write.parquet(path)
-    for made in _TRACKED:
-        made.append(path)
     return spark.read.schema(df.schema).parquet(path)
