@@ -1,8 +1,8 @@
 """Compressed blocks of rows for a shuffle of many short strings.
 
 Rows are dealt to ``part`` numbers; a task sends one Zstandard block per part and flush instead of single rows, which
-takes less than half the shuffle space. There are several parts to a shuffle partition (``parts`` follows the session's partition
-count), so a reader holds one part at a time, not a whole partition.
+takes less than half the shuffle space. There are several parts to a shuffle partition, so a reader holds one part at a time, not a
+whole partition; their number grows with the input, so that a part stays as small on a large table as on a small one.
 """
 
 from __future__ import annotations
@@ -14,11 +14,21 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 
+from kwgraph.llm.common import input_bytes
+
 BLOCK = "part int, block binary"
 
 
-def parts_of(spark: SparkSession, per_partition: int = 16) -> int:
-    return per_partition * int(spark.conf.get("spark.sql.shuffle.partitions"))
+PER_PARTITION = 16
+
+
+def parts_of(docs: DataFrame, part_bytes: int = 8 << 20) -> int:
+    """Parts for the rows of ``docs``: one for every ``part_bytes`` it reads, PER_PARTITION at least for each shuffle partition."""
+    return max(PER_PARTITION * _partitions(docs.sparkSession), -(-(input_bytes(docs) or 0) // part_bytes))
+
+
+def _partitions(spark: SparkSession) -> int:
+    return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
 def blocks(rows: list[tuple], part: list[int], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
@@ -46,9 +56,11 @@ def _batch(names: list[int], out: list[bytes]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(names, pa.int32()), pa.array(out, pa.binary())], ["part", "block"])
 
 
-def deal(sent: DataFrame) -> DataFrame:
+def deal(sent: DataFrame, parts: int) -> DataFrame:
     """Blocks of a part together, parts in order."""
-    return sent.repartition("part").sortWithinPartitions("part")
+    wanted = -(-parts // PER_PARTITION)
+    dealt = sent.repartition("part") if wanted <= _partitions(sent.sparkSession) else sent.repartition(wanted, "part")
+    return dealt.sortWithinPartitions("part")
 
 
 def parts(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[list[pa.RecordBatch]]:

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.storage import materialize, shared_dir
+from kwgraph.storage import materialize
 
 #: ASCII white space; every word operator splits on runs of these six characters only.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
@@ -30,6 +30,87 @@ def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name), F.lit(""))
 
 
+def with_tags(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``__tag``: 0 where no other row has the id, else a hash of the text, so that rows of one id with different
+    texts stay apart. Ids alone are counted; texts move only where ids repeat and the repeated ones are too many to broadcast."""
+    name = F.col("doc_id").cast("long")
+    again = docs.filter("doc_id is not null").groupBy(name.alias("__id")).agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    again = materialize(again.select("__id"), "repeated_ids")
+    if again.isEmpty():
+        return docs.withColumn("__tag", F.lit(0).cast("long"))
+    marked = docs.join(again, name == F.col("__id"), "left")
+    return marked.withColumn("__tag", F.when(F.col("__id").isNotNull(), F.xxhash64("text")).otherwise(F.lit(0).cast("long"))).drop("__id")
+
+
+# ---------------------------------------------------------------- skew
+def input_bytes(df: DataFrame) -> int | None:
+    """Size of the files and tables that ``df`` reads, as Spark knows it without running anything; None where it doesn't."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    return sum(sizes) if max(sizes, default=0) < 1 << 60 else None
+
+
+#: A key is hot when it holds more than one in HOT_SHARE of all rows (and HOT_ROWS at least): so at most HOT_SHARE keys are.
+HOT_SHARE, HOT_ROWS, SALTS = 512, 1000, 16
+
+
+def hot_keys(sizes: DataFrame, key: str, n: str, total: int) -> DataFrame:
+    """The hot ones of ``sizes(key, n)``, one row per key: at most HOT_SHARE rows, so they may be broadcast."""
+    return sizes.filter((F.col(n) * HOT_SHARE > total) & (F.col(n) > HOT_ROWS)).select(F.col(key).alias("__hot"))
+
+
+def spread_join(big: DataFrame, small: DataFrame, key: list[str], by: str, hot: DataFrame, how: str = "inner") -> DataFrame:
+    """``big`` joined with ``small`` on ``key``. Rows of ``big`` with a hot first key are dealt over SALTS tasks by the hash of ``by``, and
+    the matching rows of ``small`` go to each of these; all others meet as in a plain join."""
+    few = F.broadcast(hot)
+    first = key[0]
+    salt = F.when(F.col("__hot").isNotNull(), F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int")).otherwise(F.lit(0))
+    copies = F.when(F.col("__hot").isNotNull(), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    left = big.join(few, F.col(first) == F.col("__hot"), "left").withColumn("__salt", salt).drop("__hot")
+    right = small.join(few, F.col(first) == F.col("__hot"), "left").withColumn("__salt", F.explode(copies)).drop("__hot")
+    return left.join(right, [*key, "__salt"], how).drop("__salt")
+
+
+def frequent_hashes(docs: DataFrame, hashes: Callable[[list[bytes]], np.ndarray], share: float, sample_bytes: int = 32 << 20) -> np.ndarray:
+    """Sorted hashes that make up more than ``share`` of those in a sample of about ``sample_bytes`` of ``docs(text)``. They only steer
+    which strings meet in one task; an operator's result is the same whatever is found here."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = byte_values(batch.column("text"))
+            for lo, hi in slices_by_bytes(texts, 1_000_000):
+                names, n = np.unique(hashes(texts[lo:hi]), return_counts=True)
+                often = n > 1  # single ones matter for the total only
+                rows = [pa.array([None, *names[often].view(np.int64).tolist()], pa.int64()), pa.array([int(n.sum()), *n[often].tolist()], pa.int64())]
+                yield pa.RecordBatch.from_arrays(rows, ["h", "n"])
+
+    size = input_bytes(docs)
+    fraction = 0.05 if size is None else min(1.0, sample_bytes / max(1, size))
+    part = docs.select("text") if fraction >= 1 else docs.select("text").sample(fraction, seed=17)
+    counts = materialize(part.mapInArrow(count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")), "gram_counts")
+    total = counts.filter("h is null").agg(F.sum("n")).first()[0] or 0
+    least = max(64, int(share * total))
+    rows = counts.filter("h is not null").filter(F.col("n") > least).select("h").collect()  # at most 1 / share of them
+    return np.sort(np.array([r["h"] for r in rows], np.int64).view(np.uint64))
+
+
+class Frequent:
+    """Tests many hashes against a short sorted list: a table over sixteen bits first, the list for what passes it."""
+
+    def __init__(self, names: np.ndarray):
+        self.names = names
+        self.table = np.zeros(1 << 16, bool)
+        self.table[(names & np.uint64(0xFFFF)).astype(np.int64)] = True
+
+    def __call__(self, hashes: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(hashes), bool)
+        if len(self.names):
+            at = np.flatnonzero(self.table[(hashes & np.uint64(0xFFFF)).astype(np.int64)])
+            slot = np.minimum(np.searchsorted(self.names, hashes[at]), len(self.names) - 1)
+            out[at] = self.names[slot] == hashes[at]
+        return out
+
+
 # ---------------------------------------------------------------- memory of Python workers
 _HELD: dict = {}
 _OWNER: list = [None]
@@ -87,8 +168,6 @@ def slices_by_bytes(values: list[bytes], limit: int = 150_000) -> Iterator[tuple
 
 
 # ---------------------------------------------------------------- hashing
-__all__ = ["materialize", "shared_dir"]  # storage, for the operators' imports
-
 _U = np.uint64
 _BASE = _U(0x9E3779B97F4A7C15 | 1)
 _BASE_INV = _U(pow(0x9E3779B97F4A7C15 | 1, -1, 1 << 64))

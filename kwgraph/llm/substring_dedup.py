@@ -7,11 +7,14 @@ document with a smaller id are reported; nothing but those reports travels on.
 
 Skew: before the shuffle each task keeps one row per distinct packed string - that of its smallest document - and reports
 the others at once, since all their windows start in that document too. A passage that a third of all
-documents share reaches its bucket once per task. Buckets travel in compressed blocks, some of them to a block. Runs of short (and so probably frequent) words are ranked last as
-minimisers. Packed strings are cut after ``LONGEST`` windows, which bounds a row.
-
-Null text has no words. Rows with a null id are neither compared nor changed; rows that repeat an id count as one document.
-Ties (equal ids) never remove each other. Extra columns are ignored.
+documents share reaches its bucket once per task. What surrounds it differs from document to document; so that those windows don't meet in the
+passage's bucket, runs that are frequent in a sample are ranked last as minimisers, and so are runs of short words. Buckets travel in
+compressed blocks, some of them to a block; blocks are dealt to parts whose number grows with the input. Packed strings are cut after
+``LONGEST`` windows, which bounds a row.
+
+Null text has no words; empty tables give empty results; texts of any length are taken whole, memory follows the longest. Rows with a null id
+are neither compared nor changed. Rows that repeat an id are copies or versions of one document: they never remove each other's words, each loses
+what a document with a smaller id holds, and spans carry a hash of the text so that they return to the row they came from. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,18 +28,23 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kwgraph.llm import blobs
-from kwgraph.llm.common import Words, byte_values, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
+from kwgraph.llm.common import Frequent, Words, byte_values, frequent_hashes, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy, with_tags
 
 LONGEST = 256
-PACKED = pa.schema([("packed", pa.binary()), ("doc_id", pa.int64()), ("start", pa.int32()), ("covered", pa.int32())])
-SPANS = "doc_id long, start int, covered int"
+PACKED = pa.schema([("packed", pa.binary()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("start", pa.int32()), ("covered", pa.int32())])
+SPANS = "doc_id long, tag long, start int, covered int"
 
 
 def _keys(doc: np.ndarray, marks: np.ndarray) -> np.ndarray:
     return mix(marks ^ (doc.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)))
 
 
-def super_kmers(docs: list[bytes], k: int, m: int) -> Iterator[tuple[int, int, int, int, bytes]]:
+def run_hashes(docs: list[bytes], m: int) -> np.ndarray:
+    """Hashes of all runs of ``m`` words, as far as they can be minimisers."""
+    return gram_hashes(Words(docs).hashes(), m) >> np.uint64(2)
+
+
+def super_kmers(docs: list[bytes], k: int, m: int, often: Frequent) -> Iterator[tuple[int, int, int, int, bytes]]:
     """(document, first window, windows, minimiser, packed string) of texts whose words one space parts."""
     w = Words(docs)
     n = len(w.starts) - k + 1
@@ -44,7 +52,8 @@ def super_kmers(docs: list[bytes], k: int, m: int) -> Iterator[tuple[int, int, i
         return
     grams = gram_hashes(w.hashes(), m)
     short = (w.ends[m - 1 :] - w.starts[: len(w.ends) - m + 1]) < 5 * m
-    ranked = (grams >> np.uint64(1)) | (short.astype(np.uint64) << np.uint64(63))
+    names = grams >> np.uint64(2)
+    ranked = names | (often(names).astype(np.uint64) << np.uint64(62)) | (short.astype(np.uint64) << np.uint64(63))
     least = sliding_min(ranked, k - m + 1)
     inside = np.flatnonzero(w.doc[:n] == w.doc[k - 1 :])
     if not len(inside):
@@ -58,38 +67,43 @@ def super_kmers(docs: list[bytes], k: int, m: int) -> Iterator[tuple[int, int, i
         yield d, i, c, mark, text[a:b]
 
 
-def _sender(k: int, m: int, parts: int, held: int = 32_000_000):
+def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 32_000_000):
     """Documents to blocks of packed strings; copies within the task are resolved here (``covered`` > 0)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        best: dict[tuple[int, bytes], tuple[int, list[int]]] = {}
+        best: dict[tuple[int, bytes], tuple[tuple[int, int], list[int]]] = {}
         done: list[tuple] = []
+        loose: list[tuple] = []  # of rows that share an id with the string's first row
         size = 0
 
         def flush():
-            rows = done + [(packed, doc, s, 0) for (_, packed), (doc, starts) in best.items() for s in starts]
-            part = [r[1] % parts for r in done] + [mark % parts for (mark, _), (_, starts) in best.items() for _ in starts]
+            rows = done + [(packed, *who, s, 0) for (_, packed), (who, starts) in best.items() for s in starts] + [x[1:] for x in loose]
+            part = [r[1] % parts for r in done] + [mark % parts for (mark, _), (_, starts) in best.items() for _ in starts] + [x[0] % parts for x in loose]
             best.clear()
             done.clear()
+            loose.clear()
             return blobs.blocks(rows, part, PACKED)
 
         for batch in batches:
-            ids = batch.column("doc_id").to_pylist()
+            whos = list(zip(batch.column("doc_id").to_pylist(), batch.column("__tag").to_pylist(), strict=True))
             texts = [b" ".join(t.split()) for t in byte_values(batch.column("text"))]
             for lo, hi in slices_by_bytes(texts):
-                for d, start, count, mark, packed in super_kmers(texts[lo:hi], k, m):
-                    doc, key = ids[lo + d], (mark, packed)
+                for d, start, count, mark, packed in super_kmers(texts[lo:hi], k, m, often):
+                    who, key = whos[lo + d], (mark, packed)
                     known = best.get(key)
                     if known is None:
-                        best[key] = (doc, [start])
+                        best[key] = (who, [start])
                         size += len(packed)
-                    elif doc > known[0]:
-                        done.append((b"", doc, start, count))
-                    elif doc == known[0]:
+                    elif who == known[0]:
                         known[1].append(start)
+                    elif who[0] > known[0][0]:
+                        done.append((b"", *who, start, count))
+                    elif who[0] == known[0][0]:
+                        loose.append((mark, packed, *who, start, 0))
+                        size += len(packed)
                     else:
-                        done += [(b"", known[0], s, count) for s in known[1]]
-                        best[key] = (doc, [start])
+                        done += [(b"", *known[0], s, count) for s in known[1]]
+                        best[key] = (who, [start])
                 if size > held or len(done) > 400_000:
                     yield from flush()
                     size = 0
@@ -131,14 +145,13 @@ def repeated_windows(packed: list[bytes], docs: np.ndarray, k: int) -> tuple[np.
     return row[found], at[found] - w.first[row[found]]
 
 
-def spans_of(row: np.ndarray, window: np.ndarray, docs: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Consecutive windows of a row as (document, first window, windows)."""
+def spans_of(row: np.ndarray, window: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Consecutive windows of a row as (row, first window, windows)."""
     if not len(row):
         return row, row, row
     new = np.concatenate([[True], (row[1:] != row[:-1]) | (window[1:] != window[:-1] + 1)])
     first = np.flatnonzero(new)
-    count = np.diff(np.append(first, len(row)))
-    return docs[row[first]], starts[row[first]] + window[first], count
+    return row[first], starts[row[first]] + window[first], np.diff(np.append(first, len(row)))
 
 
 def _bucket_reader(k: int, chunk: int = 1_000_000):
@@ -146,14 +159,17 @@ def _bucket_reader(k: int, chunk: int = 1_000_000):
 
     def settle(held: list[pa.RecordBatch]) -> pa.RecordBatch:
         table = pa.Table.from_batches(held, PACKED).combine_chunks()
-        ids, at = table.column("doc_id").to_numpy(), table.column("start").to_numpy()
+        ids, tags, at = (table.column(c).to_numpy() for c in ("doc_id", "tag", "start"))
         covered = table.column("covered").to_numpy()
         open_ = np.flatnonzero(covered == 0)
         packed = table.column("packed").take(pa.array(open_)).to_pylist()
         row, window = repeated_windows(packed, ids[open_], k)
-        doc, start, count = spans_of(row, window, ids[open_], at[open_])
+        row, start, count = spans_of(row, window, at[open_])
         ready = np.flatnonzero(covered)
-        return _spans(np.concatenate([doc, ids[ready]]), np.concatenate([start, at[ready]]), np.concatenate([count, covered[ready]]))
+        rows = np.concatenate([open_[row], ready])
+        columns = (ids[rows], tags[rows], np.concatenate([start, at[ready]]), np.concatenate([count, covered[ready]]))
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32())
+        return pa.RecordBatch.from_arrays([pa.array(c.astype(t.to_pandas_dtype())) for c, t in zip(columns, kinds, strict=True)], ["doc_id", "tag", "start", "covered"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
@@ -168,16 +184,14 @@ def _bucket_reader(k: int, chunk: int = 1_000_000):
     return run
 
 
-def _spans(doc, start, count) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(np.asarray(doc), pa.int64()), pa.array(np.asarray(start).astype(np.int32)), pa.array(np.asarray(count).astype(np.int32))], ["doc_id", "start", "covered"])
-
-
 def repeated_spans(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
-    """doc_id and an array of (start, covered): windows that also start in a document with a smaller id."""
-    slim = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    sent = slim.mapInArrow(tidy("windows", _sender(k, m, blobs.parts_of(docs.sparkSession))), blobs.BLOCK)
-    spans = blobs.deal(sent).mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
-    return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
+    """doc_id, tag and an array of (start, covered) over ``docs(doc_id, text, __tag)``: windows that also start in a document with a smaller id."""
+    slim = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), "__tag")
+    parts = blobs.parts_of(docs)
+    often = Frequent(frequent_hashes(slim, lambda texts: run_hashes(texts, m), max(1 / 65536, 1 / (4 * parts))))
+    sent = slim.mapInArrow(tidy("windows", _sender(k, m, parts, often)), blobs.BLOCK)
+    spans = blobs.deal(sent, parts).mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
+    return spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
 
 
 def kept_words(text: bytes, spans: list[dict] | None, k: int) -> tuple[list[bytes], int]:
@@ -194,8 +208,9 @@ def kept_words(text: bytes, spans: list[dict] | None, k: int) -> tuple[list[byte
 
 
 def _with_spans(docs: DataFrame, k: int, m: int) -> DataFrame:
-    spans = repeated_spans(docs, k, m).select(F.col("doc_id").alias("__doc"), F.col("spans").alias("__spans"))
-    return docs.join(spans, F.col("doc_id").cast("long") == F.col("__doc"), "left").drop("__doc")
+    tagged = with_tags(docs)
+    spans = repeated_spans(tagged, k, m).select(F.col("doc_id").alias("__doc"), F.col("tag").alias("__of"), F.col("spans").alias("__spans"))
+    return tagged.join(spans, (F.col("doc_id").cast("long") == F.col("__doc")) & (F.col("__tag") == F.col("__of")), "left").drop("__doc", "__of", "__tag")
 
 
 def window_dedup(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:

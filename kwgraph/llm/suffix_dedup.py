@@ -7,11 +7,16 @@ counted; only stretches whose anchor occurs twice go on (in other stretches or t
 task sending one row for all its identical stretches. (3) A shard builds a suffix array of its distinct stretches by
 Larsson-Sadakane refinement, common prefixes by Kasai's walk (many lanes in lock-step), and so finds the strings that
 occur twice. If one anchor holds more than a shard's worth, it is given several shards, merged by binary search of
-the one's strings in the others' arrays. (4) Spans return to their documents.
+the one's strings in the others' arrays; anchors that don't fill a shard never need it. (4) Spans return to their documents.
 
-No match crosses documents; both sides of a match are removed, also within one document. Null text has no bytes. Texts
-shorter than ``width`` lose nothing. Repeated rows (equal ids) hold equal strings and so lose their long
-strings like other copies; rows with a null id take no part and stay whole. Extra columns are ignored.
+A passage that very many documents share has its own parts as anchors, and what surrounds it is different everywhere. So that those stretches don't meet
+in one shard, parts that are frequent in a sample are ranked last as anchors: a string takes one of them only if all its parts are frequent.
+Blocks of stretches are dealt to parts whose number grows with the input.
+
+No match crosses documents; both sides of a match are removed, also within one document. Null text has no bytes; empty tables give empty results;
+texts of any length are taken whole, memory follows the longest. Texts shorter than ``width`` lose nothing. Repeated rows (equal ids) hold equal
+strings and so lose their long strings like other copies; different texts under one id are kept apart by a hash of the text. Rows with a null
+id take no part and stay whole. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,13 +30,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kwgraph.llm import blobs
-from kwgraph.llm.common import byte_values, id_and_text, materialize, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy
+from kwgraph.llm.common import Frequent, byte_values, frequent_hashes, hot_keys, id_and_text, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, spread_join, tidy, with_tags
+from kwgraph.storage import materialize
 
 LONGEST = 2048  # strings in one stretch
 SEPARATOR = 0xFF  # no UTF-8 text has this byte
-ANCHORS = "anchor long, doc_id long, start long, strings int, twice boolean"
-STRETCHES = pa.schema([("anchor", pa.int64()), ("packed", pa.binary()), ("doc_id", pa.int64()), ("start", pa.int64()), ("strings", pa.int32()), ("seen", pa.int32()), ("twice", pa.bool_())])
-SPANS = "doc_id long, start long, strings int"
+ANCHORS = "anchor long, doc_id long, __tag long, start long, strings int, twice boolean"
+STRETCHES = pa.schema([("anchor", pa.int64()), ("packed", pa.binary()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("start", pa.int64()), ("strings", pa.int32()), ("seen", pa.int32()), ("twice", pa.bool_())])
+SPANS = "doc_id long, __tag long, start long, strings int"
 
 
 # ---------------------------------------------------------------- suffix arrays
@@ -177,7 +183,14 @@ def repeated_strings(stretches: list[bytes], width: int, shard_bytes: int) -> li
 
 
 # ---------------------------------------------------------------- stretches
-def stretches_of(docs: list[bytes], width: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def part_hashes(docs: list[bytes], gram: int) -> np.ndarray:
+    """Hashes of all parts of ``gram`` bytes, as far as they can be anchors."""
+    text = np.frombuffer(b"\xff".join(docs) + b"\xff", np.uint8)
+    at = np.arange(max(0, len(text) - gram + 1))
+    return range_hashes(prefix_sums(text), at, at + gram) >> np.uint64(1)
+
+
+def stretches_of(docs: list[bytes], width: int, gram: int, often: Frequent) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(document, first string, strings, anchor, twice) of all stretches of a few documents. ``twice``: the anchor
     occurs more than once in the stretch, as in periodic text, so that the stretch may repeat its own strings."""
     text = np.frombuffer(b"\xff".join(docs) + b"\xff", np.uint8)
@@ -189,7 +202,8 @@ def stretches_of(docs: list[bytes], width: int, gram: int) -> tuple[np.ndarray,
         return empty, empty, empty, empty, empty
     sums = prefix_sums(text)
     at = np.arange(n)
-    parts = range_hashes(sums, at, at + gram)
+    parts = range_hashes(sums, at, at + gram) >> np.uint64(1)
+    parts |= often(parts).astype(np.uint64) << np.uint64(63)
     least = sliding_min(parts, width - gram + 1)
     doc = np.repeat(np.arange(len(docs)), lengths)[: len(least)]
     begin = np.arange(len(least))
@@ -208,14 +222,14 @@ def stretches_of(docs: list[bytes], width: int, gram: int) -> tuple[np.ndarray,
     return doc[first], inside[first] - starts[doc[first]], last - first, least[first].view(np.int64), twice
 
 
-def _anchor_writer(width: int, gram: int):
+def _anchor_writer(width: int, gram: int, often: Frequent):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = byte_values(batch.column("text"))
-            ids = batch.column("doc_id").to_numpy()
+            ids, tags = batch.column("doc_id").to_numpy(), batch.column("__tag").to_numpy()
             for lo, hi in slices_by_bytes(texts):
-                doc, start, strings, anchor, twice = stretches_of(texts[lo:hi], width, gram)
-                yield pa.RecordBatch.from_arrays([pa.array(anchor), pa.array(ids[lo + doc]), pa.array(start), pa.array(strings.astype(np.int32)), pa.array(twice.astype(bool))], [x.split()[0] for x in ANCHORS.split(", ")])
+                doc, start, strings, anchor, twice = stretches_of(texts[lo:hi], width, gram, often)
+                yield pa.RecordBatch.from_arrays([pa.array(anchor), pa.array(ids[lo + doc]), pa.array(tags[lo + doc]), pa.array(start), pa.array(strings.astype(np.int32)), pa.array(twice.astype(bool))], [x.split()[0] for x in ANCHORS.split(", ")])
 
     return run
 
@@ -237,21 +251,21 @@ def _stretch_sender(width: int, parts: int, held: int = 24_000_000):
             return out
 
         for batch in batches:
-            ids = batch.column("doc_id").to_pylist()
+            whos = zip(batch.column("doc_id").to_pylist(), batch.column("__tag").to_pylist(), strict=True)
             texts, wanted = byte_values(batch.column("text")), batch.column("wanted")
-            for doc, text, spans in zip(ids, texts, wanted, strict=True):
+            for who, text, spans in zip(whos, texts, wanted, strict=True):
                 for x in spans.as_py():
                     start, strings, anchor = x["start"], x["strings"], x["anchor"]
                     key = (anchor, text[start : start + strings + width - 1])
                     known = seen.get(key)
                     if known is None:
-                        seen[key] = [doc, start, strings, 0, x["twice"]]
+                        seen[key] = [*who, start, strings, 0, x["twice"]]
                         size += len(key[1])
                     else:
-                        if not known[3]:
-                            ready.append((known[0], None, known[0], known[1], known[2], 2, False))
-                            known[3] = 1
-                        ready.append((doc, None, doc, start, strings, 2, False))
+                        if not known[4]:
+                            ready.append((known[0], None, *known[:4], 2, False))
+                            known[4] = 1
+                        ready.append((who[0], None, *who, start, strings, 2, False))
                 if size > held or len(ready) > 400_000:
                     yield from flush()
                     size = 0
@@ -264,15 +278,15 @@ def _shard_reader(width: int, shard_bytes: int):
     """Blocks to spans: a part is sorted by anchor, and anchors are taken together until they fill a shard."""
 
     def spans(rows: list[tuple]) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else ((),) * 3, (pa.int64(), pa.int64(), pa.int32()), strict=True)], [x.split()[0] for x in SPANS.split(", ")])
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else ((),) * 4, (pa.int64(), pa.int64(), pa.int64(), pa.int32()), strict=True)], [x.split()[0] for x in SPANS.split(", ")])
 
     def settle(mixed: dict[bytes, tuple]) -> pa.RecordBatch:
         out = []
-        for (row, start), at in zip(mixed.values(), repeated_strings(list(mixed), width, shard_bytes), strict=True):
+        for (row, tag, start), at in zip(mixed.values(), repeated_strings(list(mixed), width, shard_bytes), strict=True):
             if len(at):
                 cut = np.flatnonzero(np.diff(at) != 1) + 1
                 first, last = at[np.concatenate([[0], cut])], at[np.concatenate([cut - 1, [len(at) - 1]])]
-                out += [(row, start + a, b - a + 1) for a, b in zip(first.tolist(), last.tolist(), strict=True)]
+                out += [(row, tag, start + a, b - a + 1) for a, b in zip(first.tolist(), last.tolist(), strict=True)]
         return spans(out)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -284,18 +298,18 @@ def _shard_reader(width: int, shard_bytes: int):
 
         def close_anchor():
             nonlocal size
-            if len(group) > 1 or any(x[3] for x in group.values()):
-                for packed, (row, start, _, _) in group.items():
-                    mixed[packed] = (row, start)
+            if len(group) > 1 or any(x[4] for x in group.values()):
+                for packed, (row, tag, start, _, _) in group.items():
+                    mixed[packed] = (row, tag, start)
                     size += len(packed)
             group.clear()
 
         for part in blobs.parts(batches, STRETCHES):
             table = pa.Table.from_batches(part, STRETCHES)
             table = table.take(pa.array(np.argsort(table.column("anchor").to_numpy(), kind="stable")))
-            for anchor, packed, row, start, strings, seen, twice in zip(*[c.to_pylist() for c in table.columns], strict=True):
+            for anchor, packed, row, tag, start, strings, seen, twice in zip(*[c.to_pylist() for c in table.columns], strict=True):
                 if seen == 2:
-                    whole.append((row, start, strings))
+                    whole.append((row, tag, start, strings))
                     continue
                 if anchor != last:
                     close_anchor()
@@ -305,13 +319,13 @@ def _shard_reader(width: int, shard_bytes: int):
                         mixed, size = {}, 0
                 known = group.get(packed)
                 if known is None:
-                    group[packed] = [row, start, bool(seen), twice]
+                    group[packed] = [row, tag, start, bool(seen), twice]
                 else:  # an identical stretch from another task: all its strings occur twice
-                    if not known[2]:
-                        whole.append((known[0], known[1], strings))
-                        known[2] = True
+                    if not known[3]:
+                        whole.append((*known[:3], strings))
+                        known[3] = True
                     if not seen:
-                        whole.append((row, start, strings))
+                        whole.append((row, tag, start, strings))
             yield spans(whole)
             whole = []
         close_anchor()
@@ -321,13 +335,17 @@ def _shard_reader(width: int, shard_bytes: int):
 
 
 def repeated_spans(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes: int = 400_000) -> DataFrame:
-    """doc_id and an array of (start, strings) over ``docs(doc_id, text)``, ids not null."""
-    anchors = materialize(docs.mapInArrow(tidy("suffixes", _anchor_writer(width, gram)), ANCHORS), "anchors")
-    often = anchors.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("own")).filter("n > 1 or own").select("anchor")
-    wanted = anchors.join(often, "anchor").groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings", "anchor", "twice")).alias("wanted"))
-    cut = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted").mapInArrow(tidy("suffixes", _stretch_sender(width, blobs.parts_of(docs.sparkSession))), blobs.BLOCK)
-    spans = blobs.deal(cut).mapInArrow(tidy("suffixes", _shard_reader(width, shard_bytes)), SPANS)
-    return spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "strings")).alias("spans"))
+    """doc_id, __tag and an array of (start, strings) over ``docs(doc_id, text, __tag)``, ids not null."""
+    parts = blobs.parts_of(docs)
+    frequent = Frequent(frequent_hashes(docs, lambda texts: part_hashes(texts, gram), max(1 / 65536, 1 / (4 * parts)), 8 << 20))
+    anchors = materialize(docs.mapInArrow(tidy("suffixes", _anchor_writer(width, gram, frequent)), ANCHORS), "anchors")
+    often = anchors.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("own")).filter("n > 1 or own")
+    often = materialize(often.select("anchor", "n"), "repeated_anchors")
+    wanted = spread_join(anchors, often.select("anchor"), ["anchor"], "doc_id", hot_keys(often, "anchor", "n", anchors.count()))
+    wanted = wanted.groupBy("doc_id", "__tag").agg(F.collect_list(F.struct("start", "strings", "anchor", "twice")).alias("wanted"))
+    cut = docs.join(wanted, ["doc_id", "__tag"]).select("doc_id", "__tag", "text", "wanted").mapInArrow(tidy("suffixes", _stretch_sender(width, parts)), blobs.BLOCK)
+    spans = blobs.deal(cut, parts).mapInArrow(tidy("suffixes", _shard_reader(width, shard_bytes)), SPANS)
+    return spans.groupBy("doc_id", "__tag").agg(F.collect_list(F.struct("start", "strings")).alias("spans"))
 
 
 def kept_bytes(text: bytes, spans: list[dict] | None, width: int) -> tuple[bytes, int]:
@@ -359,7 +377,7 @@ def suffix_dedup(docs: DataFrame, width: int = 200, gram: int = 32, shard_bytes:
 
     slim = id_and_text(docs)
     # Named texts are shuffled once: the joins inside repeated_spans and here have the same exchange, which Spark reuses.
-    named = slim.filter("doc_id is not null")
-    joined = named.join(repeated_spans(named, width, gram, shard_bytes), "doc_id", "left").select("doc_id", "text", "spans")
+    named = with_tags(slim.filter("doc_id is not null"))
+    joined = named.join(repeated_spans(named, width, gram, shard_bytes), ["doc_id", "__tag"], "left").select("doc_id", "text", "spans")
     nameless = slim.filter("doc_id is null").withColumn("spans", F.lit(None).cast("array<struct<start:long,strings:int>>"))
     return joined.unionByName(nameless).mapInArrow(tidy("suffixes", run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

@@ -14,7 +14,6 @@ from __future__ import annotations
 
 import hashlib
 import struct
-import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -22,7 +21,8 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import materialize, shared_dir, tidy
+from kwgraph.llm.common import tidy
+from kwgraph.storage import materialize, working_path
 
 #: Fixed values of the archive format.
 FRAME_MAGIC = b"\x28\xb5\x2f\xfd"
@@ -129,7 +129,9 @@ def with_targets(pages: DataFrame, least: int = 1000) -> DataFrame:
     groups = rows.filter("key is not null").groupBy("key").agg(F.max("page_id").alias("last"), F.count(F.lit(1)).alias("rows"))
     repeated = materialize(groups.filter("rows > 1").select("key", "last"), "repeated_payloads")
     target = F.when(F.col("page_id").eqNullSafe(F.col("last")), F.lit(None).cast("long")).otherwise(F.col("last"))
-    return rows.join(repeated, "key", "left").select("page_id", "url", "html", target.alias("refers_to"))
+    keyed = rows.filter(F.col("n") >= least).join(repeated, "key", "left").select("page_id", "url", "html", target.alias("refers_to"))
+    small = rows.filter(F.col("n") < least).select("page_id", "url", "html", F.lit(None).cast("long").alias("refers_to"))
+    return keyed.unionByName(small)  # short pages have no key and so no part in the join
 
 
 def train_dictionary(pages: DataFrame, samples: int = 200, size: int = 32_768) -> bytes:
@@ -203,6 +205,6 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
 def archive_round_trip(spark: SparkSession, pages: DataFrame, path: str | None = None) -> DataFrame:
     """Writes every page to archives in the shared folder and reads them back. Payload digests of responses are
     checked against the bytes read; revisits carry the digest of their full payload in the header."""
-    path = path or f"{shared_dir(spark)}/archives/{uuid.uuid4().hex}"
+    path = path or working_path(spark, "archives", "warc")
     write_archives(with_targets(pages), path, train_dictionary(pages))
     return read_archives(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "uri")

@@ -61,8 +61,10 @@ def test_exact_groups(docs, rows):
     cols = ("keep_id", "group_size", "kept", "text_sha256")
     want = exact_truth(rows)
     assert by_id(exact_dedup.exact_groups(docs), *cols) == want
-    weak = exact_dedup.exact_groups(docs, digest=lambda c: F.pmod(F.length(c).cast("long"), F.lit(3)))
-    assert by_id(weak, *cols) == want  # digests that clash change nothing
+    clashing = lambda c: F.pmod(F.length(c).cast("long"), F.lit(3))
+    assert by_id(exact_dedup.exact_groups(docs, digest=clashing), *cols) == want  # digests that clash change nothing
+    both = exact_dedup.exact_groups(docs, digest=clashing, sha=lambda c: clashing(c).cast("string"))
+    assert by_id(both, *cols[:3]) == {i: w[:3] for i, w in want.items()}  # nor do clashes of both
     kept = exact_dedup.drop_exact(docs)
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {i for i, w in want.items() if w[2]}
 
