@@ -1,12 +1,17 @@
 """The corpus pipeline: documents to packed training sequences.
 
 STAGES are (name, function) pairs; each function takes (spark, docs, sf_dir) and returns a DataFrame, which run() writes as
-Parquet in the shared folder and reads again as the next stage's docs. A stage's result must be written before the next stage begins: that one
-removes its working tables. All but the last return the columns of documents.
+Parquet in the shared folder and reads again as the next stage's docs. A stage's result must be written before the next stage of the same run
+(same application, thread and sf_dir) begins: that one removes its working tables. All but the last return the columns of documents.
+
+Every stage works on whole texts of all rows it is given. Null and empty texts have no letters and go in the first stage. Rows with a null id are
+never compared with others; they pass exact, near and substrings unchanged and are packed. Extra columns travel along to the last stage. Empty
+tables give empty results.
 """
 
 from __future__ import annotations
 
+import threading
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,18 +20,19 @@ from kwgraph.llm import exact_dedup, langid, near_dedup, packing, substring_dedu
 from kwgraph.llm.queries import tokenizer_path
 from kwgraph.storage import materialize, remove, tracking
 
-
-_FINISHED: list[str] = []
+#: Working tables of the last stage begun, by application, thread and data folder, so that one run never removes another's.
+_FINISHED: dict[tuple, list[str]] = {}
 
 
 def stage(work: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
-    """``work`` as a stage. Its input has been written, so working tables of the stage before go first; its own are remembered."""
+    """``work`` as a stage. Its input has been written, so working tables of the stage before, on the same folder and thread, go first."""
 
     def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-        remove(spark, _FINISHED)
+        run = (spark.sparkContext.applicationId, threading.get_ident(), sf_dir)
+        remove(spark, _FINISHED.pop(run, []))
         with tracking() as made:
             out = work(spark, docs, sf_dir)
-        _FINISHED.extend(made)
+        _FINISHED[run] = made
         return out
 
     run_stage.__name__, run_stage.__doc__ = work.__name__, work.__doc__
@@ -35,7 +41,7 @@ def stage(work: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable
 
 @stage
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without any letter (language ``und``) go; every document in a known language stays."""
+    """Documents without any letter (language ``und``: null, empty, digits only) go; every other document stays, null ids too."""
     return langid.keep_identified(docs)
 
 
@@ -59,13 +65,13 @@ def substrings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 @stage
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sequences of at most 2,048 tokens; one row per piece."""
+    """Sequences of at most 2,048 tokens; one row per piece (doc_id may be null, other columns end here)."""
     return packing.pack_documents(docs, tokenizer_path("word_bpe_49k.json"))
 
 
 STAGES = [("language", language), ("exact", exact), ("near", near), ("substrings", substrings), ("packing", pack)]
 
-#: SQL cannot express stages 1, 3 and 5; tests compare the pipeline with brute force.
+#: SQL cannot express stages 1, 3 and 5; tests/llm/test_whole_pipeline.py compares run() with a plain version of all five.
 ORACLE_SQL = None
 
 
