@@ -224,11 +224,15 @@ def _new(pairs: DataFrame, asked: DataFrame) -> DataFrame:
     return pairs.join(asked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
 
 
-def _star_pairs(still: DataFrame, asked: DataFrame, round_: int, hot: DataFrame) -> DataFrame:
-    """Each member outside its bucket's largest component meets one member of it, another one each round."""
+def _main(still: DataFrame, round_: int) -> DataFrame:
+    """bucket, main, centre: each bucket's largest component and one member of it, another one each round."""
     size = still.groupBy("bucket", "root").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(F.xxhash64("node", F.lit(round_)), "node")).alias("c"))
-    top = size.groupBy("bucket").agg(F.max(F.struct("n", "root", "c.node")).alias("top")).select("bucket", F.col("top.root").alias("main"), F.col("top.node").alias("centre"))
-    return _new(spread_join(still, top, ["bucket"], "node", hot).filter("root <> main").select("centre", "node"), asked)
+    return size.groupBy("bucket").agg(F.max(F.struct("n", "root", "c.node")).alias("top")).select("bucket", F.col("top.root").alias("main"), F.col("top.node").alias("centre"))
+
+
+def _star_pairs(still: DataFrame, asked: DataFrame, round_: int, hot: DataFrame) -> DataFrame:
+    """Each member outside its bucket's largest component meets one member of it."""
+    return _new(spread_join(still, _main(still, round_), ["bucket"], "node", hot).filter("root <> main").select("centre", "node"), asked)
 
 
 def _rare_pairs(still: DataFrame, own: DataFrame) -> DataFrame:
@@ -241,14 +245,15 @@ def _rare_pairs(still: DataFrame, own: DataFrame) -> DataFrame:
 
 def _bucket_pairs(still: DataFrame, bands_of: DataFrame, percent: int, hot: DataFrame) -> DataFrame:
     """Pairs of different components of a bucket that may be similar though they share no rare shingle: what is rare in one set then
-    lies outside the intersection and inside the union. A pair comes from the first bucket it shares only."""
-    sized = still.join(bands_of, "node")
-    sized = sized.withColumn("n", F.coalesce("n", "size"))
-    other = sized.select("bucket", F.col("node").alias("centre"), F.col("root").alias("main"), F.col("n").alias("n2"), F.col("u").alias("u2"), F.col("bands").alias("bands2"))
+    lies outside the intersection and inside the union. A pair comes from the first bucket it shares only. One of the two is outside the
+    bucket's largest component, so only those outside it are copied for a hot bucket's tasks."""
+    sized = still.join(bands_of, "node").withColumn("n", F.coalesce("n", "size")).drop("size")
+    sized = spread_join(sized, _main(still, 0).select("bucket", "main"), ["bucket"], "node", hot)
+    other = sized.filter("root <> main").select("bucket", F.col("node").alias("centre"), F.col("root").alias("root2"), F.col("n").alias("n2"), F.col("u").alias("u2"), F.col("bands").alias("bands2"))
     common = F.least(F.col("n") - F.col("u"), F.col("n2") - F.col("u2"))
     union = F.greatest(F.col("n") + F.col("u2"), F.col("n2") + F.col("u"))
     first = F.array_min(F.array_intersect("bands", "bands2")) == F.col("bucket")
-    allowed = (F.col("root") < F.col("main")) & (100 * common >= percent * union) & first
+    allowed = ((F.col("root") == F.col("main")) | (F.col("root") < F.col("root2"))) & (F.col("root") != F.col("root2")) & (100 * common >= percent * union) & first
     return spread_join(sized, other, ["bucket"], "node", hot).filter(allowed).select("centre", "node")
 
 
