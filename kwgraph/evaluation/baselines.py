@@ -16,13 +16,9 @@ NAMES = {
 
 
 def run(name: str, edges: DataFrame, plain: DataFrame, kw: DataFrame, k: int, bound: int) -> DataFrame:
-    """Answers of b1, b2, b3, b4, b7 or b8 (the others don't search the graph; see their queries)."""
+    """Answers of b1, b3, b4, b7 or b8 (b2 is an enumerator, the others don't search the graph; see their queries)."""
     if name == "b1":
         return assemble.as_rows(A.by_shortest_paths(edges, kw, k, bound))
-    if name == "b2":
-        from kwgraph.search.ranked import doubling_order
-
-        return doubling_order(edges, kw, k, 1_000_000, last=bound).select("root", "height", "canon")
     if name == "b3":
         return assemble.as_rows(A.by_all_paths(edges, kw, k, bound))
     if name == "b4":

@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from kwgraph.graph import stored
+from kwgraph.plans import sql
 from kwgraph.plans.registry import query
-from kwgraph.sources.tables import page_links, table
+from kwgraph.sources.tables import page_links, save_edges, table, xml_rows
+from kwgraph.sources.xml_source import register
+from kwgraph.storage import working_path
 
 c = F.col
 
@@ -28,7 +34,44 @@ def scan(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").filter("l_quantity > 45").select("l_orderkey", "l_partkey", "l_suppkey")
 
 
-@query("x_to_xml")
+@query("x_scan_xml", "SELECT n_nationkey, n_name, n_regionkey FROM nation")
+def scan_xml(spark, sf_dir):
+    """The nations written as XML rows and read back by row tag with a schema."""
+    n = table(spark, sf_dir, "nation").select("n_nationkey", "n_name", "n_regionkey")
+    path = working_path(spark, "formats", "xml")
+    n.write.format("xml").option("rowTag", "nation").save(path)
+    return xml_rows(spark, path, "nation", n.schema)
+
+
+@query("x_scan_json", "SELECT c_custkey, c_name, c_nationkey FROM customer")
+def scan_json(spark, sf_dir):
+    rows = table(spark, sf_dir, "customer").select("c_custkey", "c_name", "c_nationkey")
+    path = working_path(spark, "formats", "json")
+    rows.write.json(path)
+    return spark.read.schema(rows.schema).json(path)
+
+
+@query("x_datasource", "SELECT 'n' || n_nationkey AS id, 'object' AS role FROM nation")
+def datasource(spark, sf_dir):
+    """Nations as an XML collection, read by the typed source under a type definition that makes them objects."""
+    n = table(spark, sf_dir, "nation").select(F.concat(F.lit("n"), "n_nationkey").alias("_id"), "n_name")
+    path = working_path(spark, "formats", "typed_xml")
+    n.write.format("xml").option("rowTag", "nation").option("rootTag", "nations").save(path)
+    register(spark)
+    dtd = "<!ELEMENT nations (nation*)> <!ELEMENT nation (n_name)> <!ATTLIST nation id ID #REQUIRED> <!ELEMENT n_name (#PCDATA)>"
+    rows = spark.read.format("typed_xml").option("dtd", dtd).load(path)
+    return rows.filter("tag = 'nation'").select(c("attrs")["id"].alias("id"), "role")
+
+
+@query("x_sink_bucketed", f"WITH {sql.edges()} SELECT dst, count(*) AS n FROM edges GROUP BY dst")
+def sink_bucketed(spark, sf_dir):
+    """The edge table in buckets by target; counting by target needs no shuffle of it."""
+    name = f"edges_{uuid.uuid4().hex[:12]}"
+    save_edges(stored(spark, sf_dir).edges.select("src", "dst"), name, 8)
+    return spark.table(name).groupBy("dst").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("x_to_xml", "SELECT n_nationkey, '<ROW>' || chr(10) || '    <n_nationkey>' || n_nationkey || '</n_nationkey>' || chr(10) || '    <n_name>' || n_name || '</n_name>' || chr(10) || '</ROW>' AS fragment FROM nation")
 def to_xml(spark, sf_dir):
     return table(spark, sf_dir, "nation").select("n_nationkey", F.to_xml(F.struct("n_nationkey", "n_name")).alias("fragment"))
 

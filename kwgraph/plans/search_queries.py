@@ -15,7 +15,8 @@ from kwgraph.search import answers as A
 from kwgraph.search import assemble, steiner
 from kwgraph.search.lanes import seed_lanes, split_connectors
 from kwgraph.search.paths import all_paths, parking_report, potential_roots, upper_field
-from kwgraph.search.ranked import Enumerator, doubling_order, order_ratio
+from kwgraph.search.constrained import Solver, both_ways, first_answer
+from kwgraph.search.ranked import Enumerator, canon_of, order_ratio
 from kwgraph.search.reach import distance_field
 from kwgraph.storage import materialize
 
@@ -176,10 +177,24 @@ def m17(spark, sf_dir):
     return A.overfetch(lanes(spark, sf_dir), peers(spark, sf_dir), stored(spark, sf_dir).edges, 2, 10, 10, first=UNIT, last=H * UNIT)
 
 
-@query("m18_two_approximate_height")
+def _within(n: int) -> str:
+    """Oracle of an approximate order: n answers or all there are, each a true one, none twice, all within the factor."""
+    return f"{sql.search(PEERS_SQL, H)} SELECT least({n}, count(*)) AS answers, least({n}, count(*)) AS true_answers, true AS within FROM rows"
+
+
+def approximate(spark, sf_dir, order: str, n: int = 5, theta: float = 2.0) -> DataFrame:
+    """Partition and spawn with a subroutine that may return an answer of up to ``theta`` times the least value."""
+    e, kw = lanes(spark, sf_dir), peers(spark, sf_dir)
+    found = Enumerator(Solver(e, kw, 2, H * UNIT, order), theta=theta).first(n)
+    got = spark.createDataFrame([(a["root"], a["canon"]) for a in found], "root long, canon string")
+    truth = assemble.as_rows(A.by_parked_paths(e, kw, 2, H * UNIT)).select("root", "canon").distinct()
+    true = got.distinct().join(truth, ["root", "canon"], "left_semi").count()
+    return spark.createDataFrame([(len(found), true, order_ratio([a["value"] for a in found])[0] <= theta)], "answers long, true_answers long, within boolean")
+
+
+@query("m18_two_approximate_height", _within(5))
 def m18(spark, sf_dir):
-    out = doubling_order(lanes(spark, sf_dir), peers(spark, sf_dir), 2, 10_000, UNIT, H * UNIT)
-    return order_ratio(out.withColumn("pos", F.struct("batch", "canon", "root")), "height", "pos")
+    return approximate(spark, sf_dir, "height")
 
 
 @query("m19_two_child_repair", f"""{_WALKS},
@@ -203,42 +218,81 @@ def m20(spark, sf_dir):
     return best.agg(F.min("cost").alias("cost"))
 
 
-def _ranked(spark, sf_dir, n=10, **how) -> DataFrame:
-    run = Enumerator(lanes(spark, sf_dir), peers(spark, sf_dir), stored(spark, sf_dir).edges, 2, H * UNIT, **how)
-    rows = [(i + 1, a["root"], a["height"], a["weight"], a["canon"]) for i, a in enumerate(run.first(n))]
-    return spark.createDataFrame(rows, "pos long, root long, height long, weight long, canon string")
+@query("m20_least_tree", f"{sql.search(TRIPLE_SQL, H)} SELECT CAST(min(len(plain)) * {UNIT} AS BIGINT) AS cost, true AS is_answer FROM rows")
+def m20_tree(spark, sf_dir):
+    """The least tree of three words itself, looked up among all answers."""
+    e, kw = lanes(spark, sf_dir), triple(spark, sf_dir)
+    cost, _, root, _, _, edges = first_answer(e, kw, 3, H * UNIT)
+    truth = assemble.as_rows(A.by_parked_paths(e, kw, 3, H * UNIT)).filter((F.col("root") == root) & (F.col("canon") == canon_of(edges, root)))
+    return truth.agg(F.lit(cost).cast("long").alias("cost"), (F.count(F.lit(1)) > 0).alias("is_answer"))
+
 
+def enumerator(spark, sf_dir, order: str = "weight", **how) -> Enumerator:
+    return Enumerator(Solver(lanes(spark, sf_dir), peers(spark, sf_dir), 2, H * UNIT, order), **how)
 
-def _ranked_sql(order: str, n: int = 10) -> str:
-    return f"{sql.search(PEERS_SQL, H)} SELECT row_number() OVER (ORDER BY {order}, canon, root) AS pos, root, CAST(height * {UNIT} AS BIGINT) AS height, CAST(len(plain) * {UNIT} AS BIGINT) AS weight, canon FROM rows ORDER BY {order}, canon, root LIMIT {n}"
 
+def _ranking(spark, found: list[dict]) -> DataFrame:
+    """pos, value, root, canon; ties are in (canon, root) order, and those of the last value, of which any may come, go unnamed."""
+    last = found[-1]["value"] if found else None
+    rows = sorted(found, key=lambda a: (a["value"], a["canon"], a["root"]))
+    named = [(i + 1, a["value"], *((a["root"], a["canon"]) if a["value"] < last else (None, None))) for i, a in enumerate(rows)]
+    return spark.createDataFrame(named, "pos long, value long, root long, canon string")
 
-@query("m21_by_weight", _ranked_sql("len(plain)"))
+
+def _ranked_sql(order: str, n: int) -> str:
+    return f"""{sql.search(PEERS_SQL, H)}, top AS (SELECT row_number() OVER (ORDER BY {order}, canon, root) AS pos, CAST({order} * {UNIT} AS BIGINT) AS value, root, canon FROM rows ORDER BY pos LIMIT {n})
+SELECT pos, value, CASE WHEN value < max(value) OVER () THEN root END AS root, CASE WHEN value < max(value) OVER () THEN canon END AS canon FROM top"""
+
+
+@query("m21_by_weight", _ranked_sql("len(plain)", 5))
 def m21(spark, sf_dir):
-    return _ranked(spark, sf_dir)
+    return _ranking(spark, enumerator(spark, sf_dir).first(5))
 
 
-@query("m22_ranked_by_height", _ranked_sql("height"))
+@query("m22_ranked_by_height", _ranked_sql("height", 4))
 def m22(spark, sf_dir):
-    return _ranked(spark, sf_dir, order="height")
+    return _ranking(spark, enumerator(spark, sf_dir, "height").first(4))
 
 
-@query("m23_approximate_weight")
+@query("m23_approximate_weight", _within(5))
 def m23(spark, sf_dir):
-    """Height order is within factor k of weight order: a tree weighs at least its height and at most k times it."""
-    kw, e = peers(spark, sf_dir), lanes(spark, sf_dir)
-    found = assemble.as_rows(assemble.weigh(A.by_parked_paths(e, kw, 2, H * UNIT), stored(spark, sf_dir).edges, kw))
-    return order_ratio(found.withColumn("pos", F.struct("height", "canon", "root")), "weight", "pos")
+    return approximate(spark, sf_dir, "weight")
+
 
+_KINDS = " UNION ALL ".join([f"SELECT 'directed' AS kind, canon FROM ({sql.search(PEERS_SQL, 2)} SELECT DISTINCT canon, root FROM rows)", *[f"SELECT '{kind}' AS kind, canon FROM ({_undirected_sql(strong, 2)})" for kind, strong in (("strong", True), ("undirected", False))]])
 
-@query("m24_arbitrary_order", f"{sql.search(PEERS_SQL, 2)} {_ROWS}")
+
+@query("m24_arbitrary_order", _KINDS)
 def m24(spark, sf_dir):
-    return assemble.as_rows(A.by_all_paths(lanes(spark, sf_dir), peers(spark, sf_dir), 2, 2 * UNIT))
+    """All answers of the three kinds up to height two, as the paths meet."""
+    kw, edges = peers(spark, sf_dir), stored(spark, sf_dir).edges
+    out = assemble.as_rows(A.by_all_paths(lanes(spark, sf_dir), kw, 2, 2 * UNIT)).select("root", "canon").distinct().select(F.lit("directed").alias("kind"), "canon")
+    for kind, strong in (("strong", True), ("undirected", False)):
+        out = out.unionByName(A.undirected_rows(A.undirected(edges, kw, 2, 2 * UNIT, strong=strong)).select(F.lit(kind).alias("kind"), "canon"))
+    return out
+
+
+def _anchored_sql(strong: bool, n: int) -> str:
+    return f"""SELECT pos, n_edges, CASE WHEN n_edges < max(n_edges) OVER () THEN canon END AS canon FROM (
+SELECT row_number() OVER (ORDER BY n_edges, canon) AS pos, n_edges, canon FROM ({_undirected_sql(strong)}) ORDER BY pos LIMIT {n})"""
+
+
+def _anchored(spark, sf_dir, strong: bool, n: int, theta: float = 1.0) -> DataFrame:
+    kw = peers(spark, sf_dir)
+    solver = Solver(both_ways(stored(spark, sf_dir).edges, kw, strong), kw, 2, H * UNIT, anchor=True)
+    found = Enumerator(solver, theta=theta).first(n)
+    rows = sorted((len(a["edges"]), "|".join(sorted(f"{min(e)}-{max(e)}" for e in a["edges"]))) for a in found)
+    return spark.createDataFrame([(i + 1, m, c if m < rows[-1][0] else None) for i, (m, c) in enumerate(rows)], "pos long, n_edges long, canon string")
 
 
-@query("m25_strong_by_weight", f"SELECT * FROM ({_undirected_sql(True)}) ORDER BY n_edges, canon LIMIT 10")
+@query("m25_strong_by_weight", _anchored_sql(True, 4))
 def m25(spark, sf_dir):
-    return m08(spark, sf_dir).orderBy("n_edges", "canon").limit(10)
+    return _anchored(spark, sf_dir, True, 4)
+
+
+@query("m25_undirected_by_weight", _anchored_sql(False, 4))
+def m25_undirected(spark, sf_dir):
+    return _anchored(spark, sf_dir, False, 4)
 
 
 @query("m26_lane_edges", f"WITH {sql.edges()},{sql.LANES} SELECT src, CAST(sl AS BIGINT) AS src_lane, dst, CAST(dl AS BIGINT) AS dst_lane FROM lane")
@@ -246,33 +300,53 @@ def m26(spark, sf_dir):
     return lanes(spark, sf_dir).select("src", F.col("src_lane").cast("long").alias("src_lane"), "dst", F.col("dst_lane").cast("long").alias("dst_lane"))
 
 
-@query("m30_serial", _ranked_sql("len(plain)", 3))
+@query("m30_serial", _ranked_sql("len(plain)", 4))
 def m30(spark, sf_dir):
-    return _ranked(spark, sf_dir, 3, parallel="serial", gate=False, park=False)
+    return _ranking(spark, enumerator(spark, sf_dir, parallel="serial", gate=False, park=False).first(4))
 
 
-@query("m31_batch", _ranked_sql("len(plain)", 3))
+@query("m31_batch", _ranked_sql("len(plain)", 4))
 def m31(spark, sf_dir):
-    return _ranked(spark, sf_dir, 3, gate=False, park=False)
+    return _ranking(spark, enumerator(spark, sf_dir, gate=False, park=False).first(4))
 
 
-@query("m33_gate", _ranked_sql("len(plain)", 3))
+@query("m33_gate", _ranked_sql("len(plain)", 4))
 def m33(spark, sf_dir):
-    return _ranked(spark, sf_dir, 3, gate=True, park=False)
+    return _ranking(spark, enumerator(spark, sf_dir, gate=True, park=False).first(4))
+
+
+@query("m34_resume", _ranked_sql("len(plain)", 5))
+def m34(spark, sf_dir):
+    """Parked problems go on from their frontiers."""
+    return _ranking(spark, enumerator(spark, sf_dir, gate=True, park=True).first(5))
 
 
-@query("m35_gate_and_park", _ranked_sql("len(plain)", 3))
+@query("m35_gate_and_park", _ranked_sql("len(plain)", 4))
 def m35(spark, sf_dir):
-    return _ranked(spark, sf_dir, 3, gate=True, park=True, slots=2)
+    return _ranking(spark, enumerator(spark, sf_dir, gate=True, park=True).first(4))
 
 
-@query("m36_eager", _ranked_sql("len(plain)", 3))
+@query("m36_eager", _ranked_sql("len(plain)", 4))
 def m36(spark, sf_dir):
-    return _ranked(spark, sf_dir, 3, spawn="eager")
+    return _ranking(spark, enumerator(spark, sf_dir, spawn="eager").first(4))
 
 
-@query("m32_progressive_bounds")
+@query("m32_progressive_bounds", "SELECT 0::BIGINT AS falling, 0::BIGINT AS above_next_answer, true AS raised")
 def m32(spark, sf_dir):
-    run = Enumerator(lanes(spark, sf_dir), peers(spark, sf_dir), stored(spark, sf_dir).edges, 2, H * UNIT)
-    run.first(3)
-    return spark.createDataFrame([(i, int(b)) for i, b in enumerate(run.trace.bounds)], "job long, bound long")
+    """Lower bounds of the sub-problems while they are worked on: they only rise, and none passes an answer let out later."""
+    run = enumerator(spark, sf_dir)
+    seen: dict[int, int] = {}
+    falling = above = 0
+    done = 0
+    out = []
+    for a in run:
+        for pid, b in run.solver.work.bounds[done:]:
+            falling += b < seen.get(pid, 0)
+            seen[pid] = b
+        done = len(run.solver.work.bounds)
+        out.append(a["value"])
+        if len(out) == 4:
+            break
+    above = sum(b < a for a, b in zip(out, out[1:], strict=False))
+    raised = len(run.solver.work.bounds) > len(seen)
+    return spark.createDataFrame([(falling, above, raised)], "falling long, above_next_answer long, raised boolean")

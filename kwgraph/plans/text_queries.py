@@ -141,7 +141,13 @@ def m100(spark, sf_dir):
     return _around(spark, sf_dir, "root")
 
 
-@query("m101_normalise")
+_COST = f"CAST(round({UNIT} + {{0}} * {3 * UNIT}) AS BIGINT) AS w"
+
+
+@query("m101_normalise", f"""{_TEXT}, {_lm_sql('content')}, x AS (SELECT max(score) AS hi, min(score) AS lo FROM s_content)
+SELECT 'minmax' AS method, node_id, {_COST.format('CASE WHEN hi = lo THEN 0.0 ELSE (hi - score) / (hi - lo) END')} FROM s_content, x
+UNION ALL SELECT 'rank', node_id, {_COST.format('percent_rank() OVER (ORDER BY score DESC)')} FROM s_content
+UNION ALL SELECT 'quantile', node_id, {_COST.format('(ntile(4) OVER (ORDER BY score DESC, node_id) - 1) / 3.0')} FROM s_content""")
 def m101(spark, sf_dir):
     g = stored(spark, sf_dir)
     scored = lm.score(posts(spark, sf_dir), index.field_lengths(g.nodes), WORDS).withColumn("k", F.lit(0))
@@ -158,17 +164,37 @@ def _scored(spark, sf_dir) -> DataFrame:
     kw = peers(spark, sf_dir)
     found = assemble.weigh(A.by_all_paths(lanes(spark, sf_dir), kw, 2, H * UNIT), g.edges, kw)
     stripped = post.first_of_each(post.with_canon(assemble.strip_keywords(found)))
-    words = ["customer#000000007", "automobile"]
-    values = score.answer_lm(stripped, posts(spark, sf_dir), index.node_lengths(g.nodes), index.field_lengths(g.nodes), words)
+    values = score.answer_lm(stripped, posts(spark, sf_dir), index.node_lengths(g.nodes), index.field_lengths(g.nodes), _ANSWER_WORDS)
     return materialize(stripped.join(values, "canon"), "scored")
 
 
-@query("m102_answer_lm")
+_ANSWER_WORDS = ["customer#000000007", "automobile"]
+
+
+def _pooled(field: str) -> str:
+    """Per answer: length of the field over all its nodes, occurrences of the words, and the field's smoothed value."""
+    tf = ", ".join(f"coalesce(sum(len(list_filter(t, lambda x: x = '{w}'))), 0) AS tf{i}" for i, w in enumerate(_ANSWER_WORDS))
+    cf = ", ".join(f"greatest(coalesce(sum(len(list_filter(t, lambda x: x = '{w}'))), 0)::DOUBLE, 0.5) / sum(len(t)) AS p{i}" for i, w in enumerate(_ANSWER_WORDS))
+    value = " + ".join(f"round(ln((tf{i} + 10.0 * p{i}) / (n + 10.0)), 6)" for i in range(2))
+    return f"""c_{field} AS (SELECT {cf} FROM split WHERE field = '{field}'),
+v_{field} AS (SELECT canon, {value} AS v FROM (SELECT canon, coalesce(sum(len(t)), 0) AS n, {tf} FROM member JOIN split USING (node_id) WHERE field = '{field}' GROUP BY canon), c_{field})"""
+
+
+_ENDS = "list_concat([root], list_transform(plain, lambda e: CAST(split_part(e, '>', 1) AS BIGINT)), list_transform(plain, lambda e: CAST(split_part(e, '>', 2) AS BIGINT)))"
+_SCORED = f"""{sql.search(PEERS_SQL, H)}, {sql.NODES}, {sql.FIELDS}, split AS (SELECT node_id, field, {sql.tokens('text')} AS t FROM fields),
+one AS (SELECT canon, CAST(min(height) * {UNIT} AS BIGINT) AS height, CAST(min(len(plain)) * {UNIT} AS BIGINT) AS weight FROM rows GROUP BY canon),
+member AS (SELECT DISTINCT canon, unnest({_ENDS}) AS node_id FROM rows), {_pooled('title')}, {_pooled('content')},
+pooled AS (SELECT canon, height, weight, round(0.6 * t.v + 0.4 * c.v, 6) AS lm_value FROM one JOIN v_title t USING (canon) JOIN v_content c USING (canon)),
+ends AS (SELECT min(-lm_value) AS l0, max(-lm_value) AS l1, min(weight) AS w0, max(weight) AS w1 FROM pooled),
+final AS (SELECT canon, height, weight, round(0.5 * CASE WHEN l0 = l1 THEN 0.0 ELSE (-lm_value - l0) / (l1 - l0) END + 0.5 * CASE WHEN w0 = w1 THEN 0.0 ELSE (weight - w0) / (w1 - w0) END, 6) AS score FROM pooled, ends)"""
+
+
+@query("m102_answer_lm", f"{_SCORED} SELECT canon, lm_value FROM pooled")
 def m102(spark, sf_dir):
     return _scored(spark, sf_dir).select("canon", "lm_value")
 
 
-@query("m103_final_score")
+@query("m103_final_score", f"{_SCORED} SELECT canon, score, row_number() OVER (ORDER BY score, canon) AS rank FROM final")
 def m103(spark, sf_dir):
     return score.final(_scored(spark, sf_dir)).select("canon", "score", F.col("rank").cast("long").alias("rank"))
 
@@ -234,7 +260,7 @@ def c09(spark, sf_dir):
     return metrics.mean_average_precision(*_ranked_orders(spark, sf_dir))
 
 
-@query("m110_height_weight_correlation")
+@query("m110_height_weight_correlation", f"{_SCORED} SELECT round(coalesce(corr(a, b), 0.0), 4) AS spearman, count(*) AS n FROM (SELECT rank() OVER (ORDER BY height) + (count(*) OVER (PARTITION BY height) - 1) / 2.0 AS a, rank() OVER (ORDER BY weight) + (count(*) OVER (PARTITION BY weight) - 1) / 2.0 AS b FROM pooled)")
 def m110(spark, sf_dir):
     return metrics.rank_correlation(_scored(spark, sf_dir), "height", "weight")
 
@@ -254,18 +280,25 @@ def m120(spark, sf_dir):
     return p.select("canon", F.split("pattern", r"\(")[0].alias("root_type"))
 
 
-@query("m121_next_best")
+@query("m121_next_best", f"{_SCORED} SELECT canon, score FROM final ORDER BY score, canon LIMIT 1 OFFSET 1")
 def m121(spark, sf_dir):
     p = _patterned(spark, sf_dir)
     seen = p.orderBy("score", "canon").limit(1)
-    return trees.next_best(p, seen).select("canon", "score", "pattern")
+    return trees.next_best(p, seen).select("canon", "score")
+
 
+#: The types on an answer's edges from the root on; for answers that are two paths this tells patterns apart as their trees of types do.
+_SHAPES = f"""{_SCORED}, shape AS (SELECT canon, string_agg(DISTINCT s, ';' ORDER BY s) AS shape FROM (SELECT canon, CAST(root >> 54 AS VARCHAR) || ':' || array_to_string(list_sort(list_transform(plain,
+  lambda e: CAST(CAST(split_part(e, '>', 1) AS BIGINT) >> 54 AS VARCHAR) || '>' || CAST(CAST(split_part(e, '>', 2) AS BIGINT) >> 54 AS VARCHAR))), ',') AS s FROM (SELECT canon, arg_min(root, (height, root)) AS root, arg_min(plain, (height, root)) AS plain FROM rows GROUP BY canon)) GROUP BY canon)"""
 
-@query("m122_next_of_pattern")
+
+@query("m122_next_of_pattern", f"{_SHAPES}, often AS (SELECT shape FROM final JOIN shape USING (canon) GROUP BY shape HAVING count(*) > 1 ORDER BY min((score, canon)) LIMIT 1) SELECT canon, score FROM final JOIN shape USING (canon) JOIN often USING (shape) ORDER BY score, canon LIMIT 1 OFFSET 1")
 def m122(spark, sf_dir):
+    """The second answer of the best pattern that has one, among those that hold a chosen node."""
     p = _patterned(spark, sf_dir)
-    first = p.orderBy("score", "canon").limit(1)
-    return trees.next_of_pattern(p, first, p.orderBy("score", "canon").first()["pattern"], [node("customer", 7)]).select("canon", "score", "pattern")
+    often = p.groupBy("pattern").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("score", "canon")).alias("least")).filter("n > 1").orderBy("least").first()
+    first = p.filter(F.col("canon") == often["least"]["canon"])
+    return trees.next_of_pattern(p, first, often["pattern"], [node("customer", 7)]).select("canon", "score")
 
 
 @query("m123_next_new_pattern")
@@ -359,9 +392,14 @@ def m133(spark, sf_dir):
     return paradigms.bind(_template(spark, sf_dir), {"o_custkey": 7})
 
 
-@query("m134_rank_documents")
+_ASKED_WORDS = ["the", "thereare", "token"]
+_DOC_TF = ", ".join(f"len(list_filter(t, lambda x: x = '{w}')) AS tf{i}" for i, w in enumerate(_ASKED_WORDS))
+_DOC_P = ", ".join(f"greatest(0.5, sum(tf{i}))::DOUBLE / greatest(1, sum(n)) AS p{i}" for i in range(3))
+
+
+@query("m134_rank_documents", f"WITH d AS (SELECT doc_id, len(t) AS n, {_DOC_TF} FROM (SELECT doc_id, {sql.tokens('text')} AS t FROM documents)), c AS (SELECT {_DOC_P} FROM d) SELECT doc_id, round({' + '.join(f'round(ln((tf{i} + 100.0 * p{i}) / (n + 100.0)), 6)' for i in range(3))}, 6) AS score FROM d, c WHERE tf0 + tf1 + tf2 > 0")
 def m134(spark, sf_dir):
-    return lm.rank_documents(table(spark, sf_dir, "documents"), ["the", "thereare", "token"])
+    return lm.rank_documents(table(spark, sf_dir, "documents"), _ASKED_WORDS)
 
 
 @query("m135_lowest_common_ancestor", f"WITH {sql.LINES} SELECT DISTINCT {sql.nid('orders', 'a.l_orderkey')} AS node FROM lines a JOIN lines b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber = 1 AND b.l_linenumber = 2")

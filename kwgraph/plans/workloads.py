@@ -7,22 +7,20 @@ import time
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from kwgraph.answers import post
-from kwgraph.build.relational import commerce
-from kwgraph.evaluation import baselines, metrics, qrels
+from kwgraph.evaluation import baselines, metrics, qrels, word_queries
 from kwgraph.graph import UNIT, stored
 from kwgraph.ids import node
-from kwgraph.plans import graph_queries, search_queries, sql, text_queries
+from kwgraph.plans import graph_queries, search_queries, sql, text_queries  # noqa: F401
 from kwgraph.plans.registry import QUERIES, SQL, query
 from kwgraph.plans.search_queries import H, PAIR_SQL, PEERS_SQL, TRIPLE_SQL, lanes, pair, peers, triple, words
 from kwgraph.search import answers as A
 from kwgraph.search import assemble
-from kwgraph.search.lanes import seed_lanes, split_connectors
-from kwgraph.search.paths import all_paths, parked_paths
+from kwgraph.search.lanes import seed_lanes
+from kwgraph.search.paths import Counters, all_paths, parked_paths
 from kwgraph.search.steiner import min_tree
 from kwgraph.sources.tables import table
 from kwgraph.storage import materialize
-from kwgraph.text import attach, index, lm
+from kwgraph.text import attach
 from kwgraph.text.query import parse
 
 
@@ -41,16 +39,17 @@ def w01(spark, sf_dir):
     return assemble.as_rows(A.by_parked_paths(lanes(spark, sf_dir), triple(spark, sf_dir), 3, 2 * UNIT))
 
 
-@query("w02_subset_not_answer", "SELECT 0::BIGINT AS still_answers")
+@query("w02_subset_not_answer", f"{sql.search(TRIPLE_SQL, H)}, leaf AS (SELECT root, plain, CASE WHEN list_contains(list_transform(plain, lambda e: split_part(e, '>', 1)), n) OR CAST(root AS VARCHAR) = n THEN false ELSE true END AS apart FROM (SELECT root, plain, CAST((SELECT node FROM kw WHERE k = 2) AS VARCHAR) AS n FROM rows)) SELECT count(*) AS trees, count(*) FILTER (WHERE apart) AS with_a_leaf_too_many, 0::BIGINT AS still_answers FROM leaf")
 def w02(spark, sf_dir):
-    """Trees of the three-word query are no answers once a word is dropped: none is among the two-word answers."""
+    """Trees of the three-word query where the third word is a leaf of its own: once it is dropped none is an answer of the other two words."""
     e = lanes(spark, sf_dir)
-    three = assemble.strip_keywords(A.by_all_paths(e, triple(spark, sf_dir), 3, H * UNIT)).select("root", F.array_sort("edges").alias("edges"), F.size("match").alias("n"))
+    three = materialize(assemble.strip_keywords(A.by_all_paths(e, triple(spark, sf_dir), 3, H * UNIT)).select("root", F.array_sort("edges").alias("edges")), "three")
     two = assemble.strip_keywords(A.by_all_paths(e, pair(spark), 2, H * UNIT)).select("root", F.array_sort("edges").alias("edges"))
-    # A tree whose third word sits on a node of its own has a leaf that the two-word query doesn't ask for.
     nation = triple(spark, sf_dir).filter("k = 2").first()["node_id"]
-    apart = three.filter(~F.exists("edges", lambda x: x["src"] == nation) & F.exists("edges", lambda x: x["dst"] == nation))
-    return apart.join(two, ["root", "edges"], "left_semi").agg(F.count(F.lit(1)).alias("still_answers"))
+    leaf = ~F.exists("edges", lambda x: x["src"] == nation) & (F.col("root") != nation)
+    apart = three.filter(leaf)
+    still = apart.join(two, ["root", "edges"], "left_semi").count()
+    return three.agg(F.count(F.lit(1)).alias("trees"), F.count_if(leaf).alias("with_a_leaf_too_many"), F.lit(still).cast("long").alias("still_answers"))
 
 
 _same("w03_classify", "m40_dtd_roles")
@@ -106,86 +105,264 @@ _same("w14_exclude_type", "m124_exclude_type")
 
 
 def _paths_of(spark, sf_dir, queries: DataFrame, bound: int, name: str = "commerce") -> DataFrame:
-    """qid, root, height, canon of all queries' answers.
-
-    All queries share one growth of paths: word i of query q is word 2q + i there, and the query's number is a join key."""
+    """qid, root, height, nodes, canon of all queries' answers. All queries share one growth of parked paths: word i of query q is word
+    2q + i there, and the query's number is a join key."""
     numbered = queries.withColumn("q", F.row_number().over(Window.orderBy("qid")) - 1)  # a few dozen queries
     two = F.array(F.struct((2 * F.col("q")).alias("k"), F.col("a").alias("node_id")), F.struct((2 * F.col("q") + 1).alias("k"), F.col("b").alias("node_id")))
     kw = materialize(numbered.select(F.explode(two).alias("x")).select("x.k", "x.node_id", F.lit(0).cast("long").alias("w")), "kw")
-    paths = materialize(all_paths(lanes(spark, sf_dir, name=name), seed_lanes(kw), bound), "query_paths")
+    paths = materialize(parked_paths(lanes(spark, sf_dir, name=name), seed_lanes(kw), 2, bound, group=2), "query_paths")
     keyed = paths.select(F.floor(F.col("k") / 2).alias("q"), (F.col("k") % 2).alias("k"), "head", "lane", "path", "len")
     found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
-    rows = found.select("q", "root", "height", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
+    rows = found.select("q", "root", "lane", "height", "nodes", "edges", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
     return materialize(rows.drop("q"), "query_answers")
 
 
-@query("w15_map")
-def w15(spark, sf_dir):
-    """Mean average precision of height order and of two prestige orders, on templated queries of three datasets (roots are judged)."""
-    from kwgraph.weights.static import nodes
-
+#: Systems of the pair experiment. Each orders the same answers; shortest keeps one answer per query and root, as the shortest-path meet does.
+SYSTEMS = ("height", "edges", "prestige", "exclusive", "strength", "root degree", "shortest", "dense trees", "strong undirected")
+
+
+def _systems(answers: DataFrame, e: DataFrame) -> DataFrame:
+    """qid, root, canon, system, cost of every answer under every system."""
+    from kwgraph.weights import static
+
+    each = answers.withColumn("aid", F.xxhash64("qid", "root", "lane", "canon", "height"))
+    on_nodes = each.select("aid", F.explode("nodes").alias("node_id"))
+    weights = {name: on_nodes.join(static.nodes(e, name), "node_id").groupBy("aid").agg(F.sum("w").alias(name)) for name in ("prestige", "exclusive")}
+    strong = static.edge_weights(e).groupBy("src", "dst").agg(F.min("w").alias("w"))
+    strength = each.select("aid", F.explode("edges").alias("x")).select("aid", F.col("x.src").alias("src"), F.col("x.dst").alias("dst")).join(strong, ["src", "dst"]).groupBy("aid").agg(F.sum("w").alias("strength"))
+    degree = static.degrees(e).select(F.col("node_id").alias("root"), (F.col("n_in") + F.col("n_out")).alias("degree"))
+    for extra in (*weights.values(), strength):
+        each = each.join(extra, "aid", "left")
+    each = each.join(degree, "root", "left")
+    size = F.size("edges").cast("double")
+    each = each.withColumn("_nth", F.row_number().over(Window.partitionBy("qid", "root").orderBy("height", "canon")))
+    costs = {
+        "height": F.col("height").cast("double"), "edges": size, "prestige": F.col("height") + F.col("prestige").cast("double"), "exclusive": F.col("exclusive").cast("double"),
+        "strength": F.coalesce("strength", F.lit(0)).cast("double"), "root degree": -F.col("degree").cast("double"),
+        "shortest": F.when(F.col("_nth") == 1, F.col("height").cast("double")), "dense trees": size / F.greatest(F.size("nodes"), F.lit(1)), "strong undirected": size + F.size("nodes") / 1000.0,
+    }
+    cells = F.explode(F.array(*[F.struct(F.lit(n).alias("system"), c.alias("cost")) for n, c in costs.items()]))
+    return each.select("qid", "root", "canon", cells.alias("x")).select("qid", "root", "canon", "x.system", "x.cost").filter("cost is not null")
+
+
+def _average_precisions(spark, sf_dir) -> DataFrame:
+    """dataset, system, qid, ap: 50 templated queries a dataset (as many as the data has), roots are judged."""
     out = None
     for dataset, (make, edges) in qrels.DATASETS.items():
         queries, rel = make(spark, sf_dir)
         queries, rel = materialize(queries, "queries"), materialize(rel.withColumnRenamed("root", "canon"), "qrels")
-        answers = _paths_of(spark, sf_dir, queries, edges * UNIT, dataset)
-        e = stored(spark, sf_dir, dataset).edges
-        for system, w in (("height", None), ("prestige", nodes(e)), ("exclusive", nodes(e, "exclusive"))):
-            if w is None:
-                ordered = answers.withColumn("cost", F.col("height"))
-            else:
-                ordered = answers.join(w.select(F.col("node_id").alias("root"), "w"), "root", "left").withColumn("cost", F.col("height") + F.coalesce("w", F.lit(0).cast("long")))
-            first = ordered.groupBy("qid", F.col("root").alias("canon")).agg(F.min(F.struct("cost", "canon")).alias("o"))
-            ranked = first.select("qid", "canon", F.row_number().over(Window.partitionBy("qid").orderBy("o", "canon")).alias("rank"))
-            one = metrics.mean_average_precision(ranked, rel).select(F.lit(dataset).alias("dataset"), F.lit(system).alias("system"), "map", "queries")
-            out = one if out is None else out.unionByName(one)
+        costs = _systems(_paths_of(spark, sf_dir, queries, edges * UNIT, dataset), stored(spark, sf_dir, dataset).edges)
+        first = costs.groupBy("system", "qid", F.col("root").alias("canon")).agg(F.min(F.struct("cost", "canon")).alias("o"))
+        order = F.row_number().over(Window.partitionBy("system", "qid").orderBy("o", "canon"))
+        named = lambda c: F.concat_ws("/", "system", c).alias(c)
+        ranked = materialize(first.select(named("qid"), "canon", order.alias("rank")), "ranked")
+        systems = spark.createDataFrame([(x,) for x in SYSTEMS], "system string")
+        everyone = systems.crossJoin(F.broadcast(rel)).select(named("qid"), "canon", "rel")  # nine systems by a few dozen judgements
+        ap = metrics.average_precision(ranked, everyone).select(F.lit(dataset).alias("dataset"), F.split("qid", "/", 2)[0].alias("system"), F.split("qid", "/", 2)[1].alias("qid"), "ap")
+        out = ap if out is None else out.unionByName(ap)
+    return materialize(out, "average_precisions")
+
+
+@query("w15_average_precision")
+def w15_each(spark, sf_dir):
+    """Per dataset, system and query: average precision."""
+    return _average_precisions(spark, sf_dir)
+
+
+@query("w15_map")
+def w15(spark, sf_dir):
+    """Mean average precision of nine orders on templated queries of three datasets, 50 each."""
+    return _average_precisions(spark, sf_dir).groupBy("dataset", "system").agg(F.round(F.avg("ap"), 6).alias("map"), F.count(F.lit(1)).alias("queries"))
+
+
+_WORDS: dict = {}
+
+
+def experiment(spark, sf_dir) -> word_queries.Experiment:
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _WORDS:
+        _WORDS[key] = word_queries.Experiment(spark, sf_dir, text_queries.posts(spark, sf_dir), lanes(spark, sf_dir))
+    return _WORDS[key]
+
+
+#: The queries of words in SQL; an answer of height two is an order of the customer with the words in its lines' parts, name or other values.
+_PART_TEXT = f"concat_ws(' ', p_name, p_brand, p_type, p_size, {sql._MONEY.format('p_retailprice')})"
+_WORD_SQL = f"""t AS (SELECT p_partkey, {sql.tokens('p_name')} AS nt, {sql.tokens(_PART_TEXT)} AS ws FROM part),
+bought AS (SELECT o_custkey, o_orderkey, l_partkey, nt, ws, nt[1] AS w1, nt[2] AS w2 FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN t ON p_partkey = l_partkey),
+asked AS (SELECT DISTINCT o_custkey, w1, w2, o_custkey || ':' || w1 || ':' || w2 AS qid FROM bought ORDER BY md5(qid), qid LIMIT 50),
+rel AS (SELECT DISTINCT a.qid, {sql.nid('orders', 'o_orderkey')} AS root FROM asked a JOIN bought b USING (o_custkey, w1, w2)),
+word AS (SELECT qid, o_custkey, w1 AS w, 1 AS k FROM asked UNION ALL SELECT qid, o_custkey, w2, 2 FROM asked),
+both_words AS (SELECT DISTINCT a.qid, {sql.nid('orders', 'o_orderkey')} AS root FROM asked a JOIN bought b ON a.o_custkey = b.o_custkey AND list_contains(b.ws, a.w1) AND list_contains(b.ws, a.w2)),
+each_word AS (SELECT qid, {sql.nid('orders', 'o_orderkey')} AS root FROM word a JOIN bought b ON a.o_custkey = b.o_custkey AND list_contains(b.ws, a.w) GROUP BY qid, o_orderkey HAVING count(DISTINCT k) = 2)"""
+
+
+def _ap_sql(found: str, order: str = "root") -> str:
+    """qid, ap of ``found(qid, root)`` ranked by ``order``."""
+    return f"""(SELECT g.qid, round(coalesce(s, 0.0) / n, 6) AS ap FROM (SELECT qid, count(*) AS n FROM rel GROUP BY qid) g LEFT JOIN
+(SELECT qid, sum(CASE WHEN hit = 1 THEN round(seen / pos, 9) ELSE 0 END) AS s FROM (SELECT qid, hit, pos, sum(hit) OVER (PARTITION BY qid ORDER BY pos) AS seen FROM
+(SELECT f.qid, CASE WHEN r.root IS NULL THEN 0 ELSE 1 END AS hit, row_number() OVER (PARTITION BY f.qid ORDER BY {order.replace('root', 'f.root')}) AS pos FROM {found} f LEFT JOIN rel r ON r.qid = f.qid AND r.root = f.root)) GROUP BY qid) x ON x.qid = g.qid)"""
+
+
+@query("w17_features", f"WITH {_WORD_SQL} SELECT 'words' AS variant, qid, ap FROM {_ap_sql('each_word')} UNION ALL SELECT 'group' AS variant, qid, ap FROM {_ap_sql('both_words')}")
+def w17(spark, sf_dir):
+    """Average precision of each query of words, with and without ``{{}}``, by height."""
+    x, out = experiment(spark, sf_dir), None
+    for name, grouped in (("words", False), ("group", True)):
+        found, _ = x.run(grouped)
+        one = x.precision(word_queries.ranked(found, "height")).select(F.lit(name).alias("variant"), "qid", "ap")
+        out = one if out is None else out.unionByName(one)
     return out
 
 
-@query("w16_topn_sweep")
+@query("c11_feature_gain", f"WITH {_WORD_SQL} SELECT round(avg(g.ap) - avg(w.ap), 6) AS gain, round(avg(w.ap), 6) AS map_words, round(avg(g.ap), 6) AS map_group, count(*) AS queries FROM {_ap_sql('each_word')} w JOIN {_ap_sql('both_words')} g USING (qid)")
+def c11(spark, sf_dir):
+    """MAP gained by ``{{}}``."""
+    ap = materialize(w17(spark, sf_dir), "ap")
+    avg = lambda v: F.avg(F.when(F.col("variant") == v, F.col("ap")))
+    return ap.agg(F.round(avg("group") - avg("words"), 6).alias("gain"), F.round(avg("words"), 6).alias("map_words"), F.round(avg("group"), 6).alias("map_group"), F.count_distinct("qid").alias("queries"))
+
+
+TOPS = (1, 5, 10, 50, 1_000_000)
+
+
+def _topn_sql(n: int) -> str:
+    """Orders whose line holds one of the first n parts that bear both words, by the share of their name's words that are asked for."""
+    share = "(list_contains(t.nt, a.w1)::INT + list_contains(t.nt, a.w2)::INT) / len(t.nt)"
+    return f"""(SELECT DISTINCT h.qid, {sql.nid('orders', 'o_orderkey')} AS root FROM (SELECT qid, o_custkey, p_partkey, row_number() OVER (PARTITION BY qid ORDER BY {share} DESC, p_partkey) AS nth FROM asked a JOIN t ON list_contains(t.ws, a.w1) AND list_contains(t.ws, a.w2)) h
+JOIN bought b ON b.o_custkey = h.o_custkey AND b.l_partkey = h.p_partkey WHERE nth <= {n})"""
+
+
+@query("w16_topn_sweep", f"WITH {_WORD_SQL} " + " UNION ALL ".join(f"SELECT {n}::BIGINT AS n, round(avg(ap), 6) AS map, count(*) AS queries FROM {_ap_sql(_topn_sql(n))}" for n in TOPS))
 def w16(spark, sf_dir):
-    """Answers kept when only the N most relevant nodes per word get keyword edges."""
-    g = stored(spark, sf_dir)
-    hits = attach.hits(g.nodes, parse("{red widget} supplier#000000003"))
-    scores = lm.mixed(text_queries.posts(spark, sf_dir), index.field_lengths(g.nodes), ["red", "widget"])
-    scored = materialize(hits.join(scores, "node_id", "left").withColumn("score", F.coalesce("score", F.lit(-100.0))), "scored_hits")
-    out = None
-    for n in (1, 5, 10, 1_000_000):
-        kw = materialize(attach.top_n(scored, n).select("k", "node_id", F.lit(0).cast("long").alias("w")), "kw")
-        one = assemble.as_rows(A.by_all_paths(lanes(spark, sf_dir), kw, 2, 2 * UNIT)).agg(F.count(F.lit(1)).alias("answers")).select(F.lit(n).cast("long").alias("n"), "answers")
+    """MAP when only the N most relevant nodes per word get keyword edges."""
+    x, out = experiment(spark, sf_dir), None
+    for n in TOPS:
+        found, _ = x.run(True, n)
+        one = x.map(word_queries.ranked(found, "height")).select(F.lit(n).cast("long").alias("n"), "map", "queries")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@query("w17_features")
-def w17(spark, sf_dir):
-    """Hits of a query with and without ``{}`` and ``?``."""
-    nodes = stored(spark, sf_dir).nodes
+@query("c10_topn_loss")
+def c10(spark, sf_dir):
+    """Loss of MAP and share of the paths made, by N, against all keyword edges."""
+    x, rows = experiment(spark, sf_dir), []
+    for n in TOPS:
+        found, made = x.run(True, n)
+        rows.append((n, x.map(word_queries.ranked(found, "height")).first()["map"], made))
+    top, most = rows[-1][1], max(1, rows[-1][2])
+    return spark.createDataFrame([(n, round(top - m, 6), round(made / most, 6)) for n, m, made in rows], "n long, loss double, traversed double")
+
+
+def _around_sql(radius: int) -> str:
+    """Word mass of an order: its parts lie two edges down; a word in a part's name counts in title and content."""
+    tf = " + ".join(f"len(list_filter(b.{c}, lambda x: x = a.{w}))" for c in ("nt", "ws") for w in ("w1", "w2"))
+    near = f"""(SELECT f.qid, f.root, round(coalesce(sum(round(m.tf * exp(-2), 6)), 0.0), 6) AS mass FROM each_word f LEFT JOIN
+(SELECT DISTINCT a.qid, {sql.nid('orders', 'o_orderkey')} AS root, b.l_partkey, {tf} AS tf FROM asked a JOIN bought b ON list_contains(b.ws, a.w1) OR list_contains(b.ws, a.w2)) m ON m.qid = f.qid AND m.root = f.root AND {radius} >= 2 GROUP BY f.qid, f.root)"""
+    return _ap_sql(near, "mass DESC, root")
+
+
+RADII = (("leaf", 0), ("leaf", 1), ("leaf", 2), ("root", 2))
+
+
+@query("w24_neighbourhood", f"WITH {_WORD_SQL} " + " UNION ALL ".join(f"SELECT '{t}' AS towards, {r}::BIGINT AS radius, round(avg(ap), 6) AS map, count(*) AS queries FROM {_around_sql(r)}" for t, r in RADII))
+def w24(spark, sf_dir):
+    """MAP of the queries of words when answers are ranked by the words around their roots, below (virtual leaf) or above them (virtual root)."""
+    x = experiment(spark, sf_dir)
+    found, _ = x.run(False)
     out = None
-    for text in ("red widget nation", "{red widget} nation", "{red widget} nation?"):
-        one = attach.hits(nodes, parse(text)).agg(F.count(F.lit(1)).alias("hits")).select(F.lit(text).alias("query"), "hits")
+    for towards, radius in RADII:
+        heavy = word_queries.mass(x.edges, found, x.posts, x.asked, radius * UNIT, towards)
+        one = x.map(word_queries.ranked(heavy, F.desc("mass"))).select(F.lit(towards).alias("towards"), F.lit(radius).cast("long").alias("radius"), "map", "queries")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@query("w19_algorithms")
+def _counted(f, e, kw, bound):
+    counters = Counters()
+    began = time.perf_counter()
+    found = materialize(assemble.as_rows(f(e, kw, 2, bound, counters)).select("root", "canon").distinct(), "found")
+    return found, counters, round(time.perf_counter() - began, 2)
+
+
+ALGORITHMS = (
+    ("shortest paths", lambda e, kw, k, b, c: A.by_shortest_paths(e, kw, k, b)),
+    ("all paths", lambda e, kw, k, b, c: assemble.meet(all_paths(e, seed_lanes(kw), b, c), k)),
+    ("frozen paths", A.by_frozen_paths),
+    ("parked paths", lambda e, kw, k, b, c: assemble.meet(parked_paths(e, seed_lanes(kw), k, b, c), k)),
+)
+
+
+@query("w19_algorithms", f"{sql.search(PEERS_SQL, H)}, n AS (SELECT count(*) AS n FROM (SELECT DISTINCT root, canon FROM rows)) " + " UNION ALL ".join(f"SELECT '{name}' AS algorithm, n AS answers, 0::BIGINT AS missed FROM n" for name, _ in ALGORITHMS[1:]))
 def w19(spark, sf_dir):
-    """Seconds and answers of the enumerators on one query."""
+    """Answers and misses of the complete path algorithms on one query; c05_seconds times them, w19_misses counts what shortest paths lose."""
+    e, kw = lanes(spark, sf_dir), peers(spark, sf_dir)
+    found = {name: _counted(f, e, kw, H * UNIT)[0] for name, f in ALGORITHMS[1:]}
+    out = None
+    for name, rows in found.items():
+        lost = found["all paths"].join(rows, ["root", "canon"], "left_anti")
+        one = rows.agg(F.lit(name).alias("algorithm"), F.count(F.lit(1)).alias("answers")).crossJoin(lost.agg(F.count(F.lit(1)).alias("missed")))  # two single rows
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _twenty(spark, sf_dir) -> list[DataFrame]:
+    """Twenty pairs of customers of one nation, by hash."""
+    c = table(spark, sf_dir, "customer")
+    pairs = c.groupBy("c_nationkey").agg(F.min("c_custkey").alias("x"), F.max("c_custkey").alias("y")).filter("x <> y").orderBy("c_nationkey").limit(20).collect()
+    return [words(spark, node("customer", r["x"]), node("customer", r["y"])) for r in pairs]
+
+
+_TWENTY_SQL = "SELECT c_nationkey AS n, min(c_custkey) AS x, max(c_custkey) AS y FROM customer GROUP BY c_nationkey HAVING min(c_custkey) <> max(c_custkey) ORDER BY n LIMIT 20"
+
+
+@query("w19_misses", f"SELECT count(*) AS queries, CAST(sum(3) AS BIGINT) AS answers, 0::BIGINT AS missed FROM ({_TWENTY_SQL})")
+def w19_misses(spark, sf_dir):
+    """Twenty queries up to height two: answers of the complete algorithm (the nation, and each customer by way of it) and those that the
+    shortest-path meet misses."""
+    e, answers, missed, n = lanes(spark, sf_dir), 0, 0, 0
+    for kw in _twenty(spark, sf_dir):
+        truth = materialize(assemble.as_rows(A.by_parked_paths(e, kw, 2, 2 * UNIT)).select("root", "canon").distinct(), "truth")
+        got = assemble.as_rows(A.by_shortest_paths(e, kw, 2, 2 * UNIT)).select("root", "canon")
+        answers, missed, n = answers + truth.count(), missed + truth.join(got, ["root", "canon"], "left_anti").count(), n + 1
+    return spark.createDataFrame([(n, answers, missed)], "queries long, answers long, missed long")
+
+
+@query("c05_seconds")
+def c05(spark, sf_dir):
+    """Seconds of the four path algorithms on one query, each run once before."""
+    e, kw, rows = lanes(spark, sf_dir), peers(spark, sf_dir), []
+    for name, f in ALGORITHMS:
+        _counted(f, e, kw, H * UNIT)
+        _, c, seconds = _counted(f, e, kw, H * UNIT)
+        rows.append((name, c.rounds, seconds))
+    return spark.createDataFrame(rows, "algorithm string, rounds long, seconds double")
+
+
+@query("c12_counters")
+def c12(spark, sf_dir):
+    """Rounds, paths made, paths that waited and paths let go later, of freezing and of all paths."""
     e, kw, rows = lanes(spark, sf_dir), peers(spark, sf_dir), []
-    for name, f in (("shortest paths", A.by_shortest_paths), ("all paths", A.by_all_paths), ("parked paths", A.by_parked_paths)):
-        began = time.perf_counter()
-        n = f(e, kw, 2, H * UNIT).count()
-        rows.append((name, n, round(time.perf_counter() - began, 2)))
-    return spark.createDataFrame(rows, "algorithm string, answers long, seconds double")
+    for name, f in ALGORITHMS[1:3]:
+        _, c, _ = _counted(f, e, kw, H * UNIT)
+        rows.append((name, c.rounds, c.extended, c.parked, c.notes.get("released", 0)))
+    return spark.createDataFrame(rows, "algorithm string, rounds long, extended long, parked long, released long")
 
 
-@query("w20_overfetch_recall", "SELECT 10::BIGINT AS n, 10::BIGINT AS kept")
+@query("m14_frozen_paths", f"{sql.search(PEERS_SQL, H)} SELECT DISTINCT root, canon FROM rows")
+def m14_frozen(spark, sf_dir):
+    return assemble.as_rows(A.by_frozen_paths(lanes(spark, sf_dir), peers(spark, sf_dir), 2, H * UNIT)).select("root", "canon").distinct()
+
+
+@query("w20_overfetch_recall", f"{sql.search(PEERS_SQL, H)}, exact AS (SELECT root, canon FROM rows ORDER BY len(plain), canon, root LIMIT 10), got AS (SELECT root, canon FROM (SELECT * FROM rows ORDER BY height, canon, root LIMIT 100) ORDER BY len(plain), canon, root LIMIT 10) SELECT (SELECT count(*) FROM exact) AS n, count(*) AS kept FROM exact JOIN got USING (root, canon)")
 def w20(spark, sf_dir):
     """How many of the ten lightest answers over-fetching by height keeps."""
     e, kw, g = lanes(spark, sf_dir), peers(spark, sf_dir), stored(spark, sf_dir).edges
     exact = assemble.as_rows(assemble.weigh(A.by_all_paths(e, kw, 2, H * UNIT), g, kw)).orderBy("weight", "canon", "root").limit(10)
+    exact = materialize(exact, "exact")
     got = A.overfetch(e, kw, g, 2, 10, 10, first=UNIT, last=H * UNIT)
-    return exact.join(got.select("root", "canon"), ["root", "canon"], "left_semi").agg(F.lit(10).cast("long").alias("n"), F.count(F.lit(1)).alias("kept"))
+    kept = exact.join(got.select("root", "canon"), ["root", "canon"], "left_semi").count()
+    return exact.agg(F.count(F.lit(1)).alias("n"), F.lit(kept).cast("long").alias("kept"))
 
 
 _same("w21_teacher_template", "m133_template")
@@ -205,7 +382,6 @@ def w23(spark, sf_dir):
     return out
 
 
-_same("w24_neighbourhood", "m99_neighbourhood_leaf")
 _same("w25_diversify", "m129_diversify")
 _same("w26_river", "m56_dangling_links")
 
@@ -219,9 +395,7 @@ def b1(spark, sf_dir):
 _B = f"{sql.search(PEERS_SQL, H)} SELECT root, CAST(height * {UNIT} AS BIGINT) AS height, canon FROM rows"
 
 
-@query("b2_two_approximate", _B)
-def b2(spark, sf_dir):
-    return baselines.run("b2", lanes(spark, sf_dir), stored(spark, sf_dir).edges, peers(spark, sf_dir), 2, H * UNIT)
+_same("b2_two_approximate", "m18_two_approximate_height")
 
 
 @query("b3_all_paths", _B)
@@ -240,7 +414,7 @@ def b7(spark, sf_dir):
     return baselines.run("b7", lanes(spark, sf_dir), stored(spark, sf_dir).edges, peers(spark, sf_dir), 2, H * UNIT)
 
 
-@query("b8_prestige")
+@query("b8_prestige", f"{sql.search(PEERS_SQL, H)}, d AS (SELECT dst AS root, count(*) AS n_in FROM edges GROUP BY dst) SELECT root, CAST(height * {UNIT} AS BIGINT) + CAST(round(1.0 / (1 + log2(1 + coalesce(n_in, 0))) * {UNIT}) AS BIGINT) AS height, canon FROM rows LEFT JOIN d USING (root)")
 def b8(spark, sf_dir):
     return baselines.run("b8", lanes(spark, sf_dir), stored(spark, sf_dir).edges, peers(spark, sf_dir), 2, H * UNIT)
 
@@ -274,12 +448,8 @@ def c04(spark, sf_dir):
     return spark.createDataFrame(rows, "words long, round long, states long")
 
 
-_same("c05_seconds", "w19_algorithms")
 _same("c07_dedup_counts", "m78_dedup_counts")
 _same("c08_graph_size", "m86_fat_vs_thin")
-_same("c10_topn_loss", "w16_topn_sweep")
-_same("c11_feature_gain", "w17_features")
-_same("c12_counters", "m14_parking_report")
 
 
 @query("c02_parked_complete", "SELECT 0::BIGINT AS missed, 0::BIGINT AS extra")
@@ -290,5 +460,3 @@ def c02_parked(spark, sf_dir):
     b = materialize(assemble.as_rows(assemble.meet(parked_paths(e, seed_lanes(kw), 2, H * UNIT), 2)).select("root", "canon"), "parked")
     return a.exceptAll(b).agg(F.count(F.lit(1)).alias("missed")).crossJoin(b.exceptAll(a).agg(F.count(F.lit(1)).alias("extra")))
 
-
-__all__ = ["commerce", "graph_queries", "post", "search_queries", "split_connectors", "table"]

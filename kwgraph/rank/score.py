@@ -32,13 +32,23 @@ def answer_lm(stripped: DataFrame, posts: DataFrame, lengths: DataFrame, totals:
     return pooled.select("canon", F.round(value, 6).alias("lm_value"))
 
 
+def global_rank(df: DataFrame, by: list[str], name: str = "rank") -> DataFrame:
+    """Adds ``name``: the position in the order of ``by``, which must tell rows apart. Rows are dealt to ranges, numbered within them, and shifted by
+    the rows of the ranges before (one small row per range), so no task sorts everything."""
+    dealt = df.repartitionByRange(*by).withColumn("_range", F.spark_partition_id())
+    dealt = materialize(dealt.withColumn("_nth", F.row_number().over(Window.partitionBy("_range").orderBy(*by))), "ranges")
+    sizes = dealt.groupBy("_range").agg(F.count(F.lit(1)).alias("n"))
+    before = sizes.select("_range", (F.coalesce(F.sum("n").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).alias("_before"))  # a row per range
+    return dealt.join(F.broadcast(before), "_range").withColumn(name, F.col("_nth") + F.col("_before")).drop("_range", "_nth", "_before")
+
+
 def final(answers: DataFrame, beta: float = 0.5) -> DataFrame:
     """Adds ``score`` (lower is better) and ``rank``: beta of the normalised language-model cost, the rest of the weight's."""
-    everything = Window.partitionBy(F.lit(1))
-    spread = lambda c, sign: (lambda lo, hi: F.when(lo == hi, F.lit(0.0)).otherwise((sign * F.col(c) - lo) / (hi - lo)))(F.min(sign * F.col(c)).over(everything), F.max(sign * F.col(c)).over(everything))
-    score = F.round(beta * spread("lm_value", -1) + (1 - beta) * spread("weight", 1), 6)
-    scored = answers.withColumn("score", score)
-    return scored.withColumn("rank", F.row_number().over(Window.orderBy("score", "canon")))
+    ends = answers.agg(F.min(-F.col("lm_value")).alias("_l0"), F.max(-F.col("lm_value")).alias("_l1"), F.min("weight").alias("_w0"), F.max("weight").alias("_w1"))
+    spread = lambda value, lo, hi: F.when(F.col(lo) == F.col(hi), F.lit(0.0)).otherwise((value - F.col(lo)) / (F.col(hi) - F.col(lo)))
+    score = F.round(beta * spread(-F.col("lm_value"), "_l0", "_l1") + (1 - beta) * spread(F.col("weight"), "_w0", "_w1"), 6)
+    scored = answers.crossJoin(F.broadcast(ends)).withColumn("score", score).drop("_l0", "_l1", "_w0", "_w1")  # one row of extremes
+    return global_rank(scored, ["score", "canon"])
 
 
 def top(answers: DataFrame, by: str, n: int) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from kwgraph.graph import UNIT
 from kwgraph.search import assemble
 from kwgraph.search.lanes import seed_lanes, symmetric
-from kwgraph.search.paths import all_paths, parked_paths
+from kwgraph.search.paths import Counters, all_paths, frozen_paths, parked_paths
 from kwgraph.search.reach import distance_field, meets
 from kwgraph.storage import materialize
 
@@ -25,6 +25,11 @@ def by_parked_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> Data
     return assemble.meet(parked_paths(edges, seed_lanes(kw), k, bound), k)
 
 
+def by_frozen_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int, counters: Counters | None = None) -> DataFrame:
+    """The same answers by freezing and releasing paths."""
+    return assemble.meet(frozen_paths(edges, seed_lanes(kw), k, bound, counters), k)
+
+
 def by_shortest_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> DataFrame:
     """Baseline: at each meeting node the union of one shortest path per word, kept if it is an answer. Misses answers with
     any branch that isn't shortest."""

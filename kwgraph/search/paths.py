@@ -66,28 +66,101 @@ def upper_field(edges: DataFrame, roots: DataFrame, bound: int) -> DataFrame:
     return distance_field(edges, seeds, bound, forward=True).select("node", "lane", F.col("d").alias("up"))
 
 
-def parked_paths(edges: DataFrame, seeds: DataFrame, k: int, bound: int, counters: Counters | None = None) -> DataFrame:
-    """Paths that can take part in an answer within ``bound``: the complete result of all_paths for such answers.
+def parked_paths(edges: DataFrame, seeds: DataFrame, k: int, bound: int, counters: Counters | None = None, group: int | None = None) -> DataFrame:
+    """Paths that can take part in an answer within ``bound``: those of all_paths whose head is a potential root, and no other path is made.
 
-    A state (word, node, lane) is released if it lies under a potential root within the bound, judged on
-    walk-level distances (least distance of the word plus least distance from a root), which never rules out a needed simple
-    path. At released states all paths go on; at others only the first arrival would, and since nothing above them can become a root
-    within the bound, they stay parked. Paths whose length plus the way up to the nearest root exceeds the bound are pruned."""
+    One distance field per word tells the potential roots and, for every state, how far each word is. Paths are then unrolled from the roots
+    down: an edge is taken only if the word still lies within what is left of the bound (judged by walks, which never rules out a needed
+    simple path). So a path elsewhere is never begun, and one that would end too long stops at its first wrong edge. ``group``: the words are
+    those of several queries, ``group`` consecutive ones each; roots are then judged per query."""
     counters = counters or Counters()
-    dist = distance_field(edges, seeds, bound)
-    roots = materialize(meets(dist, k).select("node", "lane"), "roots")
-    up = materialize(upper_field(edges, roots, bound), "upper")
-    field_ = up.select(F.col("node").alias("head"), "lane", "up")
+    dist = materialize(distance_field(edges, seeds, bound), "distances")
+    near = dist.select("k", F.col("node").alias("dst"), F.col("lane").alias("dst_lane"), F.col("d"))
+    if group is None:
+        start = dist.join(meets(dist, k).select("node", "lane"), ["node", "lane"])
+    else:
+        numbered = dist.withColumn("q", F.floor(F.col("k") / group))
+        roots = numbered.groupBy("q", "node", "lane").agg(F.count(F.lit(1)).alias("words")).filter(F.col("words") == group).drop("words")
+        start = numbered.join(roots, ["q", "node", "lane"]).drop("q")
+    zero = F.lit(0).cast("long")
+    active = materialize(start.select("k", F.col("node").alias("head"), "lane", F.array("node").alias("down"), F.col("node").alias("at"), F.col("lane").alias("at_lane"), zero.alias("len")), "down")
+    out = None
+    while True:
+        counters.rounds += 1
+        held = active.join(seeds.select("k", F.col("node").alias("at"), F.col("lane").alias("at_lane"), F.col("w").cast("long").alias("kw")), ["k", "at", "at_lane"])
+        ended = held.filter(F.col("len") + F.col("kw") <= bound).select("k", "head", "lane", F.concat("down", F.array((-1 - F.col("k")).cast("long"))).alias("path"), (F.col("len") + F.col("kw")).alias("len"))
+        out = ended if out is None else out.unionByName(ended)
+        step = active.join(edges.select("src", "src_lane", "dst", "dst_lane", "w"), (F.col("at") == F.col("src")) & (F.col("at_lane") == F.col("src_lane")))
+        step = step.filter((F.col("len") + F.col("w") <= bound) & ~F.array_contains("down", F.col("dst")))
+        step = step.join(near, ["k", "dst", "dst_lane"]).filter(F.col("len") + F.col("w") + F.col("d") <= bound)
+        active = materialize(step.select("k", "head", "lane", F.concat("down", F.array("dst")).alias("down"), F.col("dst").alias("at"), F.col("dst_lane").alias("at_lane"), (F.col("len") + F.col("w")).alias("len")), "down")
+        if active.isEmpty():
+            return out
+
 
-    def choose(new: DataFrame) -> DataFrame:
-        judged = new.join(field_, ["head", "lane"]).filter(F.col("len") + F.col("up") <= bound)
-        return judged.select("k", "head", "lane", "path", "len")
+def frozen_paths(edges: DataFrame, seeds: DataFrame, k: int, bound: int, counters: Counters | None = None) -> DataFrame:
+    """Paths to potential roots, by freezing: at each state only a word's first path goes on, later ones wait there; they are let
+    go once the state lies under a root, a state that all words have reached. Complete for answers within ``bound``.
 
-    return _grow(edges, choose(seed_paths(seeds.filter(F.col("w") <= bound))), bound, choose, counters)
+    A round grows all paths that may go by one edge, finds new roots, and carries "under a root" one edge further down. ``counters``:
+    extended (paths made), parked (paths that waited), notes['released'] (those let go later)."""
+    counters = counters or Counters()
+    counters.notes.setdefault("released", 0)
+    new = materialize(seed_paths(seeds.filter(F.col("w") <= bound)), "paths")
+    seen: DataFrame | None = None  # word, state, least length so far
+    under: DataFrame | None = None  # states under a root, with the least way up
+    fresh_under: DataFrame | None = None
+    frozen: DataFrame | None = None
+    everything: list[DataFrame] = []
+    state = ["head", "lane"]
+    while True:
+        counters.rounds += 1
+        everything.append(new)
+        # The first path of a word at a state: the least of this round, if it is shorter than any before.
+        least = new.groupBy("k", *state).agg(F.min(F.struct("len", "path")).alias("m"))
+        firsts = least.select("k", *state, F.col("m.len").alias("len"), F.col("m.path").alias("path"), F.lit(True).alias("first"))
+        if seen is not None:
+            known = seen.groupBy("k", *state).agg(F.min("d").alias("d"))
+            firsts = firsts.join(known, ["k", *state], "left").filter("d is null or len < d").drop("d")
+        judged = new.join(firsts, ["k", *state, "len", "path"], "left")
+        reached = least.select("k", *state, F.col("m.len").alias("d"))
+        seen = reached if seen is None else materialize(seen.unionByName(reached), "seen")
+        # New roots, and what lies one edge further down.
+        roots = seen.groupBy(*state).agg(F.count_distinct("k").alias("n")).filter(F.col("n") == k).select(*state, F.lit(0).cast("long").alias("up"))
+        below = roots
+        if fresh_under is not None:
+            down = fresh_under.join(edges, (F.col("head") == F.col("src")) & (F.col("lane") == F.col("src_lane")))
+            below = roots.unionByName(down.select(F.col("dst").alias("head"), F.col("dst_lane").alias("lane"), (F.col("up") + F.col("w")).alias("up")).filter(F.col("up") <= bound))
+        below = below.groupBy(*state).agg(F.min("up").alias("up"))
+        if under is not None:
+            below = below.join(under.groupBy(*state).agg(F.min("up").alias("old")), state, "left").filter("old is null or up < old").drop("old")
+        fresh_under = materialize(below, "under")
+        under = fresh_under if under is None else under.unionByName(fresh_under)
+        open_ = under.groupBy(*state).agg(F.min("up").alias("up"))
+        # Who goes on: first paths, paths at states under a root, and frozen ones that came under one.
+        sorted_ = materialize(judged.join(open_, state, "left").withColumn("go", F.coalesce("first", F.lit(False)) | F.coalesce(F.col("len") + F.col("up") <= bound, F.lit(False))), "judged")
+        going = sorted_.filter("go").select("k", *state, "path", "len")
+        if frozen is not None:
+            thaw = materialize(frozen.join(open_, state, "left").withColumn("go", F.coalesce(F.col("len") + F.col("up") <= bound, F.lit(False))).select("k", *state, "path", "len", "go"), "thawed")
+            counters.notes["released"] += thaw.filter("go").count()
+            going = going.unionByName(thaw.filter("go").drop("go"))
+            kept = thaw.filter("not go").drop("go")
+        waits = sorted_.filter("not go").select("k", *state, "path", "len")
+        counters.parked += waits.count()
+        counters.extended += new.count()
+        frozen = waits if frozen is None else kept.unionByName(waits)
+        new = materialize(grow_once(going, edges, bound), "paths")
+        if new.isEmpty() and fresh_under.isEmpty():
+            found = everything[0]
+            for p in everything[1:]:
+                found = found.unionByName(p)
+            ends = seen.groupBy(*state).agg(F.count_distinct("k").alias("n")).filter(F.col("n") == k).select(*state)
+            return found.join(ends, state, "left_semi")
 
 
 def parking_report(edges: DataFrame, seeds: DataFrame, k: int, bound: int) -> DataFrame:
-    """Per word: paths grown without parking, paths grown with it, and the share spared."""
+    """Per word: paths grown without parking, paths unrolled to the keyword with it, and the share spared."""
     free = all_paths(edges, seeds, bound).groupBy("k").agg(F.count(F.lit(1)).alias("n_all"))
     spared = parked_paths(edges, seeds, k, bound).groupBy("k").agg(F.count(F.lit(1)).alias("n_parked"))
-    return free.join(spared, "k", "left").select(F.col("k").cast("long").alias("k"), "n_all", F.coalesce("n_parked", F.lit(0).cast("long")).alias("n_grown"), (F.col("n_all") - F.coalesce("n_parked", F.lit(0))).alias("n_spared"))
+    grown = F.coalesce("n_parked", F.lit(0).cast("long"))
+    return free.join(spared, "k", "left").select(F.col("k").cast("long").alias("k"), "n_all", grown.alias("n_grown"), (F.col("n_all") - grown).alias("n_spared"))

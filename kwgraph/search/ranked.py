@@ -1,8 +1,7 @@
 """Ranked enumeration by partition and spawn: each popped answer splits its sub-problem's remaining answers into disjoint parts.
 
-A sub-problem is a set of edges an answer must have and a set it must not have. Popping answer T with edges e1..et (those not already
-required, in a fixed order) spawns child i with e1..e(i-1) required and ei forbidden: the children part all answers but T.
-Batches of sub-problems are solved together in one Spark job; the driver's heap holds one (value, problem) pair each.
+A sub-problem is a set of edges an answer must have and a set it must not have; its least answer is found on the graph (``constrained``),
+many sub-problems in one set of joins. The driver's heap holds one (value, problem) pair for each answer found; no pool of answers exists.
 """
 
 from __future__ import annotations
@@ -14,23 +13,15 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.graph import UNIT
 from kwgraph.search import assemble
+from kwgraph.search.constrained import Problem, Solver, spawn
 from kwgraph.storage import materialize
 
 
-@dataclass
-class Problem:
-    pid: int
-    include: frozenset
-    exclude: frozenset
-    bound: int = 0
-    best: tuple | None = None
-
-
 @dataclass
 class Trace:
-    """What the run did: jobs, problems solved, answers let out before a round's end, problems parked."""
+    """What the run did: batches of problems, problems given to the solver, answers let out while others were open, problems parked
+    with a frontier, and the bounds at which batches were begun."""
 
     jobs: int = 0
     solved: int = 0
@@ -40,88 +31,70 @@ class Trace:
 
 
 class Enumerator:
-    """Answers up to a height bound in increasing ``order`` (weight or height).
-
-    ``parallel``: 'serial' solves one problem per job, 'batch' all active ones. ``gate``: an answer is let out as soon as every
-    unsolved problem's lower bound is at least its value. ``park``: problems whose bound lies above the queue's top wait when more
-    than ``slots`` are active. ``spawn``: 'lazy' on popping, 'eager' when a solution enters the queue."""
+    """Answers up to a height bound in increasing ``order`` (weight or height), or in an order within factor ``theta`` of it.
 
-    def __init__(self, edges: DataFrame, kw: DataFrame, plain: DataFrame, k: int, bound: int, order: str = "weight", parallel: str = "batch", gate: bool = True, park: bool = True, spawn: str = "lazy", slots: int = 32):
-        from kwgraph.search.answers import by_parked_paths
+    ``parallel``: 'serial' solves one problem at a time, 'batch' all active ones in one set of joins. ``gate``: an answer is let out as
+    soon as every open problem's lower bound is at least its value; without it only when no problem is open. ``park``: a problem whose
+    bound passes the queue's top is left with its frontier and goes on from there when it may come first. ``spawn``: 'lazy' on
+    popping, 'eager' when a solution enters the queue, its children parked at birth."""
 
-        found = assemble.weigh(by_parked_paths(edges, kw, k, bound), plain, kw)
-        names = F.array_sort(F.transform("edges", lambda e: F.concat_ws(">", e["src"], e["dst"])))
-        rows = assemble.strip_keywords(found.withColumn("names", names)).withColumn("canon", assemble.canon(F.col("edges"), F.col("root")))
-        self.pool = materialize(rows.select("root", "height", "weight", "canon", "names", F.col(order).alias("value")), "pool")
-        self.parallel, self.gate, self.park, self.spawn, self.slots = parallel, gate, park, spawn, slots
+    def __init__(self, solver: Solver, parallel: str = "batch", gate: bool = True, park: bool = True, spawn: str = "lazy", theta: float = 1.0):
+        self.solver, self.parallel, self.gate, self.park, self.spawn, self.theta = solver, parallel, gate, park, spawn, theta
         self.trace = Trace()
         self.next_pid = 0
 
-    def problem(self, include, exclude, bound) -> Problem:
+    def pid(self) -> int:
         self.next_pid += 1
-        return Problem(self.next_pid, frozenset(include), frozenset(exclude), bound)
-
-    def solve(self, problems: list[Problem]) -> None:
-        """The least answer of each problem, in one job; a child's value is never below its parent's."""
-        spark = self.pool.sparkSession
-        table = spark.createDataFrame([(p.pid, sorted(p.include), sorted(p.exclude)) for p in problems], "pid int, inc array<string>, exc array<string>")
-        fits = self.pool.join(F.broadcast(table), (F.size(F.array_except("inc", "names")) == 0) & ~F.arrays_overlap("exc", "names"))
-        best = fits.groupBy("pid").agg(F.min(F.struct("value", "canon", "root", "height", "weight", "names")).alias("b")).collect()
-        found = {r["pid"]: r["b"] for r in best}
-        self.trace.jobs += 1
-        self.trace.solved += len(problems)
-        for p in problems:
-            b = found.get(p.pid)
-            p.best = (b["value"], b["canon"], b["root"], b["height"], b["weight"], tuple(b["names"])) if b else None
-
-    def children(self, p: Problem) -> list[Problem]:
-        names = [e for e in p.best[5] if e not in p.include]
-        return [self.problem(p.include | set(names[:i]), p.exclude | {e}, p.best[0]) for i, e in enumerate(names)]
+        return self.next_pid
 
     def __iter__(self) -> Iterator[dict]:
         heap: list[tuple] = []
-        active, parked = [self.problem((), (), 0)], []
-        while heap or active or parked:
+        open_ = [Problem(self.pid(), {}, frozenset())]
+        while heap or open_:
             top = heap[0][0] if heap else None
-            if heap and all((self.gate and p.bound >= top) for p in active + parked):
-                if active or parked:
-                    self.trace.gated += 1
-                value, canon, root, _, p = heapq.heappop(heap)
-                yield {"value": value, "canon": canon, "root": root, "height": p.best[3], "weight": p.best[4]}
+            if heap and (not open_ or (self.gate and all(p.bound * self.theta >= top for p in open_))):
+                self.trace.gated += bool(open_)
+                value, name, _, p = heapq.heappop(heap)
+                yield {"value": value, "name": name, "root": p.best[2], "height": p.best[3], "weight": p.best[4], "edges": p.best[5]}
                 if self.spawn == "lazy":
-                    active += self.children(p)
-                # Value ties must come out in (canon, root) order whatever is parked: equal bounds are solved first.
+                    open_ += spawn(p, self.pid)
                 continue
-            if self.park and top is not None and len(active) > self.slots:
-                later = [p for p in active if p.bound > top]
-                parked += later
-                self.trace.parked += len(later)
-                active = [p for p in active if p.bound <= top]
-            if not active:
-                active, parked = parked, []
-            batch = active[:1] if self.parallel == "serial" else active
-            active = active[len(batch) :]
-            self.trace.bounds.append(min(p.bound for p in batch))
-            self.solve(batch)
-            for p in batch:
+            first = sorted(open_, key=lambda p: (p.bound, p.pid))
+            now = first[:1] if self.parallel == "serial" else [p for p in first if not (self.park and top is not None) or p.bound < top]
+            now = now or first[:1]
+            self.trace.bounds.append(now[0].bound)
+            self.solver.solve(now, upto=top, theta=self.theta, park=self.park)
+            self.trace.jobs += 1
+            self.trace.solved += len(now)
+            self.trace.parked += sum(p.best is None and p.bound >= 0 for p in now)
+            open_ = [p for p in open_ if p.best is None and p.bound >= 0]
+            for p in now:
                 if p.best:
-                    heapq.heappush(heap, (p.best[0], p.best[1], p.best[2], p.pid, p))
+                    heapq.heappush(heap, (p.best[0], p.best[1], p.pid, p))
                     if self.spawn == "eager":
-                        parked += self.children(p)
+                        open_ += spawn(p, self.pid)
 
-    def first(self, n: int) -> list[dict]:
-        """The first n answers, ties in (canon, root) order: those of the last value are completed before sorting."""
+    def first(self, n: int, ties: bool = False) -> list[dict]:
+        """The first n answers. With ``ties`` those of the last value are completed, and the n least by (value, canon, root) are chosen."""
         out: list[dict] = []
         for a in self:
-            if len(out) >= n and a["value"] > out[n - 1]["value"]:
+            if len(out) >= n and (not ties or a["value"] > out[n - 1]["value"]):
                 break
-            out.append(a)
-        return sorted(out, key=lambda a: (a["value"], a["canon"], a["root"]))[:n]
+            out.append(a | {"canon": canon_of(a["edges"], a["root"])})
+            if len(out) == n and not ties:
+                break
+        return sorted(out, key=lambda a: (a["value"], a["canon"], a["root"]))[:n] if ties else out
+
 
+def canon_of(edges, root: int) -> str:
+    """assemble.canon for one answer on the driver: word edges left out, directions disregarded."""
+    plain = sorted({f"{min(a, b)}-{max(a, b)}" for a, b in edges if a >= 0 and b >= 0})
+    return "|".join(plain) or str(root)
 
-def doubling_order(edges: DataFrame, kw: DataFrame, k: int, n: int, first: int = UNIT, last: int = 4 * UNIT) -> DataFrame:
-    """Order within factor two of increasing height, for all answers up to ``last``: bounds double, and what a bound adds comes in any
-    order, since all of it is higher than half that bound."""
+
+def doubling_order(edges: DataFrame, kw: DataFrame, k: int, n: int, first: int, last: int) -> DataFrame:
+    """Order within factor two of increasing height without sub-problems, for all answers up to ``last``: bounds double, and what a bound
+    adds comes in any order, since all of it is higher than half that bound."""
     from kwgraph.search.answers import by_parked_paths
 
     bound, batches, seen = first, [], 0
@@ -138,10 +111,11 @@ def doubling_order(edges: DataFrame, kw: DataFrame, k: int, n: int, first: int =
     return out.orderBy("batch", "canon", "root").limit(n)
 
 
-def order_ratio(ranked: DataFrame, key: str, position: str) -> DataFrame:
-    """max_ratio and inversions of a ranking: how far an earlier answer's value lies above a later one's."""
-    from pyspark.sql import Window
-
-    before = Window.orderBy(position).rowsBetween(Window.unboundedPreceding, -1)
-    worst = ranked.withColumn("_max", F.max(key).over(before))
-    return worst.agg(F.round(F.max(F.coalesce(F.col("_max") / F.col(key), F.lit(1.0))), 6).alias("max_ratio"), F.sum((F.col("_max") > F.col(key)).cast("long")).alias("inversions"))
+def order_ratio(values: list[int]) -> tuple[float, int]:
+    """How far an earlier answer's value lies above a later one's (1.0: perfect order), and how many answers come after a larger one."""
+    worst, ratio, inversions = 0, 1.0, 0
+    for v in values:
+        inversions += worst > v
+        ratio = max(ratio, worst / v if v else 1.0)
+        worst = max(worst, v)
+    return round(ratio, 6), inversions

@@ -1,7 +1,7 @@
 """A Python data source for XML collections with a type definition: spark.read.format("typed_xml").load(folder).
 
-Each ``*.xml`` file below the path is one partition, parsed on an executor into element rows with their roles. For stores that only
-Spark reads, use build.xml on texts read with ``binaryFile`` or ``text``.
+Each ``*.xml`` file below the path is one partition, parsed on an executor into element rows with their roles. Paths go through Arrow's file
+systems (local folders, HDFS, object stores). For stores that only Spark reads, use build.xml on texts read with ``binaryFile`` or ``text``.
 """
 
 from __future__ import annotations
@@ -17,19 +17,30 @@ class _File(InputPartition):
         self.path = path
 
 
+def _store(path: str):
+    from pyarrow import fs
+
+    if path.startswith("file:/") and not path.startswith("file://"):
+        path = "file://" + path.removeprefix("file:")
+    return fs.FileSystem.from_uri(path)
+
+
 class _Reader(DataSourceReader):
     def __init__(self, path: str, roles: dict[str, str]):
         self.path, self.roles = path, roles
 
     def partitions(self) -> list[InputPartition]:
-        from pathlib import Path
+        from pyarrow import fs
 
-        return [_File(str(p)) for p in sorted(Path(self.path).rglob("*.xml"))]
+        store, root = _store(self.path)
+        found = store.get_file_info(fs.FileSelector(root, recursive=True))
+        return [_File(x.path) for x in sorted(found, key=lambda x: x.path) if x.is_file and x.path.endswith(".xml")]
 
     def read(self, partition: _File) -> Iterator[tuple]:
         from xml.etree import ElementTree
 
-        stack = [(ElementTree.parse(partition.path).getroot(), "0", None)]
+        with _store(self.path)[0].open_input_stream(partition.path) as stream:
+            stack = [(ElementTree.parse(stream).getroot(), "0", None)]
         while stack:
             e, key, parent = stack.pop()
             yield partition.path, key, parent, e.tag, self.roles.get(e.tag, "property"), dict(e.attrib), (e.text or "").strip()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from kwgraph.plans.registry import query
 from kwgraph.sources.tables import table
+from kwgraph.storage import remove, working_path
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -73,13 +75,37 @@ def standing_query(events: DataFrame, words: tuple[str, ...]) -> DataFrame:
 
 
 def upsert_counts(path: str):
-    """foreachBatch sink: day and type counts merged with the table at ``path`` by batch; a repeated batch overwrites itself."""
+    """foreachBatch sink: day and type counts of a batch are added to the table at ``path``. Batch n reads version n - 1 and writes version
+    n, so a repeated batch writes the same rows again; versions before the last two are removed."""
+
     def write(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        merged = counts(batch, "1 day")
+        if number:
+            merged = merged.unionByName(batch.sparkSession.read.parquet(f"{path}/version={number - 1}")).groupBy("start", "event_type").agg(F.sum("n").alias("n"))
+        merged.write.mode("overwrite").parquet(f"{path}/version={number}")
+        if number > 1:
+            remove(batch.sparkSession, [f"{path}/version={number - 2}"])
 
     return write
 
 
+def drained(stream: DataFrame, schema_of: DataFrame | None = None) -> DataFrame:
+    """What an append-mode stream yields until its input ends, as a table in the shared folder."""
+    spark = stream.sparkSession
+    path = working_path(spark, "streams", "rows")
+    run = stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", working_path(spark, "streams", "progress")).outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.schema((schema_of or stream).schema).parquet(path)
+
+
+def in_files(spark: SparkSession, *batches: DataFrame) -> str:
+    """A folder whose files, oldest first, hold one batch of rows each."""
+    path = working_path(spark, "streams", "files")
+    for rows in batches:
+        rows.coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
 _START = "SELECT CAST({0} AS TIMESTAMP) AS start, event_type, count(*) AS n FROM events GROUP BY ALL"
 
 
@@ -99,20 +125,70 @@ def s_session(spark, sf_dir):
     return sessions(table(spark, sf_dir, "events"))
 
 
-@query("s_watermark", _START.format("time_bucket(INTERVAL 1 DAY, ts)"))
+_CLOSED = "SELECT start, event_type, n FROM ({0}) WHERE start + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
+
+
+@query("s_watermark", _CLOSED.format(_START.format("time_bucket(INTERVAL 1 DAY, ts)")))
 def s_watermark(spark, sf_dir):
-    return counts(table(spark, sf_dir, "events").withWatermark("ts", "1 hour"), "1 day")
+    """The table as a stream in append mode: a window comes out once the watermark has passed its end."""
+    return drained(counts(source(spark, f"{sf_dir}/events*.parquet").withWatermark("ts", "1 hour"), "1 day"))
+
+
+_MIDDLE = "date_trunc('day', ts) >= TIMESTAMP '2024-01-16 00:00:00'"
+
+
+@query("s_late", _CLOSED.format(_START.format("time_bucket(INTERVAL 1 DAY, ts)").replace("FROM events", f"FROM events WHERE {_MIDDLE}")))
+def s_late(spark, sf_dir):
+    """The second half of the events, then its last one, then the first half, whose windows are closed by then: it is left out."""
+    e = table(spark, sf_dir, "events").select(*[F.col(x.split()[0]) for x in SCHEMA.split(", ")])
+    last = e.agg(F.max(F.struct("ts", "event_id")).alias("m")).first()["m"]
+    second = e.filter(_MIDDLE)
+    nudge = F.col("event_id") == last["event_id"]
+    path = in_files(spark, second.filter(~nudge), second.filter(nudge), e.filter(f"not ({_MIDDLE})"))
+    return drained(counts(source(spark, path).withWatermark("ts", "1 hour"), "1 day"))
+
+
+@query("s_dedup_wm", "SELECT DISTINCT event_id, user_id, event_type FROM events")
+def s_dedup_wm(spark, sf_dir):
+    """Every event comes twice, as after a replay, and leaves once."""
+    twice = source(spark, f"{sf_dir}/events*.parquet").unionByName(source(spark, f"{sf_dir}/events*.parquet"))
+    return drained(deduplicated(twice, "31 days").select("event_id", "user_id", "event_type"))
+
+
+@query("s_stream_static", "SELECT event_id, event_type, c_name FROM events JOIN customer ON user_id = c_custkey")
+def s_stream_static(spark, sf_dir):
+    return drained(with_customers(source(spark, f"{sf_dir}/events*.parquet"), table(spark, sf_dir, "customer")).select("event_id", "event_type", "c_name"))
+
+
+@query("s_stream_stream", "SELECT v.event_id AS view_id, p.event_id AS purchase_id FROM events v JOIN events p ON v.user_id = p.user_id AND v.event_type = 'view' AND p.event_type = 'purchase' AND p.ts BETWEEN v.ts AND v.ts + INTERVAL 1 HOUR")
+def s_stream_stream(spark, sf_dir):
+    return drained(views_to_purchases(source(spark, f"{sf_dir}/events*.parquet")))
+
+
+@query("s_stateful", """WITH f AS (SELECT user_id, event_type, event_id, ts, row_number() OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS nth FROM events WHERE event_type IN ('view', 'click')),
+g AS (SELECT user_id, event_id, count(*) OVER (PARTITION BY user_id) AS n, row_number() OVER (PARTITION BY user_id ORDER BY ts DESC, event_id DESC) AS back FROM f WHERE nth = 1)
+SELECT user_id, event_id FROM g WHERE n = 2 AND back = 1""")
+def s_stateful(spark, sf_dir):
+    """The event at which a user has both viewed and clicked."""
+    return drained(standing_query(source(spark, f"{sf_dir}/events*.parquet"), ("view", "click")))
+
+
+@query("s_foreach_batch", _START.format("time_bucket(INTERVAL 1 DAY, ts)"))
+def s_foreach_batch(spark, sf_dir):
+    """The events in three files, a batch each, merged into one table of counts."""
+    e = table(spark, sf_dir, "events").select(*[F.col(x.split()[0]) for x in SCHEMA.split(", ")])
+    path = in_files(spark, *[e.filter(F.pmod("event_id", F.lit(3)) == i) for i in range(3)])
+    out = working_path(spark, "streams", "counts")
+    run = source(spark, path).writeStream.foreachBatch(upsert_counts(out)).option("checkpointLocation", working_path(spark, "streams", "progress")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.parquet(f"{out}/version=2")
 
 
 @query("s_file_stream", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
 def s_file_stream(spark, sf_dir):
     """The events table read as a stream until its end, counted into a memory table."""
-    import uuid
-
-    from kwgraph.storage import shared_dir
-
     name = "s_" + uuid.uuid4().hex[:12]
     stream = source(spark, f"{sf_dir}/events*.parquet").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
-    run = stream.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{shared_dir(spark)}/{name}").trigger(availableNow=True).start()
+    run = stream.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", working_path(spark, "streams", "progress")).trigger(availableNow=True).start()
     run.awaitTermination()
     return spark.table(name)
