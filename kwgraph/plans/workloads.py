@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from kwgraph.evaluation import baselines, metrics, qrels, word_queries
 from kwgraph.graph import UNIT, stored
-from kwgraph.ids import node
+from kwgraph.ids import node, node_id
 from kwgraph.plans import graph_queries, search_queries, sql, text_queries  # noqa: F401
 from kwgraph.plans.registry import QUERIES, SQL, query
 from kwgraph.plans.search_queries import H, PAIR_SQL, PEERS_SQL, TRIPLE_SQL, lanes, pair, peers, triple, words
@@ -306,26 +306,28 @@ def w19(spark, sf_dir):
     return out
 
 
-def _twenty(spark, sf_dir) -> list[DataFrame]:
-    """Twenty pairs of customers of one nation, by hash."""
-    c = table(spark, sf_dir, "customer")
-    pairs = c.groupBy("c_nationkey").agg(F.min("c_custkey").alias("x"), F.max("c_custkey").alias("y")).filter("x <> y").orderBy("c_nationkey").limit(20).collect()
-    return [words(spark, node("customer", r["x"]), node("customer", r["y"])) for r in pairs]
-
-
 _TWENTY_SQL = "SELECT c_nationkey AS n, min(c_custkey) AS x, max(c_custkey) AS y FROM customer GROUP BY c_nationkey HAVING min(c_custkey) <> max(c_custkey) ORDER BY n LIMIT 20"
 
 
 @query("w19_misses", f"SELECT count(*) AS queries, CAST(sum(3) AS BIGINT) AS answers, 0::BIGINT AS missed FROM ({_TWENTY_SQL})")
 def w19_misses(spark, sf_dir):
-    """Twenty queries up to height two: answers of the complete algorithm (the nation, and each customer by way of it) and those that the
-    shortest-path meet misses."""
-    e, answers, missed, n = lanes(spark, sf_dir), 0, 0, 0
-    for kw in _twenty(spark, sf_dir):
-        truth = materialize(assemble.as_rows(A.by_parked_paths(e, kw, 2, 2 * UNIT)).select("root", "canon").distinct(), "truth")
-        got = assemble.as_rows(A.by_shortest_paths(e, kw, 2, 2 * UNIT)).select("root", "canon")
-        answers, missed, n = answers + truth.count(), missed + truth.join(got, ["root", "canon"], "left_anti").count(), n + 1
-    return spark.createDataFrame([(n, answers, missed)], "queries long, answers long, missed long")
+    """Twenty pairs of customers of one nation, together, up to height two: answers of the complete algorithm (the nation, and each customer
+    by way of it), and those that the shortest-path meet misses."""
+    c = table(spark, sf_dir, "customer")
+    pairs = c.groupBy("c_nationkey").agg(F.min("c_custkey").alias("x"), F.max("c_custkey").alias("y")).filter("x <> y").orderBy("c_nationkey").limit(20)
+    numbered = pairs.withColumn("q", F.row_number().over(Window.orderBy("c_nationkey")) - 1)  # twenty rows
+    two = F.posexplode(F.array(node_id("customer", F.col("x")), node_id("customer", F.col("y")))).alias("i", "node_id")
+    kw = materialize(numbered.select("q", two).select((2 * F.col("q") + F.col("i")).cast("int").alias("k"), "node_id", F.lit(0).cast("long").alias("w")), "kw")
+    e, seeds = lanes(spark, sf_dir), seed_lanes(kw)
+
+    def trees(paths: DataFrame) -> DataFrame:
+        keyed = paths.select(F.floor(F.col("k") / 2).alias("q"), (F.col("k") % 2).alias("k"), "head", "lane", "path", "len")
+        found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
+        return materialize(found.select("q", "root", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).distinct(), "trees")
+
+    truth, got = trees(parked_paths(e, seeds, 2, 2 * UNIT, group=2)), trees(A.shortest_paths(e, seeds, 2, 2 * UNIT, group=2))
+    lost = truth.join(got, ["q", "root", "canon"], "left_anti").count()
+    return truth.agg(F.count_distinct("q").alias("queries"), F.count(F.lit(1)).alias("answers"), F.lit(lost).cast("long").alias("missed"))
 
 
 @query("c05_seconds")

@@ -11,7 +11,7 @@ from kwgraph.graph import UNIT
 from kwgraph.search import assemble
 from kwgraph.search.lanes import seed_lanes, symmetric
 from kwgraph.search.paths import Counters, all_paths, frozen_paths, parked_paths
-from kwgraph.search.reach import distance_field, meets
+from kwgraph.search.reach import distance_field
 from kwgraph.storage import materialize
 
 
@@ -33,25 +33,28 @@ def by_frozen_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int, counter
 def by_shortest_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> DataFrame:
     """Baseline: at each meeting node the union of one shortest path per word, kept if it is an answer. Misses answers with
     any branch that isn't shortest."""
-    dist = distance_field(edges, seed_lanes(kw), bound)
-    roots = meets(dist, k).select("node", "lane")
-    tables = dist.select("k", "node", "lane", "nxt", "d")
-    here = roots.join(dist, ["node", "lane"]).select("k", F.col("node").alias("head"), F.col("lane").alias("root_lane"), F.col("d").alias("len"), F.array("node").alias("path"), F.col("nxt").alias("next"), "lane", F.col("node").alias("at"))
+    return assemble.meet(shortest_paths(edges, seed_lanes(kw), k, bound), k)
+
+
+def shortest_paths(edges: DataFrame, seeds: DataFrame, k: int, bound: int, group: int | None = None) -> DataFrame:
+    """One shortest path per word from every state that all words of a query reach; ``group`` consecutive words to a query (all ``k`` where
+    it is None), so that many queries travel together."""
+    dist = distance_field(edges, seeds, bound)
+    tables = materialize(dist.select("k", "node", "lane", "nxt", "d", F.floor(F.col("k") / (group or k)).alias("q")), "distances")
+    roots = tables.groupBy("q", "node", "lane").agg(F.count(F.lit(1)).alias("words")).filter(F.col("words") == (group or k)).drop("words")
+    here = roots.join(tables, ["q", "node", "lane"]).select("k", F.col("node").alias("head"), F.col("lane").alias("root_lane"), F.col("d").alias("len"), F.array("node").alias("path"), F.col("nxt").alias("next"), "lane", F.col("node").alias("at"))
     here, done = materialize(here, "chase"), None
     word = (-1 - F.col("k")).cast("long")
+    step = tables.select("k", F.col("node").alias("next"), F.col("lane").alias("lane2"), F.col("nxt").alias("next2"))
+    lanes = edges.select(F.col("src").alias("at"), F.col("src_lane").alias("lane"), F.col("dst").alias("next"), F.col("dst_lane").alias("lane2")).distinct()
     while True:  # pointer chase: as many rounds as the longest path has nodes
         ended = here.filter("next = -1").select("k", "head", F.col("root_lane").alias("lane"), F.concat("path", F.array(word)).alias("path"), "len")
         done = ended if done is None else done.unionByName(ended)
-        going = here.filter("next <> -1")
-        step = tables.select("k", F.col("node").alias("next"), F.col("lane").alias("lane2"), F.col("nxt").alias("next2"), F.col("d").alias("d2"))
-        pick = going.join(step, ["k", "next"])
         # Of a connector's two lanes the one that continues this path: an edge must join the lanes.
-        lanes = edges.select(F.col("src").alias("at"), F.col("src_lane").alias("lane"), F.col("dst").alias("next"), F.col("dst_lane").alias("lane2")).distinct()
-        pick = pick.join(lanes, ["at", "lane", "next", "lane2"])
-        moved = pick.select("k", "head", "root_lane", "len", F.concat("path", F.array("next")).alias("path"), F.col("next2").alias("next_"), F.col("lane2").alias("lane"), F.col("next").alias("at"))
-        here = materialize(moved.withColumnRenamed("next_", "next"), "chase")
+        pick = here.filter("next <> -1").join(step, ["k", "next"]).join(lanes, ["at", "lane", "next", "lane2"])
+        here = materialize(pick.select("k", "head", "root_lane", "len", F.concat("path", F.array("next")).alias("path"), F.col("next2").alias("next"), F.col("lane2").alias("lane"), F.col("next").alias("at")), "chase")
         if here.isEmpty():
-            return assemble.meet(done, k)
+            return done
 
 
 def undirected(edges: DataFrame, kw: DataFrame, k: int, bound: int, strong: bool = False) -> DataFrame:
