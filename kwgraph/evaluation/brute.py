@@ -4,6 +4,9 @@ from __future__ import annotations
 
 from itertools import product
 
+import pandas as pd
+from pyspark.sql import DataFrame
+
 
 def simple_paths(edges: list[tuple], seeds: list[tuple], bound: int) -> dict[int, list[tuple]]:
     """word -> paths as tuples of (node, lane), keyword last as (-1-k, 0). ``edges``: (src, src_lane, dst, dst_lane, w)."""
@@ -49,3 +52,27 @@ def is_minimal(pairs: frozenset, root: int, words: set[int]) -> bool:
     nodes = {n for p in pairs for n in p}
     leaves = {n for n in nodes if n not in children}
     return leaves == words and len(children.get(root, ())) >= 2
+
+
+def _canon(pairs: set, root: int) -> str:
+    return "|".join(sorted({f"{min(p)}-{max(p)}" for p in pairs if min(p) >= 0})) or str(root)
+
+
+def combinations(paths: DataFrame, k: int) -> DataFrame:
+    """root, canon, reduced: every union of one path per word at a state that is a tree, and whether no proper subtree holds all words.
+
+    A state's paths are combined in one task, in plain Python: a check for graphs and bounds where that is few, not a search method."""
+
+    def one(group: pd.DataFrame) -> pd.DataFrame:
+        root = int(group["head"].iloc[0])
+        by: dict[int, list] = {}
+        for word, path in zip(group["k"], group["path"], strict=True):
+            by.setdefault(int(word), []).append([int(n) for n in path])
+        out = []
+        for combo in product(*[by.get(i, []) for i in range(k)]):
+            pairs = {pair for p in combo for pair in zip(p, p[1:], strict=False)}
+            if len(pairs) == len({n for p in combo for n in p}) - 1:
+                out.append((root, _canon(pairs, root), is_minimal(frozenset(pairs), root, {-1 - i for i in range(k)})))
+        return pd.DataFrame(out, columns=["root", "canon", "reduced"])
+
+    return paths.groupBy("head", "lane").applyInPandas(one, "root long, canon string, reduced boolean")

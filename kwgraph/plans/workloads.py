@@ -7,7 +7,7 @@ import time
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from kwgraph.evaluation import baselines, metrics, qrels, word_queries
+from kwgraph.evaluation import baselines, brute, metrics, qrels, word_queries
 from kwgraph.graph import UNIT, stored
 from kwgraph.ids import node, node_id
 from kwgraph.plans import graph_queries, search_queries, sql, text_queries  # noqa: F401
@@ -388,6 +388,31 @@ _same("w25_diversify", "m129_diversify")
 _same("w26_river", "m56_dangling_links")
 
 
+# ---------------------------------------------------------------- ground truth
+_TREES = f"WITH RECURSIVE {sql.edges()},{sql.LANES},{sql.seeds(PEERS_SQL)},{sql.paths(2)},{sql.answers(2, two_children=False)},{sql.CANON}"
+
+
+@query("m27_brute_force", f"{sql.search(PEERS_SQL, 2)} SELECT root, canon FROM rows")
+def m27(spark, sf_dir):
+    """All answers up to height two by trying every combination of paths."""
+    paths = all_paths(lanes(spark, sf_dir), seed_lanes(peers(spark, sf_dir)), 2 * UNIT)
+    return brute.combinations(paths, 2).filter("reduced").select("root", "canon")
+
+
+@query("m09_reduced", f"{_TREES} SELECT root, canon, len(list_filter(es, lambda e: starts_with(e, root || '>'))) >= 2 AS reduced FROM rows")
+def m09(spark, sf_dir):
+    """Every tree that holds both words, up to height two, and whether a proper subtree does."""
+    paths = all_paths(lanes(spark, sf_dir), seed_lanes(peers(spark, sf_dir)), 2 * UNIT)
+    return brute.combinations(paths, 2)
+
+
+@query("m28_delay_steps", " UNION ALL ".join(f"SELECT {b}::BIGINT AS step, count(*) AS answers FROM ({sql.search(PEERS_SQL, b)} SELECT root FROM rows)" for b in (1, 2, 3)))
+def m28(spark, sf_dir):
+    """Answers known after each bound of the search by height; c01_delays has the seconds between them."""
+    rows = [(i + 1, found.count()) for i, found in enumerate(A.stream_by_height(lanes(spark, sf_dir), peers(spark, sf_dir), 2, 1_000_000, first=UNIT, last=H * UNIT))]
+    return spark.createDataFrame(rows, "step long, answers long")
+
+
 # ---------------------------------------------------------------- baselines
 @query("b1_shortest_path_meet")
 def b1(spark, sf_dir):
