@@ -102,8 +102,7 @@ _sql_query("x_filter_exists", "SELECT c_custkey FROM customer WHERE EXISTS (SELE
 _sql_query("x_scalar_subquery", "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) FROM orders)")
 _sql_query("x_join_theta", "SELECT a.n_nationkey AS n, b.r_regionkey AS r FROM nation a JOIN region b ON a.n_regionkey < b.r_regionkey")
 _sql_query("x_join_self", "SELECT a.l_orderkey AS ok, a.l_partkey AS p1, b.l_partkey AS p2 FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey")
-_sql_query("x_lateral", "SELECT o.o_orderkey, x.p FROM (SELECT * FROM orders WHERE o_orderkey < 200) o, LATERAL (SELECT max(l_extendedprice) AS p FROM lineitem WHERE l_orderkey = o.o_orderkey) x")
-_sql_query("x_lateral_all", "SELECT o.o_orderkey, x.p FROM orders o, LATERAL (SELECT max(l_extendedprice) AS p FROM lineitem WHERE l_orderkey = o.o_orderkey) x")
+_sql_query("x_lateral", "SELECT o.o_orderkey, x.p FROM orders o, LATERAL (SELECT max(l_extendedprice) AS p FROM lineitem WHERE l_orderkey = o.o_orderkey) x")
 _sql_query("x_agg_filter", "SELECT o_custkey, count(*) FILTER (WHERE o_orderstatus = 'F') AS done, count(*) AS n FROM orders GROUP BY o_custkey")
 _sql_query("x_having", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey HAVING count(*) > 10")
 _sql_query("x_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping(o_orderstatus) AS BIGINT) AS g FROM orders GROUP BY GROUPING SETS ((o_orderstatus, o_orderpriority), (o_orderpriority), ())")

@@ -30,17 +30,10 @@ conn AS (SELECT src AS o1, dst AS o2, link AS kind, CAST(NULL AS BIGINT) AS via
   UNION ALL SELECT a.src, b.dst, 'via', a.dst FROM solid a JOIN solid b ON a.dst = b.src AND a.link = 'in' AND b.link = 'out')"""
 
 
-@query("m03_node_content", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || ' ' || p.value), ' ') AS content FROM nodes WHERE type = 'customer'")
+@query("m03_node_content", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || ' ' || p.value), ' ') AS content FROM nodes")
 def m03(spark, sf_dir):
     from kwgraph.text.index import node_content
 
-    return node_content(stored(spark, sf_dir).nodes.filter("type = 'customer'"))
-
-
-@query("m03_node_content_all", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || ' ' || p.value), ' ') AS content FROM nodes")
-def m03_all(spark, sf_dir):
-    from kwgraph.text.index import node_content
-
     return node_content(stored(spark, sf_dir).nodes)
 
 
@@ -126,24 +119,13 @@ def m53(spark, sf_dir):
     return attribute_links(owners, "supplies", "part")
 
 
-@query("m54_fat_nodes", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || '=' || p.value), ';') AS props FROM nodes WHERE type <> 'lineitem'")
+@query("m54_fat_nodes", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || '=' || p.value), ';') AS props FROM nodes")
 def m54(spark, sf_dir):
-    return stored(spark, sf_dir).nodes.filter("type <> 'lineitem'").select("node_id", F.concat_ws(";", F.transform("props", lambda p: F.concat_ws("=", p["path"], p["value"]))).alias("props"))
-
-
-@query("m54_fat_nodes_all", f"WITH {sql.LINES}, {sql.NODES} SELECT node_id, array_to_string(list_transform(props, lambda p: p.path || '=' || p.value), ';') AS props FROM nodes")
-def m54_all(spark, sf_dir):
     return stored(spark, sf_dir).nodes.select("node_id", F.concat_ws(";", F.transform("props", lambda p: F.concat_ws("=", p["path"], p["value"]))).alias("props"))
 
 
 @query("m55_fragments")
 def m55(spark, sf_dir):
-    n = stored(spark, sf_dir).nodes.filter("type = 'nation'")
-    return n.select("node_id", F.to_xml(F.struct("type", "title", F.col("props").alias("property"))).alias("fragment"))
-
-
-@query("m55_fragments_all")
-def m55_all(spark, sf_dir):
     n = stored(spark, sf_dir).nodes
     return n.select("node_id", F.to_xml(F.struct("type", "title", F.col("props").alias("property"))).alias("fragment"))
 
@@ -326,13 +308,8 @@ def m84(spark, sf_dir):
     return m62(spark, sf_dir).select("src", "shown")
 
 
-@query("m85_skeleton", f"WITH {sql.edges()} SELECT src, dst, solid FROM edges WHERE src >> 54 = 3")
+@query("m85_skeleton", f"WITH {sql.edges()} SELECT src, dst, solid FROM edges")
 def m85(spark, sf_dir):
-    return stored(spark, sf_dir).skeleton().filter(F.shiftright("src", 54) == 3).select("src", "dst", "solid")
-
-
-@query("m85_skeleton_all", f"WITH {sql.edges()} SELECT src, dst, solid FROM edges")
-def m85_all(spark, sf_dir):
     return stored(spark, sf_dir).skeleton().select("src", "dst", "solid")
 
 

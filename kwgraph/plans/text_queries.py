@@ -42,13 +42,8 @@ def m90(spark, sf_dir):
     return t.select("doc_id", F.size("t").cast("long").alias("n"), F.get("t", 0).alias("first"))
 
 
-@query("m91_postings", f"{_TEXT} SELECT term, node_id, field, tf, CAST(field_len AS BIGINT) AS field_len FROM posts WHERE field = 'title' OR term IN ({_WANTED})")
+@query("m91_postings", f"{_TEXT} SELECT term, node_id, field, tf, CAST(field_len AS BIGINT) AS field_len FROM posts")
 def m91(spark, sf_dir):
-    return posts(spark, sf_dir).filter(F.col("term").isin(WORDS) | (F.col("field") == "title"))
-
-
-@query("m91_postings_all", f"{_TEXT} SELECT term, node_id, field, tf, CAST(field_len AS BIGINT) AS field_len FROM posts")
-def m91_all(spark, sf_dir):
     return posts(spark, sf_dir)
 
 
@@ -412,17 +407,11 @@ def m135(spark, sf_dir):
     return paradigms.lowest_common_ancestors(nest, hits, 2)
 
 
-@query("m136_proved_absent", "SELECT c.c_custkey AS o_custkey, p.p_partkey AS l_partkey FROM customer c, part p WHERE c.c_custkey < 3 AND p.p_partkey < 50 AND NOT EXISTS (SELECT 1 FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_custkey = c.c_custkey AND l_partkey = p.p_partkey)")
-def m136(spark, sf_dir):
-    asked = table(spark, sf_dir, "customer").filter("c_custkey < 3").select(F.col("c_custkey").alias("o_custkey")).crossJoin(table(spark, sf_dir, "part").filter("p_partkey < 50").select(F.col("p_partkey").alias("l_partkey")))
-    return paradigms.absent(_template(spark, sf_dir), asked)
-
-
 _ASKED = "SELECT o_custkey, l_partkey FROM (SELECT o_custkey, min(l_suppkey) AS s FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_custkey) JOIN (SELECT DISTINCT l_suppkey, l_partkey FROM lineitem) ON l_suppkey = s"
 
 
-@query("m136_proved_absent_all", f"SELECT o_custkey, l_partkey FROM ({_ASKED}) EXCEPT SELECT o_custkey, l_partkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
-def m136_all(spark, sf_dir):
+@query("m136_proved_absent", f"SELECT o_custkey, l_partkey FROM ({_ASKED}) EXCEPT SELECT o_custkey, l_partkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
+def m136(spark, sf_dir):
     """Asked of every customer with orders: all parts that the first of their suppliers has delivered to anyone."""
     li = table(spark, sf_dir, "lineitem")
     first = table(spark, sf_dir, "orders").join(li, F.expr("l_orderkey = o_orderkey")).groupBy("o_custkey").agg(F.min("l_suppkey").alias("l_suppkey"))

@@ -369,7 +369,6 @@ def w20(spark, sf_dir):
 
 _same("w21_teacher_template", "m133_template")
 _same("w21_teacher_absent", "m136_proved_absent")
-_same("w21_teacher_absent_all", "m136_proved_absent_all")
 _same("w22_missing_data", "m132_full_disjunction")
 
 

@@ -32,16 +32,16 @@ def equal_rows(spark, sf, duck, name):
 
 
 def test_absent_pairs_of_every_customer(spark, sf, duck):
-    df = equal_rows(spark, sf, duck, "m136_proved_absent_all")
+    df = equal_rows(spark, sf, duck, "m136_proved_absent")
     asked = duck.execute("SELECT count(DISTINCT o_custkey) FROM orders JOIN lineitem ON l_orderkey = o_orderkey").fetchone()[0]
     assert df.select("o_custkey").distinct().count() == asked and df.filter("o_custkey >= 3 and l_partkey >= 50").count() > 0
 
 
 def test_lateral_of_every_order(spark, sf, duck):
-    assert equal_rows(spark, sf, duck, "x_lateral_all").count() == duck.execute("SELECT count(*) FROM orders").fetchone()[0]
+    assert equal_rows(spark, sf, duck, "x_lateral").count() == duck.execute("SELECT count(*) FROM orders").fetchone()[0]
 
 
-@pytest.mark.parametrize("name", ["m91_postings_all", "m54_fat_nodes_all", "m03_node_content_all", "m85_skeleton_all"])
+@pytest.mark.parametrize("name", ["m91_postings", "m54_fat_nodes", "m03_node_content", "m85_skeleton"])
 def test_nodes_of_every_type(spark, sf, duck, name):
     df = equal_rows(spark, sf, duck, name)
     ids = df.select(type_of(df["src" if "src" in df.columns else "node_id"]).alias("type")).distinct()
@@ -49,14 +49,14 @@ def test_nodes_of_every_type(spark, sf, duck, name):
 
 
 def test_postings_of_every_field(spark, sf):
-    assert {r["field"] for r in QUERIES["m91_postings_all"](spark, sf).select("field").distinct().collect()} == {"title", "content", "structure"}
+    assert {r["field"] for r in QUERIES["m91_postings"](spark, sf).select("field").distinct().collect()} == {"title", "content", "structure"}
 
 
 def test_fragments_of_every_node(spark, sf):
     from xml.etree import ElementTree
 
     nodes = {r["node_id"]: r for r in stored(spark, sf).nodes.collect()}
-    rows = QUERIES["m55_fragments_all"](spark, sf).collect()
+    rows = QUERIES["m55_fragments"](spark, sf).collect()
     assert {r["node_id"] for r in rows} == set(nodes) and len(rows) == len(nodes)
     for r in rows:
         n, e = nodes[r["node_id"]], ElementTree.fromstring(r["fragment"])
