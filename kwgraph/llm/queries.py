@@ -61,7 +61,7 @@ def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     book = quality.apply_policy(quality.ledger(_table(spark, sf_dir, "documents")))
     failed = F.col("failed").bitwiseAND(F.lit(quality.mask("v1"))) != 0
-    return book.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), "kept")
+    return book.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), "kept", "n_lines", F.col("failed").cast("long").alias("failed"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -112,7 +112,9 @@ m AS (SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_s
 b AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM m)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
   NOT (base_failed OR 10 * n_symbols > 3 * n_words OR (n_dup_lines > 0 AND 2 * n_dup_lines > n_lines)
-    OR word_chars > 20 * n_words OR word_chars < 2 * n_words) AS kept
+    OR word_chars > 20 * n_words OR word_chars < 2 * n_words) AS kept, CAST(n_lines AS BIGINT) AS n_lines,
+  CAST(n_words < 50 AS BIGINT) + 2 * CAST(100 * n_repeat_words > 50 * n_words AS BIGINT) + 4 * CAST(10 * n_symbols > 3 * n_words AS BIGINT)
+    + 8 * CAST(n_dup_lines > 0 AND 2 * n_dup_lines > n_lines AS BIGINT) + 16 * CAST(word_chars > 20 * n_words OR word_chars < 2 * n_words AS BIGINT) AS failed
 FROM b
 """
 

@@ -183,10 +183,12 @@ def test_quality(spark, folder, rows):
         hit = {j + d for j, g in enumerate(grams) if count[g] > 1 for d in range(3)}
         lines = [x for x in t.split("\n") if WORD.search(x)]
         base = len(w) < 50 or 100 * len(hit) > 50 * len(w)
-        want[(i, len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines)), len(hit), base)] += 1
+        letters, marks, dup = sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines))
+        tests = (len(w) < 50, 100 * len(hit) > 50 * len(w), 10 * marks > 3 * len(w), dup > 0 and 2 * dup > len(lines), not 2 * len(w) <= letters <= 20 * len(w))
+        bits = sum(1 << k for k, fails in enumerate(tests) if fails)
+        want[(i, len(w), letters, marks, dup, len(hit), base, not bits, len(lines), bits)] += 1
     got = queries.op10_quality_rules(spark, folder)
-    assert table(got, "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed") == want
-    assert not any(r["kept"] and r["base_failed"] for r in got.collect())
+    assert table(got, "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_lines", "failed") == want
 
 
 def test_pages(spark, folder):

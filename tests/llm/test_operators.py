@@ -311,7 +311,7 @@ def test_quality(docs, rows):
         assert bool(got[i][5] & quality.mask("v1")) == (len(w) < 50 or 100 * len(rep) > 50 * len(w))
     book = quality.ledger(docs).cache()
     cut = {r["rule"]: (r["n_failed"], r["n_only"]) for r in quality.ablation(book).collect()}
-    assert cut["few_words"][0] == sum(1 for g in got.values() if g[5] & 1)
+    assert cut == {name: (sum(1 for g in got.values() if g[5] & bit), sum(1 for g in got.values() if g[5] == bit)) for name, bit in quality.BIT.items()}
     assert quality.apply_policy(book, "v1").filter("kept").count() >= quality.apply_policy(book, "v2").filter("kept").count()
 
 
