@@ -40,12 +40,14 @@ def missed(truth: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root", "c
 
 
 def rank_correlation(answers: DataFrame, one: str, two: str) -> DataFrame:
-    """Spearman's correlation of two orders (mean ranks of ties)."""
+    """Spearman's correlation of two orders (mean ranks of ties): 0 without answers, NaN where an order has one rank only."""
     def mean_rank(c: str):
         least = F.rank().over(Window.orderBy(c))
         return least + (F.count(F.lit(1)).over(Window.partitionBy(c)) - 1) / 2.0
 
-    return answers.select(mean_rank(one).alias("a"), mean_rank(two).alias("b")).agg(F.round(F.coalesce(F.corr("a", "b"), F.lit(0.0)), 4).alias("spearman"), F.count(F.lit(1)).alias("n"))
+    together = F.try_divide(F.covar_pop("a", "b"), F.sqrt(F.var_pop("a") * F.var_pop("b")))  # corr() fails on a constant
+    known = F.coalesce(together, F.when(F.count(F.lit(1)) > 0, F.lit(float("nan"))), F.lit(0.0))
+    return answers.select(mean_rank(one).alias("a"), mean_rank(two).alias("b")).agg(F.round(known, 4).alias("spearman"), F.count(F.lit(1)).alias("n"))
 
 
 def delays(spark: SparkSession, results: Iterable) -> DataFrame:
