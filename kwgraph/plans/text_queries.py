@@ -292,6 +292,8 @@ def m122(spark, sf_dir):
     """The second answer of the best pattern that has one, among those that hold a chosen node."""
     p = _patterned(spark, sf_dir)
     often = p.groupBy("pattern").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("score", "canon")).alias("least")).filter("n > 1").orderBy("least").first()
+    if often is None:  # no pattern has a second answer
+        return p.select("canon", "score").limit(0)
     first = p.filter(F.col("canon") == often["least"]["canon"])
     return trees.next_of_pattern(p, first, often["pattern"], [node("customer", 7)]).select("canon", "score")
 
