@@ -11,7 +11,7 @@ from kwgraph.build.relational import commerce, lines, solid_edges
 from kwgraph.graph import UNIT, stored
 from kwgraph.ids import node_id, type_of
 from kwgraph.ocp import back, connections
-from kwgraph.ocp.catalog import COMMERCE_DTD, roles_frame
+from kwgraph.ocp.catalog import COMMERCE_DTD, catalog_of, roles_frame
 from kwgraph.ocp.dtd import parse
 from kwgraph import redundancy
 from kwgraph.plans import sql
@@ -47,8 +47,8 @@ _ROLES_SQL = """SELECT * FROM (VALUES ('nation', '', 'object'), ('customer', '',
 
 @query("m40_dtd_roles", _ROLES_SQL)
 def m40(spark, sf_dir):
-    """Rules for objects, connector elements, connector attributes and properties, on the declared catalog."""
-    return roles_frame(spark, parse(COMMERCE_DTD))
+    """Rules for objects, connector elements, connector attributes and properties, on the catalog that the tables bear out."""
+    return roles_frame(spark, catalog_of(spark, sf_dir))
 
 
 def _roles(name: str, element: bool, role: str) -> None:
@@ -56,7 +56,7 @@ def _roles(name: str, element: bool, role: str) -> None:
     test = f"role = '{role}' and owner {'=' if element else '<>'} ''"
 
     def run(spark, sf_dir):
-        return roles_frame(spark, parse(COMMERCE_DTD)).filter(test)
+        return roles_frame(spark, catalog_of(spark, sf_dir)).filter(test)
 
     query(name, f"SELECT * FROM ({_ROLES_SQL}) WHERE {test}")(run)
 
@@ -77,7 +77,7 @@ def m47(spark, sf_dir):
     """What nests in what, properties left out."""
     from kwgraph.ocp.classify import nesting
 
-    rows = [(i, o, what) for what, pairs in nesting(parse(COMMERCE_DTD)).items() for i, o in pairs if not what.startswith("property")]
+    rows = [(i, o, what) for what, pairs in nesting(catalog_of(spark, sf_dir)).items() for i, o in pairs if not what.startswith("property")]
     return spark.createDataFrame(rows, "inner_name string, outer_name string, what string")
 
 
