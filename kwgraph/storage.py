@@ -57,10 +57,26 @@ def working_path(spark: SparkSession, kind: str, tag: str) -> str:
     return path
 
 
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+@contextmanager
+def shuffles_end(spark: SparkSession) -> Iterator[None]:
+    """Shuffle files of statements run within go when each statement ends, not when the driver's memory happens to be collected, which on
+    large tables is too late for the disk. Versions of Spark without the setting ignore it."""
+    before = spark.conf.get(_CLEANUP, None)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(_CLEANUP) if before is None else spark.conf.set(_CLEANUP, before)
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Writes ``df`` and reads it back: later plans start at a table of known size, so Spark broadcasts it only
-    if it is under the threshold, and a lost executor costs no more than re-reading."""
+    if it is under the threshold, and a lost executor costs no more than re-reading. The shuffles behind it are gone when it is written."""
     spark = df.sparkSession
     path = working_path(spark, "tables", tag)
-    df.write.parquet(path)
+    with shuffles_end(spark):
+        df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
