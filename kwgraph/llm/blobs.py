@@ -68,11 +68,11 @@ def parts(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[list
     unpack = zstandard.ZstdDecompressor()
     current, held = None, []
     for batch in batches:
-        for part, block in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+        for part, block in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
             if part != current and held:
                 yield held
                 held = []
             current = part
-            held.append(pa.ipc.read_record_batch(pa.py_buffer(unpack.decompress(block)), schema))
+            held.append(pa.ipc.read_record_batch(pa.py_buffer(unpack.decompress(block.as_buffer())), schema))
     if held:
         yield held

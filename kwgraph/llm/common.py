@@ -128,7 +128,7 @@ def worker_cache(owner: str) -> dict:
 
 def release() -> None:
     """Gives freed memory back to the system."""
-    if len(_POWERS["up"]) > 1 << 21:
+    if len(_POWERS["up"]) > 1 << 18:
         _POWERS.update(up=np.ones(1, np.uint64), down=np.ones(1, np.uint64))
     pa.default_memory_pool().release_unused()
     try:
@@ -154,6 +154,14 @@ def byte_values(column: pa.Array) -> list[bytes]:
     return [v or b"" for v in column.cast(pa.large_binary()).to_pylist()]
 
 
+def pieces(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """``batches`` cut into such of at most ``rows`` rows, without a copy: Python values are made of one piece at a time, not of the
+    ten thousand rows of a batch."""
+    for batch in batches:
+        for start in range(0, batch.num_rows, rows):
+            yield batch.slice(start, rows)
+
+
 def slices_by_bytes(values: list[bytes], limit: int = 150_000) -> Iterator[tuple[int, int]]:
     """Ranges of rows of about ``limit`` bytes, so that numpy temporaries stay bounded. A longer
     document is a range of its own, whole."""

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import Words, byte_values, gram_hashes, hot_keys, mix, slices_by_bytes, spread_join, tidy
+from kwgraph.llm.common import Words, byte_values, gram_hashes, hot_keys, mix, pieces, slices_by_bytes, spread_join, tidy
 from kwgraph.llm.components import components
 from kwgraph.storage import materialize
 
@@ -94,7 +94,7 @@ def _name(elements: np.ndarray) -> str | None:
 
 def _signer(size: int, bands: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = byte_values(batch.column("text"))
             for lo, hi in slices_by_bytes(texts):
                 counts, names, keys = [], [], []
@@ -109,7 +109,7 @@ def _signer(size: int, bands: int, rows: int):
 
 def _set_maker(size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = byte_values(batch.column("text"))
             for lo, hi in slices_by_bytes(texts):
                 sets = list(shingle_sets(texts[lo:hi], size))

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kwgraph.llm import blobs
-from kwgraph.llm.common import Frequent, Words, byte_values, frequent_hashes, gram_hashes, mix, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy, with_tags
+from kwgraph.llm.common import Frequent, Words, byte_values, frequent_hashes, gram_hashes, mix, pieces, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy, with_tags
 
 LONGEST = 256
 PACKED = pa.schema([("packed", pa.binary()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("start", pa.int32()), ("covered", pa.int32())])
@@ -67,7 +67,7 @@ def super_kmers(docs: list[bytes], k: int, m: int, often: Frequent) -> Iterator[
         yield d, i, c, mark, text[a:b]
 
 
-def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 32_000_000):
+def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 16_000_000):
     """Documents to blocks of packed strings; copies within the task are resolved here (``covered`` > 0)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -84,7 +84,7 @@ def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 32_000_000)
             loose.clear()
             return blobs.blocks(rows, part, PACKED)
 
-        for batch in batches:
+        for batch in pieces(batches):
             whos = list(zip(batch.column("doc_id").to_pylist(), batch.column("__tag").to_pylist(), strict=True))
             texts = [b" ".join(t.split()) for t in byte_values(batch.column("text"))]
             for lo, hi in slices_by_bytes(texts):
@@ -104,7 +104,7 @@ def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 32_000_000)
                     else:
                         done += [(b"", *known[0], s, count) for s in known[1]]
                         best[key] = (who, [start])
-                if size > held or len(done) > 400_000:
+                if size > held or len(done) > 100_000:
                     yield from flush()
                     size = 0
         yield from flush()
@@ -217,7 +217,7 @@ def window_dedup(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of every document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             total, removed, digest = [], [], []
             for text, spans in zip(byte_values(batch.column("text")), batch.column("__spans").to_pylist(), strict=True):
                 words, n = kept_words(text, spans, k)
@@ -236,7 +236,7 @@ def drop_repeated_windows(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts, keep, changed = [], [], []
             for text, spans in zip(byte_values(batch.column("text")), batch.column("__spans").to_pylist(), strict=True):
                 words = kept_words(text, spans, k)[0] if spans else None
