@@ -49,14 +49,17 @@ def solid_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges of the given direction: nesting of nations and lines, references of the others."""
     get = lambda name: table(spark, sf_dir, name)
     line = lines(spark, sf_dir)
+    of_line = [
+        edge(node_id("orders", F.col("l_orderkey")), F.col("line_id"), "in"),
+        edge(F.col("line_id"), node_id("part", F.col("l_partkey")), "out"),
+        edge(F.col("line_id"), node_id("supplier", F.col("l_suppkey")), "out"),
+    ]
     parts = [
         get("nation").select(*edge(node_id("region", F.col("n_regionkey")), node_id("nation", F.col("n_nationkey")), "nest")),
         get("customer").select(*edge(node_id("customer", F.col("c_custkey")), node_id("nation", F.col("c_nationkey")), "ref")),
         get("supplier").select(*edge(node_id("supplier", F.col("s_suppkey")), node_id("nation", F.col("s_nationkey")), "ref")),
         get("orders").select(*edge(node_id("orders", F.col("o_orderkey")), node_id("customer", F.col("o_custkey")), "ref")),
-        line.select(*edge(node_id("orders", F.col("l_orderkey")), F.col("line_id"), "in")),
-        line.select(*edge(F.col("line_id"), node_id("part", F.col("l_partkey")), "out")),
-        line.select(*edge(F.col("line_id"), node_id("supplier", F.col("l_suppkey")), "out")),
+        line.select(F.explode(F.array(*[F.struct(*e) for e in of_line])).alias("e")).select("e.*"),  # one sort of the lines for all three
     ]
     out = parts[0]
     for p in parts[1:]:
@@ -70,6 +73,15 @@ def reversed_edges(solid: DataFrame, links: tuple[str, ...] = ("ref", "in", "out
     return solid.filter(F.col("link").isin(*links)).select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.lit(False).alias("solid"), F.lit("back").alias("link"), "w")
 
 
+#: Links that have back edges, by policy.
+BACK_LINKS = {"none": (), "judicious": ("ref", "in", "out"), "all": ("ref", "in", "out", "nest")}
+
+
+def with_back_edges(solid: DataFrame, policy: str = "judicious") -> DataFrame:
+    links = BACK_LINKS[policy]
+    return solid.unionByName(reversed_edges(solid, links)) if links else solid
+
+
 def commerce_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     get = lambda name: table(spark, sf_dir, name)
     c = F.col
@@ -90,10 +102,7 @@ def commerce_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def commerce(spark: SparkSession, sf_dir: str, policy: str = "judicious") -> Graph:
     """Orders, lines, parts, customers, suppliers, nations and regions. ``policy``: none, judicious or all back edges."""
-    solid = solid_edges(spark, sf_dir)
-    links = {"none": (), "judicious": ("ref", "in", "out"), "all": ("ref", "in", "out", "nest")}[policy]
-    edges = solid.unionByName(reversed_edges(solid, links)) if links else solid
-    return Graph(commerce_nodes(spark, sf_dir), edges)
+    return Graph(commerce_nodes(spark, sf_dir), with_back_edges(solid_edges(spark, sf_dir), policy))
 
 
 def clickstream(spark: SparkSession, sf_dir: str) -> Graph:

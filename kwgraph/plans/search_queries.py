@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kwgraph.build.relational import commerce
+from kwgraph.build.relational import with_back_edges
 from kwgraph.graph import UNIT, stored
 from kwgraph.ids import node
 from kwgraph.plans import sql
@@ -33,8 +33,8 @@ _LANES: dict = {}
 def lanes(spark: SparkSession, sf_dir: str, policy: str = "judicious", name: str = "commerce") -> DataFrame:
     key = (spark.sparkContext.applicationId, sf_dir, policy, name)
     if key not in _LANES:
-        edges = stored(spark, sf_dir, name).edges if policy == "judicious" else commerce(spark, sf_dir, policy).edges
-        _LANES[key] = materialize(split_connectors(edges), "lane_edges")
+        g = stored(spark, sf_dir, name)
+        _LANES[key] = split_connectors(g.edges if policy == "judicious" else with_back_edges(g.solid, policy))
     return _LANES[key]
 
 

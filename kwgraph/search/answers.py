@@ -11,7 +11,7 @@ from kwgraph.graph import UNIT
 from kwgraph.search import assemble
 from kwgraph.search.lanes import seed_lanes, symmetric
 from kwgraph.search.paths import Counters, all_paths, frozen_paths, parked_paths
-from kwgraph.search.reach import distance_field
+from kwgraph.search.reach import explore
 from kwgraph.storage import materialize
 
 
@@ -22,7 +22,7 @@ def by_all_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> DataFra
 
 def by_parked_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> DataFrame:
     """The same answers from far fewer paths."""
-    return assemble.meet(parked_paths(edges, seed_lanes(kw), k, bound), k)
+    return assemble.meet(parked_paths(edges, seed_lanes(kw), k, bound, two_children=True), k)
 
 
 def by_frozen_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int, counters: Counters | None = None) -> DataFrame:
@@ -39,14 +39,15 @@ def by_shortest_paths(edges: DataFrame, kw: DataFrame, k: int, bound: int) -> Da
 def shortest_paths(edges: DataFrame, seeds: DataFrame, k: int, bound: int, group: int | None = None) -> DataFrame:
     """One shortest path per word from every state that all words of a query reach; ``group`` consecutive words to a query (all ``k`` where
     it is None), so that many queries travel together."""
-    dist = distance_field(edges, seeds, bound)
+    dist, steps = explore(edges, seeds, bound)
     tables = materialize(dist.select("k", "node", "lane", "nxt", "d", F.floor(F.col("k") / (group or k)).alias("q")), "distances")
     roots = tables.groupBy("q", "node", "lane").agg(F.count(F.lit(1)).alias("words")).filter(F.col("words") == (group or k)).drop("words")
     here = roots.join(tables, ["q", "node", "lane"]).select("k", F.col("node").alias("head"), F.col("lane").alias("root_lane"), F.col("d").alias("len"), F.array("node").alias("path"), F.col("nxt").alias("next"), "lane", F.col("node").alias("at"))
     here, done = materialize(here, "chase"), None
     word = (-1 - F.col("k")).cast("long")
     step = tables.select("k", F.col("node").alias("next"), F.col("lane").alias("lane2"), F.col("nxt").alias("next2"))
-    lanes = edges.select(F.col("src").alias("at"), F.col("src_lane").alias("lane"), F.col("dst").alias("next"), F.col("dst_lane").alias("lane2")).distinct()
+    lanes = steps.select(F.col("src").alias("at"), F.col("src_lane").alias("lane"), F.col("dst").alias("next"), F.col("dst_lane").alias("lane2")).distinct()
+    lanes = materialize(lanes, "lane_steps")
     while True:  # pointer chase: as many rounds as the longest path has nodes
         ended = here.filter("next = -1").select("k", "head", F.col("root_lane").alias("lane"), F.concat("path", F.array(word)).alias("path"), "len")
         done = ended if done is None else done.unionByName(ended)

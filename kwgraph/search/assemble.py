@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from kwgraph.search.reach import few
+from kwgraph.storage import materialize
+
 
 def path_edges(path: Column) -> Column:
     """Consecutive pairs of a node array as structs (src, dst)."""
@@ -44,7 +47,10 @@ def weigh(answers: DataFrame, edges: DataFrame, kw: DataFrame) -> DataFrame:
     """Adds ``weight``: the sum of the tree's edge weights, keyword edges included."""
     keyed = answers.withColumn("_key", F.xxhash64("root", "lane", F.array_sort("edges")))
     flat = keyed.select("_key", F.explode("edges").alias("e")).select("_key", F.col("e.src").alias("src"), F.col("e.dst").alias("dst"))
-    plain = edges.groupBy("src", "dst").agg(F.min("w").alias("w"))
+    flat = materialize(flat, "answer_edges")
+    wanted = flat.select("src", "dst").distinct()
+    wanted = few(wanted, wanted.count())  # of all edges only those of answers are shuffled
+    plain = edges.join(wanted, ["src", "dst"], "left_semi").groupBy("src", "dst").agg(F.min("w").alias("w"))
     words = kw.select(F.col("node_id").alias("src"), (-1 - F.col("k")).cast("long").alias("dst"), F.col("w").cast("long").alias("w"))
     total = flat.join(plain.unionByName(words), ["src", "dst"]).groupBy("_key").agg(F.sum("w").alias("weight"))
     return keyed.join(total, "_key").drop("_key")

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from kwgraph.search.lanes import seed_lanes, symmetric
 from kwgraph.search.paths import upper_field
-from kwgraph.search.reach import distance_field, meets
+from kwgraph.search.reach import distance_field, meets, nearby
 from kwgraph.search.steiner import subset_costs
 from kwgraph.storage import materialize
 
@@ -94,6 +94,7 @@ class Solver:
             self.seeds = self.spark.createDataFrame(rows, "k int, node long, lane int, w long")
         else:
             self.seeds = materialize(seed_lanes(kw).select("k", "node", "lane", F.col("w").cast("long").alias("w")).filter(F.col("w") <= bound), "seeds")
+            self.edges = nearby(self.edges, self.seeds, bound)  # an answer's edges all lead to a word within the bound
         self.need = materialize(self._needs(), "needs")
         self.work = Work()
         self.closed: DataFrame | None = None

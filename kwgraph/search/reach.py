@@ -2,33 +2,85 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kwgraph.storage import materialize
 
 
-def distance_field(edges: DataFrame, seeds: DataFrame, bound: int, forward: bool = False) -> DataFrame:
-    """Least distances up to ``bound``: (k, node, lane, d, nxt).
+#: A frontier of so many rows is sent to the edges whole; a larger one meets them in a shuffle.
+FEW = 300_000
 
-    ``seeds(k, node, lane, w)``. Backward (default) relaxation gives distances node -> keyword; forward gives
-    distances root -> node. Each round joins the frontier, which Spark broadcasts while it is small, with the edges, keeps
-    what improves, and ends when nothing does. ``nxt`` is the neighbour on a shortest path (least on ties)."""
+
+def least_weight(edges: DataFrame) -> int:
+    """The least weight of an edge, looked up once for each table of edges; 0 where there is none."""
+    if not hasattr(edges, "_least_weight"):
+        edges._least_weight = edges.agg(F.min("w")).first()[0] or 0
+    return edges._least_weight
+
+
+def few(rows: DataFrame, n: int) -> DataFrame:
+    return F.broadcast(rows) if n <= FEW else rows
+
+
+def _relax(edges: DataFrame, seeds: DataFrame, bound: int, forward: bool, steps: list[DataFrame] | None = None) -> DataFrame:
+    """Rounds of distance_field. Only rows that an edge can still lead on from within the bound meet the edges. ``steps``: takes each round's
+    edges within the bound, as (k, src, src_lane, dst, dst_lane, w, d, nxt) with d and nxt of the state they lead to."""
     near, far = ("src", "dst") if not forward else ("dst", "src")
     least = F.min(F.struct("d", "nxt")).alias("m")
     start = seeds.filter(F.col("w") <= bound).select("k", "node", "lane", F.col("w").cast("long").alias("d"), F.lit(-1).cast("long").alias("nxt"))
-    frontier = materialize(start.groupBy("k", "node", "lane").agg(least).select("k", "node", "lane", "m.d", "m.nxt"), "frontier")
-    reached = frontier  # all rows so far; a state may come back with a smaller distance
+    frontier = materialize(start.groupBy("k", "node", "lane").agg(least).select("k", "node", "lane", "m.d", "m.nxt", F.lit(False).alias("again")), "frontier")
+    reached = frontier.drop("again")  # all rows so far; a state may come back with a smaller distance
+    lightest, repeats = least_weight(edges), 0
     while True:
-        reach = frontier.join(edges, (F.col("node") == F.col(far)) & (F.col("lane") == F.col(f"{far}_lane")))
-        step = reach.select("k", F.col(near).alias("n"), F.col(f"{near}_lane").alias("l"), (F.col("d") + F.col("w")).alias("d"), F.col("node").alias("nxt")).filter(F.col("d") <= bound)
+        within = F.col("d") + lightest <= bound
+        n, again = frontier.agg(F.count_if(within), F.count_if(F.col("again"))).first()
+        repeats += again
+        if not n:
+            break
+        reach = few(frontier.filter(within).drop("again"), n).join(edges.select("src", "src_lane", "dst", "dst_lane", "w"), (F.col("node") == F.col(far)) & (F.col("lane") == F.col(f"{far}_lane")))
+        reach = reach.filter(F.col("d") + F.col("w") <= bound)
+        if steps is not None:
+            reach = materialize(reach.select("k", "src", "src_lane", "dst", "dst_lane", "w", "d", "nxt"), "steps")
+            steps.append(reach)
+        step = reach.select("k", F.col(near).alias("n"), F.col(f"{near}_lane").alias("l"), (F.col("d") + F.col("w")).alias("d"), F.col(far).alias("nxt"))
         best = step.groupBy("k", "n", "l").agg(least).select("k", F.col("n").alias("node"), F.col("l").alias("lane"), "m.d", "m.nxt")
         old = reached.groupBy("k", "node", "lane").agg(F.min(F.struct(F.col("d").alias("old"), F.col("nxt").alias("old_nxt"))).alias("o")).select("k", "node", "lane", "o.old", "o.old_nxt")
         better = best.join(old, ["k", "node", "lane"], "left").filter("old is null or d < old or (d = old and old_nxt <> -1 and nxt < old_nxt)")
-        frontier = materialize(better.select("k", "node", "lane", "d", "nxt"), "frontier")
-        if frontier.isEmpty():
-            return reached.groupBy("k", "node", "lane").agg(least).select("k", "node", "lane", "m.d", "m.nxt")
-        reached = reached.unionByName(frontier)
+        frontier = materialize(better.select("k", "node", "lane", "d", "nxt", F.col("old").isNotNull().alias("again")), "frontier")
+        reached = reached.unionByName(frontier.drop("again"))
+    if repeats:
+        reached = reached.groupBy("k", "node", "lane").agg(least).select("k", "node", "lane", "m.d", "m.nxt")
+        if steps:  # of a state that came back only the edges at its last distance count
+            last = reached.select("k", F.col("node").alias("dst"), F.col("lane").alias("dst_lane"), "d", "nxt")
+            steps[:] = [s.join(last, ["k", "dst", "dst_lane", "d", "nxt"], "left_semi") for s in steps]
+    return reached
+
+
+def distance_field(edges: DataFrame, seeds: DataFrame, bound: int, forward: bool = False) -> DataFrame:
+    """Least distances up to ``bound``: (k, node, lane, d, nxt).
+
+    ``seeds(k, node, lane, w)``. Backward (default) relaxation gives distances node -> keyword; forward gives
+    distances root -> node. Each round joins the frontier, which is broadcast while it is small, with the edges, keeps
+    what improves, and ends when nothing does. ``nxt`` is the neighbour on a shortest path (least on ties)."""
+    return _relax(edges, seeds, bound, forward)
+
+
+def explore(edges: DataFrame, seeds: DataFrame, bound: int) -> tuple[DataFrame, DataFrame]:
+    """distance_field backward, and the edges it met: (k, src, src_lane, dst, dst_lane, w, d), every edge from which word k lies within ``bound``, d
+    from its end. No other edge is on a path to word k within the bound, so a search goes on in these alone."""
+    steps: list[DataFrame] = []
+    dist = _relax(edges, seeds, bound, False, steps)
+    kinds = "k int, src long, src_lane int, dst long, dst_lane int, w long, d long"
+    met = reduce(DataFrame.unionByName, steps).drop("nxt") if steps else edges.sparkSession.createDataFrame([], kinds)
+    return dist, met
+
+
+def nearby(edges: DataFrame, seeds: DataFrame, bound: int) -> DataFrame:
+    """The edges on walks to any word within ``bound``, each once."""
+    return materialize(explore(edges, seeds, bound)[1].select("src", "src_lane", "dst", "dst_lane", "w").distinct(), "nearby")
 
 
 def meets(dist: DataFrame, k: int) -> DataFrame:
