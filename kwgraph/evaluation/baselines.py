@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from kwgraph.search import answers as A
 from kwgraph.search import assemble
+from kwgraph.search.reach import few
+from kwgraph.storage import materialize
 
 #: What each baseline stands for.
 NAMES = {
@@ -30,6 +32,7 @@ def run(name: str, edges: DataFrame, plain: DataFrame, kw: DataFrame, k: int, bo
     if name == "b8":
         from kwgraph.weights.static import nodes
 
-        found = assemble.as_rows(A.by_parked_paths(edges, kw, k, bound))
-        return found.join(nodes(plain).select(F.col("node_id").alias("root"), "w"), "root").select("root", (F.col("height") + F.col("w")).alias("height"), "canon")
+        found = materialize(assemble.as_rows(A.by_parked_paths(edges, kw, k, bound)), "answers")
+        roots = found.select(F.col("root").alias("node_id")).distinct()
+        return found.join(nodes(plain, only=few(roots, roots.count())).select(F.col("node_id").alias("root"), "w"), "root").select("root", (F.col("height") + F.col("w")).alias("height"), "canon")
     raise ValueError(f"unknown baseline {name}")
