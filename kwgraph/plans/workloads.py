@@ -17,6 +17,7 @@ from kwgraph.search import answers as A
 from kwgraph.search import assemble
 from kwgraph.search.lanes import seed_lanes
 from kwgraph.search.paths import Counters, all_paths, parked_paths
+from kwgraph.search.reach import few
 from kwgraph.search.steiner import min_tree
 from kwgraph.sources.tables import table
 from kwgraph.storage import materialize
@@ -110,7 +111,7 @@ def _paths_of(spark, sf_dir, queries: DataFrame, bound: int, name: str = "commer
     numbered = queries.withColumn("q", F.row_number().over(Window.orderBy("qid")) - 1)  # a few dozen queries
     two = F.array(F.struct((2 * F.col("q")).alias("k"), F.col("a").alias("node_id")), F.struct((2 * F.col("q") + 1).alias("k"), F.col("b").alias("node_id")))
     kw = materialize(numbered.select(F.explode(two).alias("x")).select("x.k", "x.node_id", F.lit(0).cast("long").alias("w")), "kw")
-    paths = materialize(parked_paths(lanes(spark, sf_dir, name=name), seed_lanes(kw), 2, bound, group=2), "query_paths")
+    paths = materialize(parked_paths(lanes(spark, sf_dir, name=name), seed_lanes(kw), 2, bound, group=2, two_children=True), "query_paths")
     keyed = paths.select(F.floor(F.col("k") / 2).alias("q"), (F.col("k") % 2).alias("k"), "head", "lane", "path", "len")
     found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
     rows = found.select("q", "root", "lane", "height", "nodes", "edges", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).join(numbered.select("q", "qid"), "q")
@@ -127,10 +128,14 @@ def _systems(answers: DataFrame, e: DataFrame) -> DataFrame:
 
     each = answers.withColumn("aid", F.xxhash64("qid", "root", "lane", "canon", "height"))
     on_nodes = each.select("aid", F.explode("nodes").alias("node_id"))
-    weights = {name: on_nodes.join(static.nodes(e, name), "node_id").groupBy("aid").agg(F.sum("w").alias(name)) for name in ("prestige", "exclusive")}
-    strong = static.edge_weights(e).groupBy("src", "dst").agg(F.min("w").alias("w"))
+    held = materialize(each.select(F.explode("nodes").alias("node_id")).unionByName(each.select(F.col("root").alias("node_id"))).distinct(), "answer_nodes")
+    held = few(held, held.count())  # of all nodes and edges only those of answers and their neighbours are shuffled
+    degrees = materialize(static.degrees(e, held), "degrees")
+    weights = {name: on_nodes.join(static.weighted(degrees, name), "node_id").groupBy("aid").agg(F.sum("w").alias(name)) for name in ("prestige", "exclusive")}
+    strong = static.edge_weights(e.join(held.withColumnRenamed("node_id", "src"), "src", "left_semi")).groupBy("src", "dst").agg(F.min("w").alias("w"))
+    strong = materialize(strong.join(few(held.withColumnRenamed("node_id", "dst"), held.count()), "dst", "left_semi"), "strengths")
     strength = each.select("aid", F.explode("edges").alias("x")).select("aid", F.col("x.src").alias("src"), F.col("x.dst").alias("dst")).join(strong, ["src", "dst"]).groupBy("aid").agg(F.sum("w").alias("strength"))
-    degree = static.degrees(e).select(F.col("node_id").alias("root"), (F.col("n_in") + F.col("n_out")).alias("degree"))
+    degree = degrees.select(F.col("node_id").alias("root"), (F.col("n_in") + F.col("n_out")).alias("degree"))
     for extra in (*weights.values(), strength):
         each = each.join(extra, "aid", "left")
     each = each.join(degree, "root", "left")
@@ -289,7 +294,7 @@ ALGORITHMS = (
     ("shortest paths", lambda e, kw, k, b, c: A.by_shortest_paths(e, kw, k, b)),
     ("all paths", lambda e, kw, k, b, c: assemble.meet(all_paths(e, seed_lanes(kw), b, c), k)),
     ("frozen paths", A.by_frozen_paths),
-    ("parked paths", lambda e, kw, k, b, c: assemble.meet(parked_paths(e, seed_lanes(kw), k, b, c), k)),
+    ("parked paths", lambda e, kw, k, b, c: assemble.meet(parked_paths(e, seed_lanes(kw), k, b, c, two_children=True), k)),
 )
 
 
@@ -325,7 +330,7 @@ def w19_misses(spark, sf_dir):
         found = assemble.strip_keywords(assemble.meet(keyed, 2, by=("q",)))
         return materialize(found.select("q", "root", assemble.canon(F.col("edges"), F.col("root")).alias("canon")).distinct(), "trees")
 
-    truth, got = trees(parked_paths(e, seeds, 2, 2 * UNIT, group=2)), trees(A.shortest_paths(e, seeds, 2, 2 * UNIT, group=2))
+    truth, got = trees(parked_paths(e, seeds, 2, 2 * UNIT, group=2, two_children=True)), trees(A.shortest_paths(e, seeds, 2, 2 * UNIT, group=2))
     lost = truth.join(got, ["q", "root", "canon"], "left_anti").count()
     return truth.agg(F.count_distinct("q").alias("queries"), F.count(F.lit(1)).alias("answers"), F.lit(lost).cast("long").alias("missed"))
 
@@ -483,6 +488,6 @@ def c02_parked(spark, sf_dir):
     """Parking loses and adds nothing."""
     e, kw = lanes(spark, sf_dir), peers(spark, sf_dir)
     a = materialize(assemble.as_rows(assemble.meet(all_paths(e, seed_lanes(kw), H * UNIT), 2)).select("root", "canon"), "all")
-    b = materialize(assemble.as_rows(assemble.meet(parked_paths(e, seed_lanes(kw), 2, H * UNIT), 2)).select("root", "canon"), "parked")
+    b = materialize(assemble.as_rows(assemble.meet(parked_paths(e, seed_lanes(kw), 2, H * UNIT, two_children=True), 2)).select("root", "canon"), "parked")
     return a.exceptAll(b).agg(F.count(F.lit(1)).alias("missed")).crossJoin(b.exceptAll(a).agg(F.count(F.lit(1)).alias("extra")))
 
