@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import ctypes
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kwgraph.storage import materialize
@@ -148,6 +149,22 @@ def tidy(owner: str, run: Callable) -> Callable:
     return wrapped
 
 
+_BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
+@contextmanager
+def small_batches(spark: SparkSession, size: str = "4m") -> Iterator[None]:
+    """Tables written within are sent to Python in batches of about ``size``, instead of ten thousand rows or 64 MB, which every running task
+    holds twice: in the executor's direct memory and in its Python worker. A longer row is a batch of its own, whole. Versions of
+    Spark without the setting ignore it."""
+    before = spark.conf.get(_BATCH_BYTES, None)
+    spark.conf.set(_BATCH_BYTES, size)
+    try:
+        yield
+    finally:
+        spark.conf.unset(_BATCH_BYTES) if before is None else spark.conf.set(_BATCH_BYTES, before)
+
+
 # ---------------------------------------------------------------- text batches
 def byte_values(column: pa.Array) -> list[bytes]:
     """UTF-8 bytes of a string column; null counts as empty."""

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kwgraph.llm.common import Words, byte_values, gram_hashes, hot_keys, mix, pieces, slices_by_bytes, spread_join, tidy
+from kwgraph.llm.common import Words, byte_values, gram_hashes, hot_keys, mix, pieces, slices_by_bytes, small_batches, spread_join, tidy
 from kwgraph.llm.components import components
 from kwgraph.storage import materialize
 
@@ -144,7 +144,8 @@ def _same_document(known: DataFrame, classes: DataFrame) -> DataFrame:
 def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 40, rows: int = 5) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs(doc_id, text)``."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = materialize(slim.mapInArrow(tidy("near", _signer(shingle, bands, rows)), SIGNED), "signed")
+    with small_batches(docs.sparkSession):
+        signed = materialize(slim.mapInArrow(tidy("near", _signer(shingle, bands, rows)), SIGNED), "signed")
     known = signed.filter("set_id is not null and doc_id is not null")
     classes = _classes(known)
     # Buckets of representatives: identical sets have identical bands, so the class's rows give the same keys.
@@ -159,7 +160,8 @@ def near_groups(docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int
     asked = materialize(pairs, "asked")
     wanted = members.select("node").distinct().join(classes, "node").select("rep", "set_id", "node")
     made = slim.join(wanted.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").mapInArrow(tidy("near", _set_maker(shingle)), "rep long, set_id string, shingles array<long>")
-    sets = materialize(made.dropDuplicates(["rep", "set_id"]).join(wanted, ["rep", "set_id"]).select("node", "shingles"), "sets")
+    with small_batches(docs.sparkSession):
+        sets = materialize(made.dropDuplicates(["rep", "set_id"]).join(wanted, ["rep", "set_id"]).select("node", "shingles"), "sets")
     links = materialize(_linked(asked, sets, percent).unionByName(_same_document(known, classes)), "linked")
     round_ = 0
     while True:

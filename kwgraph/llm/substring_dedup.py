@@ -28,7 +28,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kwgraph.llm import blobs
-from kwgraph.llm.common import Frequent, Words, byte_values, frequent_hashes, gram_hashes, mix, pieces, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, tidy, with_tags
+from kwgraph.llm.common import Frequent, Words, byte_values, frequent_hashes, gram_hashes, mix, pieces, prefix_sums, range_hashes, runs, slices_by_bytes, sliding_min, small_batches, tidy, with_tags
+from kwgraph.storage import materialize
 
 LONGEST = 256
 PACKED = pa.schema([("packed", pa.binary()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("start", pa.int32()), ("covered", pa.int32())])
@@ -112,17 +113,28 @@ def _sender(k: int, m: int, parts: int, often: Frequent, held: int = 16_000_000)
     return run
 
 
+def _windows(packed: list[bytes], k: int) -> tuple[np.ndarray, ...]:
+    """row, window, hash, first and last byte in the row of every window of the packed strings. Hashed some strings at a time: what numpy
+    needs for each byte lasts for these only, and what stays is 24 bytes a window."""
+    found = []
+    for lo, hi in slices_by_bytes(packed):
+        w = Words(packed[lo:hi])
+        n = len(w.starts) - k + 1
+        at = np.flatnonzero(w.doc[:n] == w.doc[k - 1 :]) if n > 0 else np.zeros(0, np.int64)
+        begin, end, row = w.starts[at], w.ends[at + k - 1], w.doc[at]
+        marks = range_hashes(prefix_sums(w.data), begin, end)  # one space parts words, so a window is a range of bytes
+        base = w.doc_starts[row]
+        found.append([(lo + row).astype(np.int32), (at - w.first[row]).astype(np.int32), marks, (begin - base).astype(np.int32), (end - base).astype(np.int32)])
+    if not found:
+        return tuple(np.zeros(0, t) for t in (np.int32, np.int32, np.uint64, np.int32, np.int32))
+    return tuple(np.concatenate(c) for c in zip(*found, strict=True))
+
+
 def repeated_windows(packed: list[bytes], docs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     """(row, window) of every window of the packed strings that also occurs in a row of a smaller document."""
-    w = Words(packed)
-    n = len(w.starts) - k + 1
-    sums = prefix_sums(w.data)
-    at = np.flatnonzero(w.doc[:n] == w.doc[k - 1 :]) if n > 0 else np.zeros(0, np.int64)
-    if not len(at):
-        return at, at
-    begin, end = w.starts[at], w.ends[at + k - 1]
-    marks = range_hashes(sums, begin, end)  # one space parts words, so a window is a range of bytes
-    row = w.doc[at]
+    row, window, marks, begin, end = _windows(packed, k)
+    if not len(row):
+        return row.astype(np.int64), window.astype(np.int64)
     owner = docs[row]
     order = np.lexsort((owner, marks))
     ranked = marks[order]
@@ -130,19 +142,19 @@ def repeated_windows(packed: list[bytes], docs: np.ndarray, k: int) -> tuple[np.
     leader = order[np.flatnonzero(head)[np.cumsum(head) - 1]]
     hit = np.flatnonzero(owner[order] > owner[leader])
     found = order[hit]
-    text = w.buffer
-    same = [text[a:b] == text[c:d] for a, b, c, d in zip(begin[found].tolist(), end[found].tolist(), begin[leader[hit]].tolist(), end[leader[hit]].tolist(), strict=True)]
+    text = lambda i: packed[row[i]][begin[i] : end[i]]
+    same = [text(i) == text(j) for i, j in zip(found.tolist(), leader[hit].tolist(), strict=True)]
     if not all(same):  # equal hashes of different windows: such groups are settled by the words themselves
         mixed = set(ranked[hit[~np.array(same)]].tolist())
         keep = [i for i in found.tolist() if int(marks[i]) not in mixed]
         least: dict[bytes, int] = {}
-        members = [i for i in range(len(at)) if int(marks[i]) in mixed]
+        members = [i for i in range(len(row)) if int(marks[i]) in mixed]
         for i in members:
-            key = text[begin[i] : end[i]]
+            key = text(i)
             least[key] = min(least.get(key, int(owner[i])), int(owner[i]))
-        found = np.array(keep + [i for i in members if owner[i] > least[text[begin[i] : end[i]]]], np.int64)
+        found = np.array(keep + [i for i in members if owner[i] > least[text(i)]], np.int64)
     found = np.sort(found)
-    return row[found], at[found] - w.first[row[found]]
+    return row[found].astype(np.int64), window[found].astype(np.int64)
 
 
 def spans_of(row: np.ndarray, window: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -185,13 +197,16 @@ def _bucket_reader(k: int, chunk: int = 1_000_000):
 
 
 def repeated_spans(docs: DataFrame, k: int = 13, m: int = 2) -> DataFrame:
-    """doc_id, tag and an array of (start, covered) over ``docs(doc_id, text, __tag)``: windows that also start in a document with a smaller id."""
+    """doc_id, tag and an array of (start, covered) over ``docs(doc_id, text, __tag)``: windows that also start in a document with a smaller id.
+    A written table, so that the packed strings' shuffle files are gone before texts are shuffled."""
     slim = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), "__tag")
     parts = blobs.parts_of(docs)
     often = Frequent(frequent_hashes(slim, lambda texts: run_hashes(texts, m), max(1 / 65536, 1 / (4 * parts))))
     sent = slim.mapInArrow(tidy("windows", _sender(k, m, parts, often)), blobs.BLOCK)
     spans = blobs.deal(sent, parts).mapInArrow(tidy("windows", _bucket_reader(k)), SPANS)
-    return spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
+    spans = spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("start", "covered")).alias("spans"))
+    with small_batches(docs.sparkSession):
+        return materialize(spans, "spans")
 
 
 def kept_words(text: bytes, spans: list[dict] | None, k: int) -> tuple[list[bytes], int]:
