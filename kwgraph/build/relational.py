@@ -13,10 +13,15 @@ from kwgraph.sources.tables import table
 LINE_ORDER = ("l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus")
 
 
-def lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with ``line_id``; at most 255 rows to an order."""
-    nth = F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*LINE_ORDER))
-    rows = table(spark, sf_dir, "lineitem").withColumn("_nth", nth)
+def lines(spark: SparkSession, sf_dir: str, only: tuple[str, ...] | None = None) -> DataFrame:
+    """lineitem with ``line_id``; at most 255 rows to an order. ``only``: these columns of it, the first of LINE_ORDER; rows that agree in them
+    share out their numbers in some way, which leaves the set of rows as it is."""
+    if only is not None and set(only) != set(LINE_ORDER[: len(only)]):
+        raise ValueError(only)
+    order = LINE_ORDER if only is None else LINE_ORDER[: len(only)]
+    nth = F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*order))
+    rows = table(spark, sf_dir, "lineitem")
+    rows = (rows if only is None else rows.select("l_orderkey", *order)).withColumn("_nth", nth)
     checked = F.when(F.col("_nth") < 256, F.col("_nth")).otherwise(F.raise_error(F.lit("an order has over 255 lines")).cast("int"))
     return rows.withColumn("line_id", node_id("lineitem", F.col("l_orderkey") * 256 + checked)).drop("_nth")
 
@@ -48,7 +53,7 @@ def object_nodes(rows: DataFrame, type_: str, key: Column, title: Column | None,
 def solid_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges of the given direction: nesting of nations and lines, references of the others."""
     get = lambda name: table(spark, sf_dir, name)
-    line = lines(spark, sf_dir)
+    line = lines(spark, sf_dir, LINE_ORDER[:3])  # edges hold no more of a line, and a third of its bytes is shuffled
     of_line = [
         edge(node_id("orders", F.col("l_orderkey")), F.col("line_id"), "in"),
         edge(F.col("line_id"), node_id("part", F.col("l_partkey")), "out"),

@@ -5,14 +5,24 @@ A dataset has templates; 50 instances are chosen by key hash, as far as the data
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kwgraph.ids import node_id
 from kwgraph.sources.tables import table
+from kwgraph.storage import materialize
+
 
 def _pick(df: DataFrame, key: str, n: int) -> DataFrame:
-    return df.orderBy(F.xxhash64(key), key).limit(n)
+    return materialize(df.orderBy(F.xxhash64(key), key).limit(n), "picked")
+
+
+def foremost(rows: DataFrame, by: Column, n: int) -> DataFrame:
+    """The rows that can be among the first ``n`` different ones by the whole number ``by``, repeats included: those up to the n-th of its values, or a later one.
+    The least values of n * 64 lots are n different values, or there are no more than the lots hold; so rows are not shuffled to find them."""
+    least = rows.select(by.alias("v")).groupBy(F.pmod(F.hash("v"), F.lit(64 * n)).alias("lot")).agg(F.min("v").alias("v"))
+    cut = least.orderBy("v").limit(n).agg(F.max("v").alias("v"), F.count("v").alias("n")).first()
+    return rows.filter(by <= cut["v"]) if cut["n"] == n else rows
 
 
 def commerce(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
@@ -21,14 +31,16 @@ def commerce(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     order_part: a customer and a part of one of their orders; relevant is the order that holds it. order_supplier: the same with a supplier.
     peers: two customers of one nation; relevant is the tree through the nation."""
     o, li, cu = (table(spark, sf_dir, t) for t in ("orders", "lineitem", "customer"))
-    pairs = o.join(li, F.expr("l_orderkey = o_orderkey"))
+    lines = li.select("l_orderkey", "l_partkey", "l_suppkey")
+    pairs = materialize(lines.join(o.select("o_orderkey", "o_custkey").hint("shuffle_hash"), F.expr("l_orderkey = o_orderkey")).drop("l_orderkey"), "pairs")
     made = []
     for template, target, col in (("order_part", "part", "l_partkey"), ("order_supplier", "supplier", "l_suppkey")):
-        chosen = _pick(pairs.select("o_custkey", F.col(col).alias("t")).distinct().withColumn("key", F.concat_ws(":", F.lit(template), "o_custkey", "t")), "key", 17)
+        key = F.concat_ws(":", F.lit(template), "o_custkey", "t")
+        chosen = _pick(foremost(pairs.select("o_custkey", F.col(col).alias("t")), F.xxhash64(key), 17).distinct().withColumn("key", key), "key", 17)
         made.append((template, chosen.select(node_id("customer", F.col("o_custkey")).alias("a"), node_id(target, F.col("t")).alias("b"), F.concat_ws(":", F.lit(template), "o_custkey", "t").alias("qid"), "o_custkey", "t"), col))
     queries = rel = None
     for template, q, col in made:
-        own = q.join(pairs, (pairs["o_custkey"] == q["o_custkey"]) & (pairs[col] == q["t"])).select("qid", node_id("orders", F.col("o_orderkey")).alias("root")).distinct().withColumn("rel", F.lit(1))
+        own = pairs.join(F.broadcast(q), (pairs["o_custkey"] == q["o_custkey"]) & (pairs[col] == q["t"])).select("qid", node_id("orders", F.col("o_orderkey")).alias("root")).distinct().withColumn("rel", F.lit(1))
         q = q.select("qid", F.lit(template).alias("template"), "a", "b")
         queries, rel = (q, own) if queries is None else (queries.unionByName(q), rel.unionByName(own))
     two = _pick(cu.groupBy("c_nationkey").agg(F.min("c_custkey").alias("x"), F.max("c_custkey").alias("y")).filter("x <> y"), "c_nationkey", 16)

@@ -130,6 +130,7 @@ def _systems(answers: DataFrame, e: DataFrame) -> DataFrame:
     on_nodes = each.select("aid", F.explode("nodes").alias("node_id"))
     held = materialize(each.select(F.explode("nodes").alias("node_id")).unionByName(each.select(F.col("root").alias("node_id"))).distinct(), "answer_nodes")
     held = few(held, held.count())  # of all nodes and edges only those of answers and their neighbours are shuffled
+    e = materialize(static.incident(e, held), "answer_surroundings")  # of a node in answers all edges are among these
     degrees = materialize(static.degrees(e, held), "degrees")
     weights = {name: on_nodes.join(static.weighted(degrees, name), "node_id").groupBy("aid").agg(F.sum("w").alias(name)) for name in ("prestige", "exclusive")}
     strong = static.edge_weights(e.join(held.withColumnRenamed("node_id", "src"), "src", "left_semi")).groupBy("src", "dst").agg(F.min("w").alias("w"))

@@ -16,6 +16,12 @@ def degrees(edges: DataFrame, only: DataFrame | None = None) -> DataFrame:
     return ends.groupBy(F.col("x.n").alias("node_id")).agg(F.sum("x.i").alias("n_in"), F.sum("x.o").alias("n_out"))
 
 
+def incident(edges: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The edges with an end among ``nodes(node_id)``, which are different, in one pass."""
+    ends = [nodes.select(F.col("node_id").alias(c), F.lit(True).alias(f"_{c}")) for c in ("src", "dst")]
+    return edges.join(ends[0], "src", "left").join(ends[1], "dst", "left").filter("_src or _dst").select(*edges.columns)
+
+
 def nodes(edges: DataFrame, scheme: str = "prestige", only: DataFrame | None = None) -> DataFrame:
     """node_id, w. prestige: much referenced nodes are cheap; exclusive: hubs are dear; uniform: one unit."""
     return weighted(degrees(edges, only), scheme)
