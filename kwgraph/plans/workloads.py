@@ -7,6 +7,7 @@ import time
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from kwgraph.build.relational import commerce_nodes
 from kwgraph.evaluation import baselines, brute, metrics, qrels, word_queries
 from kwgraph.graph import UNIT, stored
 from kwgraph.ids import node, node_id
@@ -187,7 +188,7 @@ _WORDS: dict = {}
 def experiment(spark, sf_dir) -> word_queries.Experiment:
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _WORDS:
-        _WORDS[key] = word_queries.Experiment(spark, sf_dir, text_queries.posts(spark, sf_dir), lanes(spark, sf_dir))
+        _WORDS[key] = word_queries.Experiment(spark, sf_dir, commerce_nodes(spark, sf_dir), lanes(spark, sf_dir))
     return _WORDS[key]
 
 

@@ -26,10 +26,13 @@ def fields(nodes: DataFrame) -> DataFrame:
     return nodes.select("node_id", F.explode(cells).alias("x")).select("node_id", "x.field", "x.text")
 
 
-def postings(nodes: DataFrame) -> DataFrame:
-    """term, node_id, field, tf, field_len. Tokenising is map-only; one shuffle on (node, field, term)."""
+def postings(nodes: DataFrame, of: DataFrame | None = None) -> DataFrame:
+    """term, node_id, field, tf, field_len. Tokenising is map-only; one shuffle on (node, field, term). ``of(term)``: postings of these words only, some
+    hundreds of them; every field is tokenised, and tokens that are none of the words are dropped before the shuffle."""
     split = fields(nodes).select("node_id", "field", terms(F.col("text")).alias("t"))
     sized = split.select("node_id", "field", F.size("t").alias("field_len"), F.explode("t").alias("term"))
+    if of is not None:
+        sized = sized.join(F.broadcast(of), "term", "left_semi")
     return sized.groupBy("term", "node_id", "field").agg(F.count(F.lit(1)).alias("tf"), F.first("field_len").cast("long").alias("field_len"))
 
 

@@ -7,6 +7,7 @@ from kwgraph.evaluation import qrels
 from kwgraph.ids import node
 from kwgraph.search import reach
 from kwgraph.search.paths import all_paths, parked_paths
+from kwgraph.text.index import postings
 
 EDGES = "src long, src_lane int, dst long, dst_lane int, w long"
 SEEDS = "k int, node long, lane int, w long"
@@ -49,3 +50,10 @@ def test_first_of_many_without_a_shuffle_of_all(spark):
     assert kept.count() < 500
     few = spark.range(3).select(F.col("id").alias("key"))
     assert qrels.foremost(few, by, 5).count() == 3
+
+
+def test_postings_of_asked_words(spark):
+    nodes = spark.createDataFrame([(1, "part", "red box", [("n", "red red box")]), (2, "part", None, [("n", "Box")])], "node_id long, type string, title string, props array<struct<path:string,value:string>>")
+    key = lambda df: sorted(tuple(r) for r in df.select("term", "node_id", "field", "tf", "field_len").collect())
+    own = postings(nodes, spark.createDataFrame([("red",), ("box",)], "term string"))
+    assert key(own) == key(postings(nodes).filter("term in ('red', 'box')"))
